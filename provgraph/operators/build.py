@@ -62,10 +62,10 @@ def leftovers(halves: DataFrame, keys: Sequence[str] = ("proc", "ds"), max_fan:
 def interval_stitch(reads: DataFrame, writes: DataFrame, seconds: int) -> DataFrame:
     """proc, src, dst: a read at most ``seconds`` before a write of the same processor. Times are cut
     into buckets of that width, so the range condition becomes two equalities."""
-    b = lambda c: F.floor(F.unix_timestamp(c) / seconds)
+    b = lambda c: F.floor(F.unix_timestamp(F.col(c).cast("timestamp")) / seconds)
     r = reads.select("proc", F.col("asset").alias("src"), F.col("ts").alias("r_ts"), F.explode(F.array(b("ts"), b("ts") + 1)).alias("bucket"))
     w = writes.select("proc", F.col("asset").alias("dst"), F.col("ts").alias("w_ts"), b("ts").alias("bucket"))
-    near = (F.col("w_ts") >= F.col("r_ts")) & (F.unix_micros("w_ts") - F.unix_micros("r_ts") <= seconds * 1_000_000)
+    near = (F.col("w_ts") >= F.col("r_ts")) & (F.col("w_ts") <= F.col("r_ts") + F.make_dt_interval(secs=F.lit(seconds)))
     return r.join(w, ["proc", "bucket"]).where(near).select("proc", "src", "dst").distinct()
 
 

@@ -52,7 +52,7 @@ class RunStats:
 
 def oriented(edges: DataFrame, direction: str) -> DataFrame:
     if direction == "up":
-        return edges.withColumnsRenamed({"src": "dst", "dst": "src"})
+        return edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *[c for c in edges.columns if c not in ("src", "dst")])
     return edges
 
 
