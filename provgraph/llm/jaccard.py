@@ -40,6 +40,8 @@ _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 BROADCAST_IDS = 1_000_000
 #: Members of a pivot compared in one task, and documents of a block.
 PER_PIVOT, PER_BLOCK = 1_000, 256
+#: Features that the documents of a block have on average at most.
+BLOCK_FEATURES = 200_000
 
 _WORDS = Recent(lambda w: xxhash.xxh64_intdigest(w), 400_000)
 
@@ -279,8 +281,9 @@ def residual_links(docs: DataFrame, met: DataFrame, firsts: DataFrame, labels: D
     heads = rows.groupBy("sign").agg(F.min("doc").alias("v"), F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign", "v")
     stars = rows.join(heads, "sign").select(F.col("doc").alias("u"), "v").where("u <> v")
     clusters = components(stars)
-    sizes = clusters.groupBy("component").agg(F.count(F.lit(1)).alias("docs"))
-    blocks = clusters.join(sizes, "component").select(F.col("node").alias("doc"), F.col("component").alias("cluster"), F.ceil(F.col("docs") / PER_BLOCK).cast("int").alias("blocks"))
+    able_size = able.select(F.col("doc").alias("node"), F.size("features").alias("size"))
+    sizes = clusters.join(able_size, "node").groupBy("component").agg(F.greatest(F.count(F.lit(1)) / PER_BLOCK, F.sum("size") / BLOCK_FEATURES).alias("weight"))
+    blocks = clusters.join(sizes, "component").select(F.col("node").alias("doc"), F.col("component").alias("cluster"), F.ceil("weight").cast("int").alias("blocks"))
     blocks = blocks.withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     tasks = able.join(blocks, "doc").select("cluster", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "doc", "component", "features")
 
