@@ -33,12 +33,14 @@ def shared_dir(spark: SparkSession) -> str:
     return configured.rstrip("/")
 
 
-def stored(df: DataFrame, label: str, partitions: int | None = None) -> DataFrame:
+def stored(df: DataFrame, label: str, thin: int = 1) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts the lineage, so a lost
-    executor costs a reread and never a recomputation of everything before."""
+    executor costs a reread and never a recomputation of everything before. A table that is
+    small against what it was shuffled from is written by one ``thin``-th of the tasks, for
+    each file is a cost of its own."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/llm/{label}-{uuid.uuid4().hex}"
-    (df if partitions is None else df.coalesce(partitions)).write.parquet(path)
+    (df if thin == 1 else df.coalesce(max(1, partitions(df) // thin))).write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -18,7 +18,7 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     ``links``: columns u, v. Each round is two aggregations and joins on the links that are
     left; their number never grows, and the rounds are about the logarithm of the longest
     chain. The links of a round are written to shared storage."""
-    edges = stored(links.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "links")
+    edges = stored(links.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "links", thin=16)
     before = _state(edges)
     for _ in range(most_rounds):
         if not before[0]:
@@ -28,7 +28,7 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        edges = stored(small, "links")
+        edges = stored(small, "links", thin=16)
         after = _state(edges)
         if after == before:
             break

@@ -173,7 +173,7 @@ def main_text(page: str | None, gone: frozenset[int] = frozenset()) -> str:
 
 def extract(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars of every page."""
-    gone = stored(removed_branches(pages), "removed")
+    gone = stored(removed_branches(pages), "removed", thin=16)
     host = F.lower(F.regexp_extract(F.regexp_extract(F.coalesce("url", F.lit("")), r"^[\s\S]*?://([\s\S]*)$", 1), r"^([^/?#]*)", 1))
     side = F.broadcast(gone) if small(gone, BROADCAST_BRANCHES // 10) else gone
     rows = pages.select("page_id", "url", F.col("html").alias("text"), host.alias("host")).join(side, "host", "left").select("page_id", "url", "text", "branches")

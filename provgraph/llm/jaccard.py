@@ -29,6 +29,7 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -192,7 +193,7 @@ def pivot_links(docs: DataFrame, edges: DataFrame, n: int, percent: int) -> Data
     groups = edges.groupBy("pivot").agg(F.ceil(F.count(F.lit(1)) / PER_PIVOT).cast("int").alias("parts"))
     members = edges.join(groups, "pivot").select(F.col("doc").alias("doc_id"), "pivot", F.pmod(F.xxhash64("doc"), F.col("parts")).cast("int").alias("part"), F.lit(1).alias("member"))
     heads = groups.select(F.col("pivot").alias("doc_id"), "pivot", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("member"))
-    asked = stored(members.unionByName(heads), "asked").groupBy("doc_id").agg(F.collect_list(F.struct("pivot", "part", "member")).alias("asks"))
+    asked = members.unionByName(heads).groupBy("doc_id").agg(F.collect_list(F.struct("pivot", "part", "member")).alias("asks"))
     texts = chosen(docs, asked)
 
     def sets(batches):
@@ -261,10 +262,9 @@ def residual_links(docs: DataFrame, met: DataFrame, firsts: DataFrame, labels: D
     ``met``: sign, doc, pivot; ``firsts``: doc, one for each set; ``labels``: node, component."""
     label = labels.select(F.col("node").alias("doc"), "component")
     placed = met.select("sign", "doc").join(label, "doc", "left").select("sign", "doc", F.coalesce("component", "doc").alias("component"))
-    placed = stored(placed, "placed")
     open_signs = placed.groupBy("sign").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign")
     open_rows = placed.join(open_signs, "sign", "left_semi")
-    open_rows = stored(open_rows.join(firsts.select("doc"), "doc", "left_semi"), "open")
+    open_rows = stored(open_rows.join(firsts.select("doc"), "doc", "left_semi"), "open", thin=4)
     asked = open_rows.select(F.col("doc").alias("doc_id"), "component").distinct()
 
     def sets(batches):
@@ -273,10 +273,11 @@ def residual_links(docs: DataFrame, met: DataFrame, firsts: DataFrame, labels: D
                 features = [shingles(t, n).view(np.int64) for t in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(features, pa.list_(pa.int64()))], names=["doc", "component", "features"])
 
-    held = stored(chosen(docs, asked).mapInArrow(sets, "doc long, component long, features array<long>"), "sets")
+    # kept on the executors' disks and computed anew from the documents where one is lost
+    held = chosen(docs, asked).mapInArrow(sets, "doc long, component long, features array<long>").persist(StorageLevel.DISK_ONLY)
     own = held.select("doc", F.explode("features").alias("f")).groupBy("f").agg(F.count(F.lit(1)).alias("c"), F.min("doc").alias("doc")).where("c = 1").groupBy("doc").agg(F.count(F.lit(1)).alias("own"))
     able = held.join(own, "doc", "left").where(F.coalesce("own", F.lit(0)) * 100 <= (100 - percent) * F.size("features"))
-    able = stored(able.select("doc", "component", "features"), "able")
+    able = able.select("doc", "component", "features")
     rows = open_rows.join(able.select("doc").distinct(), "doc", "left_semi")
     heads = rows.groupBy("sign").agg(F.min("doc").alias("v"), F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign", "v")
     stars = rows.join(heads, "sign").select(F.col("doc").alias("u"), "v").where("u <> v")
@@ -320,14 +321,14 @@ def link_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links)."""
     table = stored(signed(docs, n, percent), "signed")
     signs = table.select(F.col("doc_id").alias("doc"), F.explode("signatures").alias("sign")).select("sign", "doc")
-    met = stored(shared(signs), "met")
+    met = stored(shared(signs), "met", thin=4)
     pivots = met.where("doc <> pivot").groupBy("doc", "pivot").count()
     edges = pivots.groupBy("doc").agg(F.max_by("pivot", F.struct("count", -F.col("pivot"))).alias("pivot"))
-    verified = pivot_links(docs, stored(edges, "edges"), n, percent)
-    firsts = stored(table.where(F.size("signatures") > 0).groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts")
+    verified = pivot_links(docs, stored(edges, "edges", thin=16), n, percent)
+    firsts = stored(table.where(F.size("signatures") > 0).groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
     copies = table.where("n_shingles > 0").select("doc_id", "same_set").join(firsts, "same_set").select(F.col("doc_id").alias("u"), F.col("doc").alias("v"))
-    labels = stored(components(verified.unionByName(copies)), "labels")
-    more = stored(residual_links(docs, met, firsts, labels, n, percent), "more")
+    labels = stored(components(verified.unionByName(copies)), "labels", thin=16)
+    more = stored(residual_links(docs, met, firsts, labels, n, percent), "more", thin=4)
     if not more.isEmpty():
         joined = components(more).select(F.col("node").alias("old"), F.col("component").alias("new"))
         alone = joined.join(labels, F.col("old") == F.col("component"), "left_anti").select(F.col("old").alias("node"), F.col("new").alias("component"))
@@ -339,5 +340,5 @@ def representatives(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     """``docs`` without the rows whose component holds a smaller doc_id; all columns stay.
     Documents without words, and rows of null doc_id, stay."""
     gone = link_components(docs, n, percent).where("component_id < doc_id").select("doc_id").distinct()
-    gone = stored(gone, "near-copies")
+    gone = stored(gone, "near-copies", thin=16)
     return docs.join(F.broadcast(gone) if small(gone, BROADCAST_IDS) else gone, "doc_id", "left_anti").select(*docs.columns)

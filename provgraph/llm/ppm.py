@@ -241,7 +241,7 @@ def train_grams(docs: DataFrame, order: int = ORDER) -> DataFrame:
 def train(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS) -> Model:
     """The pretrained model. A level of more than ``max_grams`` grams loses those of its smallest
     counts; a longer level loses at least as much, so suffixes stay."""
-    counted = stored(train_grams(docs, order), "grams")
+    counted = stored(train_grams(docs, order), "grams", thin=8)
 
     def arrays(df: DataFrame) -> tuple[np.ndarray, np.ndarray]:
         rows = df.toArrow()
@@ -288,7 +288,7 @@ def word_counts(docs: DataFrame) -> DataFrame:
 def score(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS, frequent: int = FREQUENT_WORDS) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score (add-a-tenth unigrams over
     words and the end) and score (the trie's log10 probability of the text)."""
-    counts = stored(word_counts(docs), "words")
+    counts = stored(word_counts(docs), "words", thin=4)
     texts = docs.select("doc_id").mapInArrow(_count_training, "n long").agg(F.sum("n")).first()[0] or 0
     n_words, kinds = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
     total, distinct = n_words + texts, kinds + (texts > 0)

@@ -91,7 +91,7 @@ def write(encoded: DataFrame, path: str, block_ids: int = 1 << 18) -> None:
     spark.createDataFrame([(k, x) for k, x in enumerate(ranks)], "rank int, id long").coalesce(1).write.parquet(f"{path}/ranks")
     rank = np.zeros(max(ranks, default=0) + 1, np.uint32)
     rank[ranks] = np.arange(len(ranks))
-    ordered = encoded.repartitionByRange(partitions(encoded), "doc_id", "n").sortWithinPartitions("doc_id", "n", "ids")
+    ordered = encoded.repartitionByRange(max(1, partitions(encoded) // 4), "doc_id", "n").sortWithinPartitions("doc_id", "n", "ids")
 
     def blocks(batches):
         from pyspark import TaskContext
