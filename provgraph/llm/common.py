@@ -87,16 +87,23 @@ def map_texts(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], sch
 
 class Recent(dict):
     """A mapping filled by ``make`` and bounded in entries: when full, it becomes the
-    older generation, from which entries still in use move back."""
+    older generation, from which entries still in use move back. With ``twice``, a key is
+    kept only when it is asked for again, so keys that never return take no room."""
 
-    def __init__(self, make: Callable, entries: int = 500_000):
+    def __init__(self, make: Callable, entries: int = 500_000, twice: bool = False):
         super().__init__()
         self.make, self.entries, self.older = make, entries, {}
+        self.asked = bytearray(1 << 22) if twice else None
 
     def __missing__(self, key):
         value = self.older.get(key)
         if value is None:
             value = self.make(key)
+            if self.asked is not None:
+                k = hash(key) & 0x3FFFFF
+                if not self.asked[k]:
+                    self.asked[k] = 1
+                    return value
         if len(self) >= self.entries:
             self.older = dict(self)
             self.clear()

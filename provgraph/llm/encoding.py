@@ -1,49 +1,117 @@
-"""Token ids of whole texts through the ``tokenizers`` library, remembered by chunk.
-
-Both vocabularies split text before they merge, and never merge across such a split.
-A chunk between two blanks therefore has the same ids wherever it stands, and each
-worker asks the library once for each chunk it meets.
+"""Token ids of whole texts, as the ``tokenizers`` library gives them, remembered by chunk.
+
+Both vocabularies split text before they merge, and never merge across such a split. A
+chunk between two blanks therefore has the same ids wherever it stands, and each worker
+works out once each chunk that it meets. For chunks of Latin letters, digits and marks the
+library's merges are replayed by a faster merge routine, loaded with the merges of the same
+file and compared with the library when it is loaded; if any id differs there, and for all
+other chunks and odd texts, the library itself is asked.
 """
 
 from __future__ import annotations
 
-import numpy as np
+import json
+import unicodedata
+from array import array
 
 from .common import Recent
 
-_ENCODERS: dict[tuple, ChunkEncoder] = {}
+_ENCODERS: dict[str, ChunkEncoder] = {}
 
 
 class _Whole(Exception):
     """The text has to be encoded in one piece."""
 
 
+def _byte_letters() -> dict[str, int]:
+    """The letters by which byte-level vocabularies write bytes: printable ones stand for themselves,
+    the others follow from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in set(shown)]
+    return {chr(b): b for b in shown} | {chr(256 + k): b for k, b in enumerate(hidden)}
+
+
+class _Merges:
+    """Merges of a vocabulary file, by rank. With an end-of-word mark every symbol takes two bytes, the
+    first of which tells whether it ends a word; their merges come before all others."""
+
+    def __init__(self, path: str, library):
+        import regex
+        from tiktoken import Encoding
+
+        with open(path, encoding="utf-8") as f:
+            model = json.load(f)["model"]
+        self.ending = model.get("end_of_word_suffix") or ""
+        letters, ranks = _byte_letters(), {}
+        for token, i in model["vocab"].items():
+            last = bool(self.ending) and token.endswith(self.ending)
+            plain = token[: len(token) - len(self.ending)] if last else token
+            if not all(c in letters for c in plain):
+                continue
+            raw = bytes(letters[c] for c in plain)
+            ranks[self._marked(raw, last)] = i
+        if self.ending:
+            ranks |= {bytes([b]): (1 << 20) + b for b in range(256)}
+        pattern = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+" if self.ending else r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+        self.parts = regex.compile(pattern).findall
+        self.engine = Encoding("merges", pat_str=r"[\s\S]+", mergeable_ranks=ranks, special_tokens={})._core_bpe.encode_single_piece
+        whole = [t for t in list(model["vocab"])[:: max(1, len(model["vocab"]) // 600)] if t.isascii() and "<" not in t]
+        tried = [a.replace("Ġ", "").replace(self.ending or "\0", "") + b for a, b in zip(whole, ["", ",", "Ab", "é", "42", "!?", "'s", "ß-x"] * 80, strict=False)]
+        self.trusted = all(self.ids((c if self.ending else " " + c)) == library.encode(c if self.ending else " " + c, add_special_tokens=False).ids for c in tried if c)
+
+    def _marked(self, raw: bytes, last: bool) -> bytes:
+        if not self.ending:
+            return raw
+        out = bytearray(2 * len(raw))
+        out[1::2] = raw
+        if last and raw:
+            out[-2] = 1
+        return bytes(out)
+
+    def ids(self, chunk: str) -> list[int]:
+        out: list[int] = []
+        if self.ending:
+            if not chunk.isascii():
+                chunk = unicodedata.normalize("NFC", chunk)
+            chunk = chunk.lower()
+            for part in self.parts(chunk):
+                out += self.engine(self._marked(part.encode(), True))
+        else:
+            for part in self.parts(chunk):
+                out += self.engine(part.encode())
+        return out
+
+
 class ChunkEncoder:
     """``drop_blanks``: white space only separates (word vocabulary); otherwise a single
     blank belongs to the chunk after it (byte vocabulary). Ids come as little-endian
     unsigned 16-bit integers, or 32-bit ones for vocabularies above 65,536."""
 
-    def __init__(self, path: str, entries: int = 500_000):
+    def __init__(self, path: str, entries: int = 300_000):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.width = "<u2" if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
-        self.drop_blanks = self._drops_blanks()
-        self.chunks = Recent(self._chunk, entries)
-
-    def _drops_blanks(self) -> bool:
         ids = lambda t: self.library.encode(t, add_special_tokens=False).ids
-        return ids("a b") == ids("a \n b")
+        self.drop_blanks = ids("a b") == ids("a \n b")
+        merges = _Merges(path, self.library)
+        self.merges = merges if merges.trusted else None
+        self.chunks = Recent(self._chunk, entries, twice=True)
+
+    def _packed(self, ids: list[int]) -> bytes:
+        return array("H" if self.width == "<u2" else "I", ids).tobytes()
 
     def _direct(self, text: str) -> bytes:
-        return np.asarray(self.library.encode(text, add_special_tokens=False).ids, dtype=self.width).tobytes()
+        return self._packed(self.library.encode(text, add_special_tokens=False).ids)
 
     def _chunk(self, chunk: str) -> bytes:
-        if self.drop_blanks:
-            return self._direct(chunk)
-        if not chunk or chunk[0].isspace() or chunk[-1].isspace():
-            raise _Whole  # next to a longer run of white space, whose split depends on both sides
-        return self._direct(" " + chunk)
+        if not self.drop_blanks:
+            if not chunk or chunk[0].isspace() or chunk[-1].isspace():
+                raise _Whole  # next to a longer run of white space, whose split depends on both sides
+            chunk = " " + chunk
+        if self.merges is not None and max(chunk) < "ƀ" and len(chunk) < 200:
+            return self._packed(self.merges.ids(chunk))
+        return self._direct(chunk)
 
     def encode(self, text: str | None) -> bytes:
         """The ids of ``text`` as packed bytes; null is the empty text."""
