@@ -69,25 +69,31 @@ class _Merges:
         return bytes(out)
 
     def ids(self, chunk: str) -> list[int]:
-        out: list[int] = []
         if self.ending:
             if not chunk.isascii():
                 chunk = unicodedata.normalize("NFC", chunk)
             chunk = chunk.lower()
-            for part in self.parts(chunk):
-                out += self.engine(self._marked(part.encode(), True))
-        else:
-            for part in self.parts(chunk):
-                out += self.engine(part.encode())
+        out: list[int] = []
+        for part in self._split(chunk):
+            out += self.engine(self._marked(part.encode(), True) if self.ending else part.encode())
         return out
 
+    def _split(self, chunk: str) -> list[str]:
+        """The pattern's parts; a run of letters, with or without one mark after it, needs no pattern."""
+        bare = chunk[1:] if chunk[0] == " " else chunk
+        if bare.isalpha():
+            return [chunk]
+        if bare[-1:] in (",", ".") and bare[:-1].isalpha():
+            return [chunk[:-1], chunk[-1]]
+        return self.parts(chunk)
+
 
 class ChunkEncoder:
     """``drop_blanks``: white space only separates (word vocabulary); otherwise a single
     blank belongs to the chunk after it (byte vocabulary). Ids come as little-endian
     unsigned 16-bit integers, or 32-bit ones for vocabularies above 65,536."""
 
-    def __init__(self, path: str, entries: int = 300_000):
+    def __init__(self, path: str, entries: int = 200_000):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -96,7 +102,7 @@ class ChunkEncoder:
         self.drop_blanks = ids("a b") == ids("a \n b")
         merges = _Merges(path, self.library)
         self.merges = merges if merges.trusted else None
-        self.chunks = Recent(self._chunk, entries, twice=True)
+        self.chunks = Recent(self._chunk, entries)
 
     def _packed(self, ids: list[int]) -> bytes:
         return array("H" if self.width == "<u2" else "I", ids).tobytes()

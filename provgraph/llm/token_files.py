@@ -96,6 +96,9 @@ def write(encoded: DataFrame, path: str, block_ids: int = 1 << 18) -> None:
     def blocks(batches):
         from pyspark import TaskContext
 
+        from . import encoding
+
+        encoding._ENCODERS.clear()  # what this worker remembered while encoding is not needed any more
         part, block, docs, lengths, held = TaskContext.get().partitionId(), 0, [], [], []
 
         def done():
