@@ -56,7 +56,7 @@ BROADCAST_BRANCHES = 200_000
 def _element(tag: str, attributes: str) -> tuple[str, bool]:
     """Label in the tree; whether the name or the class tells it is not part of the article."""
     words = [next(filter(None, m.groups()), "").lower() for m in _CLASS.finditer(attributes)]
-    label = ".".join([tag, *(re.sub("[0-9]+", "9", w) for w in words)])[:80]
+    label = ".".join([tag, *(re.sub("[0-9]{3,}", "9", w) for w in words)])[:80]
     named = {x for w in words for x in re.split(r"[^a-z]+", w)}
     return label, tag in ASIDE_TAGS or tag == "header" or bool(named & ASIDE_WORDS)
 
