@@ -12,6 +12,7 @@ Sets that share signatures are verified on the whole sets, without listing pairs
 
 1. Each set is compared with one pivot, the smallest id of the signatures it shares most.
    Links make components; equal sets are linked by a digest of them alone.
+   A set that shares fewer signatures than its size demands of a similar one is left out.
 2. A signature whose members are in one component by now has nothing more to tell. For the
    others, members with more features of their own than a link allows are settled;
    what is left falls into clusters connected by signatures, and clusters are compared
@@ -111,9 +112,11 @@ class Bands:
         own = int(np.searchsorted(self.high, size))
         return [own, own + 1] if 100 * size // self.percent > self.high[own] else [own]
 
-    def signatures(self, features: np.ndarray) -> np.ndarray:
-        out = []
-        for band in self.of(len(features)) if len(features) else ():
+    def signatures(self, features: np.ndarray) -> tuple[np.ndarray, list[int | None]]:
+        """Signatures, whose last bit is the band's; for either bit, how many of them a similar set
+        shares at least (null without such a band)."""
+        out, least, size = [], [None, None], len(features)
+        for band in self.of(size) if size else ():
             parts = self.parts[band]
             part = ((features >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
             held = np.bincount(part, minlength=parts)
@@ -121,12 +124,16 @@ class Bands:
             upper = np.bincount(part, weights=(mixed >> np.uint64(32)).astype(np.float64), minlength=parts).astype(np.uint64)
             lower = np.bincount(part, weights=(mixed & np.uint64(0xFFFFFFFF)).astype(np.float64), minlength=parts).astype(np.uint64)
             sign = _mix(_mix(upper + np.uint64(parts)) + lower * _B + np.arange(parts, dtype=np.uint64) * _A + np.uint64(band))
+            sign = sign << np.uint64(1) | np.uint64(band & 1)
             weak = held <= 1
+            partner = min(100 * size // self.percent, self.high[band]) if size >= self.low[band] else 100 * size // self.percent
+            apart = (100 - self.percent) * (size + partner) // (100 + self.percent)
+            least[band & 1] = parts - apart - min(int(weak.sum()), self.spare[band])
             out.append(sign[~weak] if weak.sum() <= self.spare[band] else sign)
-        return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64)
+        return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64), least
 
 
-SIGNED = "doc_id long, n_shingles long, same_set binary, signatures array<long>"
+SIGNED = "doc_id long, n_shingles long, same_set binary, signatures array<long>, least array<int>"
 
 
 def signed(docs: DataFrame, n: int, percent: int) -> DataFrame:
@@ -136,16 +143,18 @@ def signed(docs: DataFrame, n: int, percent: int) -> DataFrame:
         bands, met = Bands(percent), Recent(lambda key: True, 500_000)
         for batch in batches:
             for part in slices(batch):
-                sizes, keys, signs = [], [], []
+                sizes, keys, signs, least = [], [], [], []
                 for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     features = shingles(text, n)
                     sizes.append(len(features))
                     keys.append(xxhash.xxh3_128_digest(features))
                     leads = doc_id is not None and len(features) and not (keys[-1] in met or keys[-1] in met.older)
-                    signs.append(bands.signatures(features) if leads else [])
+                    own, needed = bands.signatures(features) if leads else ([], None)
+                    signs.append(own)
+                    least.append(needed)
                     if leads:
                         met[keys[-1]]  # noqa: B018  remembers it
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(signs, pa.list_(pa.int64()))], names=["doc_id", "n_shingles", "same_set", "signatures"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(signs, pa.list_(pa.int64())), pa.array(least, pa.list_(pa.int32()))], names=["doc_id", "n_shingles", "same_set", "signatures", "least"])
 
     return docs.select("doc_id", "text").mapInArrow(run, SIGNED)
 
@@ -183,6 +192,15 @@ def shared(signs: DataFrame) -> DataFrame:
     return dealt.mapInArrow(run, "sign long, doc long, pivot long")
 
 
+def enough(rows: DataFrame, least: DataFrame) -> DataFrame:
+    """The rows (sign, doc, ...) of documents that share as many signatures as a similar set must.
+    ``least``: doc, least."""
+    bit = F.col("sign").bitwiseAND(F.lit(1)).cast("int").alias("bit")
+    counted = rows.groupBy("doc", bit).count().join(least, "doc").where(F.col("count") >= F.element_at("least", F.col("bit") + 1)).select("doc", "bit")
+    able = stored(counted, "able", thin=16)
+    return rows.withColumn("bit", bit).join(F.broadcast(able) if small(able, BROADCAST_IDS) else able, ["doc", "bit"], "left_semi").drop("bit")
+
+
 def chosen(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """Rows of ``docs`` whose doc_id is in ``ids`` (distinct, column doc_id), with its other columns."""
     return docs.select("doc_id", "text").join(F.broadcast(ids) if small(ids, BROADCAST_IDS) else ids, "doc_id")
@@ -257,14 +275,17 @@ def block_links(first: list[np.ndarray], second: list[np.ndarray] | None, percen
     return [(int(a), int(b)) for a, b in zip(i, j, strict=True) if second is not None or a < b]
 
 
-def residual_links(docs: DataFrame, met: DataFrame, firsts: DataFrame, labels: DataFrame, n: int, percent: int) -> DataFrame:
+def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: DataFrame, labels: DataFrame, n: int, percent: int) -> DataFrame:
     """u, v: links between different components that share a signature.
     ``met``: sign, doc, pivot; ``firsts``: doc, one for each set; ``labels``: node, component."""
     label = labels.select(F.col("node").alias("doc"), "component")
     placed = met.select("sign", "doc").join(label, "doc", "left").select("sign", "doc", F.coalesce("component", "doc").alias("component"))
-    open_signs = placed.groupBy("sign").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign")
-    open_rows = placed.join(open_signs, "sign", "left_semi")
-    open_rows = stored(open_rows.join(firsts.select("doc"), "doc", "left_semi"), "open", thin=4)
+    open_rows = placed.join(firsts.select("doc"), "doc", "left_semi")
+    for _ in range(2):  # what the first round drops leaves fewer signatures to the second
+        open_signs = open_rows.groupBy("sign").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign")
+        open_rows = stored(open_rows.join(open_signs, "sign", "left_semi"), "open", thin=4)
+        open_rows = enough(open_rows, least)
+    open_rows = stored(open_rows, "open", thin=16)
     asked = open_rows.select(F.col("doc").alias("doc_id"), "component").distinct()
 
     def sets(batches):
@@ -321,14 +342,16 @@ def link_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links)."""
     table = stored(signed(docs, n, percent), "signed")
     signs = table.select(F.col("doc_id").alias("doc"), F.explode("signatures").alias("sign")).select("sign", "doc")
-    met = stored(shared(signs), "met", thin=4)
-    pivots = met.where("doc <> pivot").groupBy("doc", "pivot").count()
+    least = table.where(F.size("signatures") > 0).select(F.col("doc_id").alias("doc"), "least")
+    met = stored(enough(stored(shared(signs), "met", thin=4), least), "met", thin=8)
+    heads = met.select(F.col("doc").alias("pivot")).distinct()
+    pivots = met.where("doc <> pivot").join(F.broadcast(heads) if small(heads, BROADCAST_IDS) else heads, "pivot", "left_semi").groupBy("doc", "pivot").count()
     edges = pivots.groupBy("doc").agg(F.max_by("pivot", F.struct("count", -F.col("pivot"))).alias("pivot"))
     verified = pivot_links(docs, stored(edges, "edges", thin=16), n, percent)
     firsts = stored(table.where(F.size("signatures") > 0).groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
     copies = table.where("n_shingles > 0").select("doc_id", "same_set").join(firsts, "same_set").select(F.col("doc_id").alias("u"), F.col("doc").alias("v"))
     labels = stored(components(verified.unionByName(copies)), "labels", thin=16)
-    more = stored(residual_links(docs, met, firsts, labels, n, percent), "more", thin=4)
+    more = stored(residual_links(docs, met, least, firsts, labels, n, percent), "more", thin=4)
     if not more.isEmpty():
         joined = components(more).select(F.col("node").alias("old"), F.col("component").alias("new"))
         alone = joined.join(labels, F.col("old") == F.col("component"), "left_anti").select(F.col("old").alias("node"), F.col("new").alias("component"))

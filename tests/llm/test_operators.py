@@ -297,7 +297,9 @@ def test_signatures_lose_no_pair():
             keep = max(1, int(size * (1 - r.random() * 0.25)))
             b = np.unique(np.concatenate([a[:keep], np.array([r.getrandbits(64) for _ in range(r.randint(0, size // 8))], np.uint64)]))
             if jaccard.similar(a, b, percent):
-                assert set(bands.signatures(a).tolist()) & set(bands.signatures(b).tolist())
+                (sa, la), (sb, lb) = bands.signatures(a), bands.signatures(b)
+                common = set(sa.tolist()) & set(sb.tolist())
+                assert any(x is not None and y is not None and sum(s & 1 == k for s in common) >= max(x, y, 1) for k, (x, y) in enumerate(zip(la, lb, strict=True)))
 
 
 def test_join_of_nothing(nothing):
