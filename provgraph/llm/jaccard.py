@@ -81,8 +81,8 @@ def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
 class Bands:
     """Size bands and, for each, the number of parts and of spare ones."""
 
-    def __init__(self, percent: int, widen: float = 1.5):
-        self.percent, self.widen = percent, widen
+    def __init__(self, percent: int, widen: float | None = None):
+        self.percent, self.widen = percent, widen or (1.5 if percent >= 85 else 1.3)
         self.low, self.high, self.parts, self.spare = [1], [1], [], []
         self._reach(1)
 
@@ -94,15 +94,11 @@ class Bands:
             low, high = self.low[-1], self.high[-1]
             k = (100 - self.percent) * 2 * high // (100 + self.percent)
             need, spare = k + 1, 0
-            if need >= 3:
-                spare = 1
-                for _ in range(20):
+            if need >= 3:  # as many as parts of at most one feature are likely, within a fifth
+                for spare in range(1, need // 5 + 2):
                     mean = low / (need + spare)
-                    weak = math.exp(-mean) * (1 + mean)
-                    spare = max(1, math.ceil((need + spare) * weak * 1.3))
-                    if spare > need:
+                    if spare >= 1.3 * (need + spare) * math.exp(-mean) * (1 + mean):
                         break
-                spare = min(spare, need)
             self.parts.append(need + spare)
             self.spare.append(spare)
 
@@ -125,38 +121,53 @@ class Bands:
             lower = np.bincount(part, weights=(mixed & np.uint64(0xFFFFFFFF)).astype(np.float64), minlength=parts).astype(np.uint64)
             sign = _mix(_mix(upper + np.uint64(parts)) + lower * _B + np.arange(parts, dtype=np.uint64) * _A + np.uint64(band))
             sign = sign << np.uint64(1) | np.uint64(band & 1)
-            weak = held <= 1
+            weak = next((w for w in (held <= 1, held == 0) if w.sum() <= self.spare[band]), np.zeros(parts, bool))
             partner = min(100 * size // self.percent, self.high[band]) if size >= self.low[band] else 100 * size // self.percent
             apart = (100 - self.percent) * (size + partner) // (100 + self.percent)
-            least[band & 1] = parts - apart - min(int(weak.sum()), self.spare[band])
-            out.append(sign[~weak] if weak.sum() <= self.spare[band] else sign)
+            # of the parts they agree on, either set may have left out as many as it has spare
+            least[band & 1] = parts - apart - min(int((held <= 1).sum()), self.spare[band])
+            out.append(sign[~weak])
         return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64), least
 
 
-SIGNED = "doc_id long, n_shingles long, same_set binary, signatures array<long>, least array<int>"
+SIZED = "doc_id long, n_shingles long, same_set binary, leads boolean, least array<int>"
 
 
-def signed(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """SIGNED: of equal sets met in one task, only the first has signatures."""
+def sized(docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """SIZED: of equal sets met in one task, only the first leads, and has signatures."""
+    return _passed(docs, n, percent, False)
+
+
+def signatures(docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """sign, doc of the sets that lead. Texts are read again: that costs less than to keep the signatures."""
+    return _passed(docs, n, percent, True)
+
+
+def _passed(docs: DataFrame, n: int, percent: int, signs: bool) -> DataFrame:
+    names = ["sign", "doc"] if signs else ["doc_id", "n_shingles", "same_set", "leads", "least"]
 
     def run(batches):
         bands, met = Bands(percent), Recent(lambda key: True, 500_000)
         for batch in batches:
             for part in slices(batch):
-                sizes, keys, signs, least = [], [], [], []
+                rows, own = [], []
                 for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     features = shingles(text, n)
-                    sizes.append(len(features))
-                    keys.append(xxhash.xxh3_128_digest(features))
-                    leads = doc_id is not None and len(features) and not (keys[-1] in met or keys[-1] in met.older)
-                    own, needed = bands.signatures(features) if leads else ([], None)
-                    signs.append(own)
-                    least.append(needed)
+                    key = xxhash.xxh3_128_digest(features)
+                    leads = doc_id is not None and len(features) > 0 and not (key in met or key in met.older)
+                    found, least = bands.signatures(features) if leads else (None, None)
                     if leads:
-                        met[keys[-1]]  # noqa: B018  remembers it
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(signs, pa.list_(pa.int64())), pa.array(least, pa.list_(pa.int32()))], names=["doc_id", "n_shingles", "same_set", "signatures", "least"])
+                        met[key]  # noqa: B018  remembers it
+                        own.append((doc_id, found))
+                    rows.append((doc_id, len(features), key, leads, least))
+                if not signs:
+                    kinds = (pa.int64(), pa.int64(), pa.binary(), pa.bool_(), pa.list_(pa.int32()))
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+                elif own:
+                    of = np.repeat(np.array([d for d, _ in own], np.int64), [len(x) for _, x in own])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([x for _, x in own])), pa.array(of)], names=names)
 
-    return docs.select("doc_id", "text").mapInArrow(run, SIGNED)
+    return docs.select("doc_id", "text").mapInArrow(run, "sign long, doc long" if signs else SIZED)
 
 
 def shared(signs: DataFrame) -> DataFrame:
@@ -340,15 +351,14 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
 
 def link_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links)."""
-    table = stored(signed(docs, n, percent), "signed")
-    signs = table.select(F.col("doc_id").alias("doc"), F.explode("signatures").alias("sign")).select("sign", "doc")
-    least = table.where(F.size("signatures") > 0).select(F.col("doc_id").alias("doc"), "least")
-    met = stored(enough(stored(shared(signs), "met", thin=4), least), "met", thin=8)
+    table = stored(sized(docs, n, percent), "sized")
+    least = table.where("leads").select(F.col("doc_id").alias("doc"), "least")
+    met = stored(enough(stored(shared(signatures(docs, n, percent)), "met", thin=4), least), "met", thin=8)
     heads = met.select(F.col("doc").alias("pivot")).distinct()
     pivots = met.where("doc <> pivot").join(F.broadcast(heads) if small(heads, BROADCAST_IDS) else heads, "pivot", "left_semi").groupBy("doc", "pivot").count()
     edges = pivots.groupBy("doc").agg(F.max_by("pivot", F.struct("count", -F.col("pivot"))).alias("pivot"))
     verified = pivot_links(docs, stored(edges, "edges", thin=16), n, percent)
-    firsts = stored(table.where(F.size("signatures") > 0).groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
+    firsts = stored(table.where("leads").groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
     copies = table.where("n_shingles > 0").select("doc_id", "same_set").join(firsts, "same_set").select(F.col("doc_id").alias("u"), F.col("doc").alias("v"))
     labels = stored(components(verified.unionByName(copies)), "labels", thin=16)
     more = stored(residual_links(docs, met, least, firsts, labels, n, percent), "more", thin=4)
