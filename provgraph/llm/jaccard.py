@@ -45,7 +45,7 @@ PER_PIVOT, PER_BLOCK = 1_000, 256
 #: Features that the documents of a block have on average at most.
 BLOCK_FEATURES = 200_000
 
-_WORDS = Recent(lambda w: xxhash.xxh64_intdigest(w), 400_000)
+_WORDS = Recent(lambda w: xxhash.xxh64_intdigest(w), 120_000)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
