@@ -188,7 +188,7 @@ def sweep(edges: DataFrame, roots: DataFrame, spec: TraversalSpec, *, coarse: Da
     text = lambda df: df.select(F.col("node").cast("string").alias("node"))
     if rejected is not None:
         candidates = candidates.join(bounded(text(rejected)), "node", "left_anti")
-    candidates = stored(candidates, "candidates")
+    candidates = stored(candidates.join(bounded(text(ids)), "node", "left_anti"), "candidates")
     off = out.where((F.col("qi") <= spec.max_qi) & ~F.col("wanted")).select(F.col("dst").cast("string").alias("node")).distinct()
     excluded = off.join(candidates.select("node").distinct(), "node", "left_anti").join(text(paused), "node", "left_anti")
     return SweepResult(included.select(F.col("node").cast("string").alias("node"), "hop"), candidates, excluded, text(paused))
