@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import weakref
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -85,6 +86,16 @@ def map_texts(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], sch
     return df.mapInArrow(run, schema)
 
 
+_RECENT: list[weakref.ref] = []
+
+
+def forget() -> None:
+    """Empty what this worker remembers: workers outlive stages, and the next one needs other things."""
+    for held in filter(None, (r() for r in _RECENT)):
+        held.clear()
+        held.older = {}
+
+
 class Recent(dict):
     """A mapping filled by ``make`` and bounded in entries: when full, it becomes the
     older generation, from which entries still in use move back."""
@@ -92,6 +103,7 @@ class Recent(dict):
     def __init__(self, make: Callable, entries: int = 500_000):
         super().__init__()
         self.make, self.entries, self.older = make, entries, {}
+        _RECENT.append(weakref.ref(self))
 
     def __missing__(self, key):
         value = self.older.get(key)

@@ -14,7 +14,7 @@ import json
 import unicodedata
 from array import array
 
-from .common import Recent
+from .common import Recent, forget
 
 _ENCODERS: dict[str, ChunkEncoder] = {}
 
@@ -93,7 +93,7 @@ class ChunkEncoder:
     blank belongs to the chunk after it (byte vocabulary). Ids come as little-endian
     unsigned 16-bit integers, or 32-bit ones for vocabularies above 65,536."""
 
-    def __init__(self, path: str, entries: int = 200_000):
+    def __init__(self, path: str, entries: int = 150_000):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -139,5 +139,6 @@ class ChunkEncoder:
 def encoder(path: str) -> ChunkEncoder:
     """One encoder for each vocabulary and Python worker."""
     if path not in _ENCODERS:
+        forget()
         _ENCODERS[path] = ChunkEncoder(path)
     return _ENCODERS[path]

@@ -45,7 +45,7 @@ PER_PIVOT, PER_BLOCK = 1_000, 256
 #: Features that the documents of a block have on average at most.
 BLOCK_FEATURES = 200_000
 
-_WORDS = Recent(lambda w: xxhash.xxh64_intdigest(w), 120_000)
+_WORDS = Recent(lambda w: xxhash.xxh64_intdigest(w), 80_000)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -147,7 +147,7 @@ def _passed(docs: DataFrame, n: int, percent: int, signs: bool) -> DataFrame:
     names = ["sign", "doc"] if signs else ["doc_id", "n_shingles", "same_set", "leads", "least"]
 
     def run(batches):
-        bands, met = Bands(percent), Recent(lambda key: True, 500_000)
+        bands, met = Bands(percent), Recent(lambda key: True, 200_000)
         for batch in batches:
             for part in slices(batch):
                 rows, own = [], []
