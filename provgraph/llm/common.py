@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
@@ -90,10 +92,15 @@ _RECENT: list[weakref.ref] = []
 
 
 def forget() -> None:
-    """Empty what this worker remembers: workers outlive stages, and the next one needs other things."""
+    """Empty what this worker remembers: workers outlive stages, and the next one needs other things.
+    Freed memory goes back to the system, where the C library can do that."""
     for held in filter(None, (r() for r in _RECENT)):
         held.clear()
         held.older = {}
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):
+        trim(0)
 
 
 class Recent(dict):

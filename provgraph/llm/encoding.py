@@ -1,26 +1,28 @@
 """Token ids of whole texts, as the ``tokenizers`` library gives them, remembered by chunk.
 
-Both vocabularies split text before they merge, and never merge across such a split. A
-chunk between two blanks therefore has the same ids wherever it stands, and each worker
-works out once each chunk that it meets. For chunks of Latin letters, digits and marks the
-library's merges are replayed by a faster merge routine, loaded with the merges of the same
-file and compared with the library when it is loaded; if any id differs there, and for all
-other chunks and odd texts, the library itself is asked.
+Both vocabularies split text before they merge, and never merge across such a split. For
+Latin letters, digits and marks the library's merges are replayed by a faster merge routine,
+loaded with the merges of the same file and compared with the library when it is loaded; if
+any id differs there, and for all other and odd texts, the library itself is asked.
+
+A byte vocabulary's text is replayed as a whole, with nothing remembered. In the word
+vocabulary white space only separates, so a chunk between two blanks has the same ids
+wherever it stands, and each worker works out once each chunk that it meets.
 """
 
 from __future__ import annotations
 
 import json
+import re
 import unicodedata
 from array import array
 
 from .common import Recent, forget
 
 _ENCODERS: dict[str, ChunkEncoder] = {}
-
-
-class _Whole(Exception):
-    """The text has to be encoded in one piece."""
+#: What the whole text may not hold for the faster routine: characters other than Latin ones and
+#: common marks, separators that count as blanks in one library only, and very long blanks.
+_ODD = re.compile(r"[^\x00-\x1b\x20-\u017f\u2010-\u2027]|\s{500}").search
 
 
 def _byte_letters() -> dict[str, int]:
@@ -54,7 +56,8 @@ class _Merges:
             ranks |= {bytes([b]): (1 << 20) + b for b in range(256)}
         pattern = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+" if self.ending else r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
         self.parts = regex.compile(pattern).findall
-        self.engine = Encoding("merges", pat_str=r"[\s\S]+", mergeable_ranks=ranks, special_tokens={})._core_bpe.encode_single_piece
+        merges = Encoding("merges", pat_str=r"[\s\S]+" if self.ending else pattern, mergeable_ranks=ranks, special_tokens={})
+        self.engine, self.whole = merges._core_bpe.encode_single_piece, merges.encode_to_numpy
         whole = [t for t in list(model["vocab"])[:: max(1, len(model["vocab"]) // 600)] if t.isascii() and "<" not in t]
         tried = [a.replace("Ġ", "").replace(self.ending or "\0", "") + b for a, b in zip(whole, ["", ",", "Ab", "é", "42", "!?", "'s", "ß-x"] * 80, strict=False)]
         self.trusted = all(self.ids((c if self.ending else " " + c)) == library.encode(c if self.ending else " " + c, add_special_tokens=False).ids for c in tried if c)
@@ -89,8 +92,7 @@ class _Merges:
 
 
 class ChunkEncoder:
-    """``drop_blanks``: white space only separates (word vocabulary); otherwise a single
-    blank belongs to the chunk after it (byte vocabulary). Ids come as little-endian
+    """``drop_blanks``: white space only separates (word vocabulary). Ids come as little-endian
     unsigned 16-bit integers, or 32-bit ones for vocabularies above 65,536."""
 
     def __init__(self, path: str, entries: int = 200_000):
@@ -111,10 +113,6 @@ class ChunkEncoder:
         return self._packed(self.library.encode(text, add_special_tokens=False).ids)
 
     def _chunk(self, chunk: str) -> bytes:
-        if not self.drop_blanks:
-            if not chunk or chunk[0].isspace() or chunk[-1].isspace():
-                raise _Whole  # next to a longer run of white space, whose split depends on both sides
-            chunk = " " + chunk
         if self.merges is not None and max(chunk) < "ƀ" and len(chunk) < 200:
             return self._packed(self.merges.ids(chunk))
         return self._direct(chunk)
@@ -127,13 +125,9 @@ class ChunkEncoder:
             return self._direct(text)
         if self.drop_blanks:
             return b"".join(map(self.chunks.__getitem__, text.split()))
-        first, *rest = text.split(" ")
-        if rest and (not first or first[-1].isspace()):
-            return self._direct(text)
-        try:
-            return self._direct(first) + b"".join(map(self.chunks.__getitem__, rest))
-        except _Whole:
+        if self.merges is None or _ODD(text):
             return self._direct(text)
+        return self.merges.whole(text, disallowed_special=()).astype(self.width).tobytes()
 
 
 def encoder(path: str) -> ChunkEncoder:
@@ -142,3 +136,9 @@ def encoder(path: str) -> ChunkEncoder:
         forget()
         _ENCODERS[path] = ChunkEncoder(path)
     return _ENCODERS[path]
+
+
+def release() -> None:
+    """Let go of this worker's encoders."""
+    _ENCODERS.clear()
+    forget()
