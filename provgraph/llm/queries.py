@@ -48,7 +48,7 @@ def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return token_files.digests(token_files.write_and_read(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json")))
+    return token_files.write_and_read(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), each=token_files.digests, schema=token_files.DIGESTS)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

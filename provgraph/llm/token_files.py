@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import uuid
 import zlib
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +30,8 @@ from .encoding import encoder
 
 #: For each control byte the four lengths.
 _LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
+DOCUMENTS = "doc_id long, start long, n_tokens long, ids binary"
+DIGESTS = "doc_id long, start long, n_tokens long, ids_crc32 long"
 BLOCKS = "part int, block long, doc_ids array<long>, lengths array<long>, control binary, data binary"
 
 
@@ -98,7 +101,7 @@ def write(encoded: DataFrame, path: str, block_ids: int = 1 << 18) -> None:
 
         from . import encoding
 
-        encoding._ENCODERS.clear()  # what this worker remembered while encoding is not needed any more
+        encoding.release()  # the vocabulary is not needed any more
         part, block, docs, lengths, held = TaskContext.get().partitionId(), 0, [], [], []
 
         def done():
@@ -120,9 +123,10 @@ def write(encoded: DataFrame, path: str, block_ids: int = 1 << 18) -> None:
     ordered.mapInArrow(blocks, BLOCKS).write.parquet(f"{path}/blocks")
 
 
-def read(spark, path: str) -> DataFrame:
+def read(spark, path: str, each: Callable[[pa.RecordBatch], pa.RecordBatch] | None = None, schema: str = DOCUMENTS) -> DataFrame:
     """doc_id, start (ids of all documents before it), n_tokens, ids (packed little-endian
-    unsigned 32-bit) of every document of a file set."""
+    unsigned 32-bit) of every document of a file set. ``each`` (giving ``schema``) is applied
+    where a block is decoded, so that what needs only a part of it does not hand on all ids."""
     files = spark.read.schema(BLOCKS).parquet(f"{path}/blocks")
     ids = np.array([r.id for r in spark.read.schema("rank int, id long").parquet(f"{path}/ranks").orderBy("rank").collect()], np.uint32)
     totals = files.select("part", "block", F.aggregate("lengths", F.lit(0).cast("long"), lambda a, x: a + x).alias("n")).groupBy("part").agg(F.sum("n").alias("n"))
@@ -144,26 +148,22 @@ def read(spark, path: str) -> DataFrame:
                 values = ids[unpack_values(control.as_py(), data.as_py(), int(lengths.sum()))]
                 ends = np.cumsum(lengths)
                 cut = [values[e - n : e].astype("<u4").tobytes() for n, e in zip(lengths, ends, strict=True)]
-                yield pa.RecordBatch.from_arrays([doc_ids.values, pa.array(first.as_py() + ends - lengths), pa.array(lengths), pa.array(cut, pa.binary())], names=["doc_id", "start", "n_tokens", "ids"])
+                out = pa.RecordBatch.from_arrays([doc_ids.values, pa.array(first.as_py() + ends - lengths), pa.array(lengths), pa.array(cut, pa.binary())], names=["doc_id", "start", "n_tokens", "ids"])
+                yield each(out) if each else out
 
     # at most one row per block on either side; the blocks' bytes stay where they are when the starts are few
     joined = files.join(starts if files.count() > 200_000 else F.broadcast(starts), ["part", "block"])
-    return joined.select("part", "block", "doc_ids", "lengths", "control", "data", "first").mapInArrow(run, "doc_id long, start long, n_tokens long, ids binary")
+    return joined.select("part", "block", "doc_ids", "lengths", "control", "data", "first").mapInArrow(run, schema)
 
 
-def write_and_read(docs: DataFrame, vocabulary: str, end_id: int = 0, path: str | None = None) -> DataFrame:
-    """Encode, write a file set (in the shared folder unless ``path`` is given) and read it back."""
+def write_and_read(docs: DataFrame, vocabulary: str, end_id: int = 0, path: str | None = None, **reading) -> DataFrame:
+    """Encode, write a file set (in the shared folder unless ``path`` is given) and ``read`` it back."""
     path = path or f"{shared_dir(docs.sparkSession)}/llm/token-files-{uuid.uuid4().hex}"
     write(stored(encode(docs, vocabulary, end_id), "encoded"), path)
-    return read(docs.sparkSession, path)
+    return read(docs.sparkSession, path, **reading)
 
 
-def digests(tokens: DataFrame) -> DataFrame:
-    """``read``'s rows with the CRC-32 of their ids instead of the ids."""
-
-    def run(batches):
-        for b in batches:
-            crc = [zlib.crc32(x.as_buffer()) for x in b.column(3)]
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
-
-    return tokens.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+def digests(tokens: pa.RecordBatch) -> pa.RecordBatch:
+    """``read``'s rows with the CRC-32 of their ids instead of the ids; for ``each``."""
+    crc = [zlib.crc32(x.as_buffer()) for x in tokens.column(3)]
+    return pa.RecordBatch.from_arrays([*tokens.columns[:3], pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])

@@ -351,7 +351,7 @@ def test_values_come_back():
 def test_token_files(docs, nothing):
     path = P.path("byte_bpe_50k.json")
     lib, at = ChunkEncoder(path).library, 0
-    got = {r.doc_id: r for r in token_files.digests(token_files.write_and_read(docs, path)).collect()}
+    got = {r.doc_id: r for r in token_files.write_and_read(docs, path, each=token_files.digests, schema=token_files.DIGESTS).collect()}
     for i, t in DOCS:
         ids = np.array(lib.encode(t or "", add_special_tokens=False).ids + [0], "<u4")
         assert (got[i].start, got[i].n_tokens, got[i].ids_crc32) == (at, len(ids), zlib.crc32(ids.tobytes()))
