@@ -20,9 +20,12 @@ from array import array
 from .common import Recent, forget
 
 _ENCODERS: dict[str, ChunkEncoder] = {}
-#: What the whole text may not hold for the faster routine: characters other than Latin ones and
-#: common marks, separators that count as blanks in one library only, and very long blanks.
-_ODD = re.compile(r"[^\x00-\x1b\x20-\u017f\u2010-\u2027]|\s{500}").search
+#: What the whole text may not hold for the faster routine: characters other than Latin ones and common
+#: marks, separators that count as blanks in one library only, and 500 blanks together, which hold
+#: four neighbours in a row at least among every hundredth character.
+_ODD, _BLANKS = re.compile(r"[^\x00-\x1b\x20-\u017f\u2010-\u2027]").search, re.compile(r"\s{4}").search
+#: Texts with this never reach the faster routine; named as its special token, it spares the routine a search at every byte.
+_NEVER = "<|"
 
 
 def _byte_letters() -> dict[str, int]:
@@ -56,7 +59,7 @@ class _Merges:
             ranks |= {bytes([b]): (1 << 20) + b for b in range(256)}
         pattern = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+" if self.ending else r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
         self.parts = regex.compile(pattern).findall
-        merges = Encoding("merges", pat_str=r"[\s\S]+" if self.ending else pattern, mergeable_ranks=ranks, special_tokens={})
+        merges = Encoding("merges", pat_str=r"[\s\S]+" if self.ending else pattern, mergeable_ranks=ranks, special_tokens={_NEVER: 1 << 21})
         self.engine, self.whole = merges._core_bpe.encode_single_piece, merges.encode_to_numpy
         whole = [t for t in list(model["vocab"])[:: max(1, len(model["vocab"]) // 600)] if t.isascii() and "<" not in t]
         tried = [a.replace("Ġ", "").replace(self.ending or "\0", "") + b for a, b in zip(whole, ["", ",", "Ab", "é", "42", "!?", "'s", "ß-x"] * 80, strict=False)]
@@ -121,11 +124,12 @@ class ChunkEncoder:
         """The ids of ``text`` as packed bytes; null is the empty text."""
         if not text:
             return b""
-        if "<|" in text or any(c in text for c in "\x1c\x1d\x1e\x1f"):
+        if _NEVER in text:
             return self._direct(text)
         if self.drop_blanks:
-            return b"".join(map(self.chunks.__getitem__, text.split()))
-        if self.merges is None or _ODD(text):
+            odd = any(c in text for c in "\x1c\x1d\x1e\x1f")
+            return self._direct(text) if odd else b"".join(map(self.chunks.__getitem__, text.split()))
+        if self.merges is None or _ODD(text) or _BLANKS(text[::100]):
             return self._direct(text)
         return self.merges.whole(text, disallowed_special=()).astype(self.width).tobytes()
 
