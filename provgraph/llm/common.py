@@ -103,6 +103,17 @@ def forget() -> None:
         trim(0)
 
 
+_STEP = ""
+
+
+def settle(step: str) -> None:
+    """To be called where a worker begins ``step``: after another one, it forgets what that needed."""
+    global _STEP
+    if step != _STEP:
+        _STEP = step
+        forget()
+
+
 class Recent(dict):
     """A mapping filled by ``make`` and bounded in entries: when full, it becomes the
     older generation, from which entries still in use move back."""

@@ -34,7 +34,7 @@ from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Recent, partitions, slices, small, stored
+from .common import Recent, partitions, settle, slices, small, stored
 from .components import components
 
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -176,6 +176,7 @@ def shared(signs: DataFrame) -> DataFrame:
     dealt = signs.repartition(partitions(signs), "sign").sortWithinPartitions("sign", "doc")
 
     def run(batches):
+        settle("shared signatures")
         sign = pivot = None  # of the run that earlier batches ended with, already told to be shared
         pending = (np.zeros(0, np.int64), np.zeros(0, np.int64))  # its only row otherwise
         for batch in batches:
@@ -241,6 +242,7 @@ def pivot_links(docs: DataFrame, edges: DataFrame, n: int, percent: int) -> Data
     dealt = rows.repartition(partitions(docs), "pivot", "part").sortWithinPartitions("pivot", "part", "member")
 
     def compare(batches):
+        settle("pivots")
         key, heads = None, []
         for batch in batches:
             found = []
@@ -321,6 +323,7 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
     tasks = able.join(blocks, "doc").select("cluster", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "doc", "component", "features")
 
     def compare(key, rows):
+        settle("blocks")
         import pandas as pd
 
         _, low, high = key

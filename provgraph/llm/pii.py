@@ -27,7 +27,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import slices
+from .common import settle, slices
 
 #: The patterns and limits of the base kinds.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -355,6 +355,7 @@ def mask(docs: DataFrame, model: SemiMarkov | None = None) -> DataFrame:
     names = docs.columns
 
     def run(batches):
+        settle("personal data")
         for batch in batches:
             for part in slices(batch):
                 texts = part.column(names.index("text")).to_pylist()
