@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import map_texts, stored
-from .encoding import encoder
+from .encoding import encoder, release
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -266,6 +266,7 @@ def pack(pieces: DataFrame, capacity: int = 2048, *, rank_buckets: int = 64, sma
     names = pieces.columns
 
     def place(batches):
+        release()  # the vocabulary is not needed any more
         keys = (rows[:, 0] << 44) | rows[:, 1]
         for batch in batches:
             length, rank = (batch.column(batch.schema.get_field_index(c)).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("length", "_rank"))

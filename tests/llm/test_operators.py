@@ -341,6 +341,15 @@ def test_pii(docs, nothing):
     assert pii.find(nothing, model).count() == 0
 
 
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_odd_texts_have_the_librarys_ids(name):
+    enc, r = ChunkEncoder(P.path(name)), random.Random(7)
+    bits = [*map(chr, range(0x180)), *("the", " of", "ing", "'s", "  ", "\r\n", "–", "“", "日本", "٣", "<|endoftext|>")]
+    texts = ["".join(r.choices(bits, k=r.randint(1, 30))) for _ in range(1500)] + ["x" + " \n" * 400 + "y", "ab" * 3000, "\n" * 499 + "z"]
+    for t in texts:
+        assert np.frombuffer(enc.encode(t), enc.width).tolist() == enc.library.encode(t, add_special_tokens=False).ids, repr(t)
+
+
 def test_values_come_back():
     r = np.random.default_rng(3)
     for n in (0, 1, 3, 4, 1000):
