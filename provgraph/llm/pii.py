@@ -3,9 +3,10 @@
 Base spans come from fixed patterns with checks (leftmost, non-overlapping for each kind).
 The model adds spans that the patterns miss. It scores whole candidate segments of tokens:
 features of a segment see all of it at once (digit groups, separators, checksums, the
-words before it). Segments have a bounded number of tokens; dynamic programming over the
-tokens chooses boundaries and kinds jointly, and training maximises the conditional
-likelihood with the same recursion. Only the surroundings of digits, ``@`` and spelt-out
+words before it). An unbroken run of letters and digits is one token and may be a segment at
+any length; segments of several tokens are bounded. Dynamic programming over the tokens
+chooses boundaries and kinds jointly, and training maximises the conditional likelihood
+with the same recursion. Only the surroundings of digits, ``@`` and spelt-out
 addresses are decoded; elsewhere no feature could fire.
 
 The model is trained here, on lines made by a rule and on a bounded sample of documents
@@ -38,10 +39,11 @@ BASE_KINDS = ("email", "ip", "card", "phone")
 KINDS = (*BASE_KINDS, "id", "iban", "secret")
 
 _DIGIT = re.compile("[0-9]")
-_TOKEN = re.compile(r"[^\W\d_]+|[0-9]+|\s+|.", re.DOTALL)
+_TOKEN = re.compile(r"[^\W_]+|\s+|.", re.DOTALL)
 _TRIGGER = re.compile(r"[0-9@]|[\[(]at[\])]|\bdot\b")
-#: Characters around a trigger that are decoded with it, and tokens of the longest segment.
-CONTEXT, LONGEST = 32, 24
+#: Characters around a trigger that are decoded with it (whole runs of letters and digits at both
+#: ends), and tokens and characters of the longest segment of several tokens.
+CONTEXT, LONGEST, WIDEST = 32, 24, 64
 #: Documents whose base spans help to train; the bound holds at every input size.
 SAMPLE_ROWS = 200
 
@@ -85,9 +87,13 @@ def regions(text: str) -> list[tuple[int, int]]:
         stop = min(m.end() + CONTEXT, len(text))
         line = text.find("\n", m.end(), stop)
         stop = stop if line < 0 else line
+        while stop < len(text) and text[stop].isalnum() and text[stop - 1].isalnum():
+            stop += 1
         if out and start <= out[-1][1]:
             out[-1][1] = max(out[-1][1], stop)
         else:
+            while start and text[start].isalnum() and text[start - 1].isalnum():
+                start -= 1
             out.append([start, stop])
     return [(a, b) for a, b in out]
 
@@ -116,7 +122,7 @@ def features(text: str, start: int, stop: int) -> list[str]:
         out.append("mixed=" + ("key" if s.isupper() else "hex" if all(c in "0123456789abcdef" for c in s) else "other"))
     if "@" in s:
         out.append("address=" + str(bool(EMAIL.fullmatch(s))))
-    if re.fullmatch(r"[\w.+-]+ ?[\[(]?(?:at|@)[\])]? ?[\w-]+(?: ?[\[(]?(?:dot|\.)[\])]? ?[\w-]+)+", s):
+    if (len(s) <= WIDEST or not s.isalnum()) and re.fullmatch(r"[\w.+-]+ ?[\[(]?(?:at|@)[\])]? ?[\w-]+(?: ?[\[(]?(?:dot|\.)[\])]? ?[\w-]+)+", s):
         out.append("spelt")
     if len(digits) >= 14 and not letters:
         out.append("luhn=" + str(luhn(digits)))
@@ -144,7 +150,7 @@ class Lattice:
                 a, b = self.bounds[i], self.bounds[j]
                 if not closes[j - 1] or b < len(text) and text[b].isalnum() or b - a < 7:
                     continue
-                if "\n" in text[a:b] or b - a > 64:
+                if j > i + 1 and ("\n" in text[a:b] or b - a > WIDEST):
                     break
                 if _TRIGGER.search(text, a, b):
                     self.segments.append((i, j))
@@ -298,7 +304,8 @@ def sample_texts(docs: DataFrame, rows: int = SAMPLE_ROWS) -> list[str | None]:
 
 
 def find_spans(text: str | None, model: SemiMarkov) -> tuple[list[Span], list[Span]]:
-    """Base spans, and all spans: base ones and those of the model that touch none of them."""
+    """Base spans, and all spans: base ones and those of the model that touch none of them, or whose
+    unbroken run of letters and digits only happens to hold the digits of a card."""
     text = text or ""
     base = base_spans(text)
     added = []
@@ -306,7 +313,8 @@ def find_spans(text: str | None, model: SemiMarkov) -> tuple[list[Span], list[Sp
         for start, stop in regions(text):
             inside = [s for s in base if s[0] < stop and s[1] > start]
             for span in model.decode(text, start, stop):
-                if all(span[1] <= a or span[0] >= b for a, b, _ in inside):
+                run = span[2] in ("secret", "iban") and text[span[0] : span[1]].isalnum() and not text[span[0] : span[1]].isdigit()
+                if all(span[1] <= a or span[0] >= b or run and kind == "card" for a, b, kind in inside):
                     added.append(span)
     return base, sorted([*base, *added], key=_order)
 

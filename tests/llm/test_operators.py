@@ -332,6 +332,17 @@ def test_model_on_held_out_lines():
     assert right >= 0.95 * len(lines)
 
 
+def test_keys_of_any_length():
+    model, r = pii.train(), random.Random(8)
+    hexa = lambda k: "".join(r.choice("0123456789abcdef") for _ in range(k))
+    for key in [*(hexa(n) for n in (40, 64, 128) for _ in range(100)), "0a" * 20, "0a" * 64, "abcdef" * 10 + "0123", "0123" + "abcdef" * 10]:
+        for lead, tail in (('token = "', '"'), ("api_key=", "")):
+            text = f"vero lam {lead}{key}{tail} non"
+            spans = pii.find_spans(text, model)[1]
+            assert (9 + len(lead), 9 + len(lead) + len(key), "secret") in spans
+            assert pii.masked(text, spans) in (text.replace(key, "<secret>"), text.replace(key, "<card>"))
+
+
 def test_pii(docs, nothing):
     model = pii.train()
     rows = {r.doc_id: r for r in pii.find(docs, model).collect()}
