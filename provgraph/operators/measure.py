@@ -130,40 +130,52 @@ def path_lengths(edges: DataFrame, most: int = 400) -> DataFrame:
     raise ValueError("a cycle, or a path above the limit")
 
 
-def condensed(edges: DataFrame, rounds: int = 60) -> tuple[DataFrame, DataFrame]:
+def condensed(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(node, component), (src, dst between components): strongly connected components by colouring with
-    the smallest id forward and backward, until every node has found its own."""
+    the smallest id forward and backward, until every node has found its own. Nodes that nothing left
+    leads to, or that lead to nothing left, are their own components and are peeled off first, so
+    chains never wait for colours. Each round settles the smallest id's component at least."""
     links = stored(edges.select("src", "dst").where("src <> dst").distinct(), "links")
     nodes = stored(edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct(), "nodes")
-    left, done = nodes, None
-    for _ in range(rounds):
-        if left.isEmpty():
-            break
-        inner = stored(links.join(left.select(F.col("node").alias("src")), "src", "left_semi").join(left.select(F.col("node").alias("dst")), "dst", "left_semi"), "inner")
-        colour = left.withColumn("c", F.col("node"))
-        for _ in range(rounds * 4):  # the smallest id that reaches each node
-            better = inner.join(colour.select(F.col("node").alias("src"), "c"), "src").groupBy(F.col("dst").alias("node")).agg(F.min("c").alias("d"))
-            after = stored(colour.join(better, "node", "left").select("node", F.least("c", F.coalesce("d", "c")).alias("c")), "colour")
-            if after.join(colour.withColumnRenamed("c", "was"), "node").where("c <> was").isEmpty():
-                colour = after
-                break
-            colour = after
-        same = stored(inner.join(colour.select(F.col("node").alias("src"), F.col("c").alias("a")), "src").join(colour.select(F.col("node").alias("dst"), F.col("c").alias("b")), "dst").where("a = b").select("src", "dst"), "same")
-        back = colour.where("node = c").select("node", "c")
-        front = back
-        while True:  # nodes of a colour that reach its smallest id
-            step = same.join(front.select(F.col("node").alias("dst"), "c"), "dst").select(F.col("src").alias("node"), "c").distinct().join(back, ["node", "c"], "left_anti")
-            front = stored(step, "back")
-            if front.isEmpty():
-                break
-            back = stored(back.unionByName(front), "back")
-        found = back.select("node", F.col("c").alias("component"))
-        done = found if done is None else done.unionByName(found)
-        left = stored(left.join(found, "node", "left_anti"), "left")
+    left, inner, done, parts = nodes, links, nodes.limit(0).withColumn("component", F.col("node")), 0
+    while not left.isEmpty():
+        kept = stored(inner.select(F.col("src").alias("node")).distinct().join(inner.select(F.col("dst").alias("node")).distinct(), "node", "left_semi"), "kept")
+        if kept.count() < left.count():
+            found = left.join(kept, "node", "left_anti").withColumn("component", F.col("node"))
+        else:
+            found = _firsts(left, inner)
+            kept = stored(left.join(found, "node", "left_anti"), "left")
+        done, parts, left = done.unionByName(found), parts + 1, kept
+        if parts % 16 == 0:
+            done = stored(done, "components")
+        inner = stored(inner.join(left.select(F.col("node").alias("src")), "src", "left_semi").join(left.select(F.col("node").alias("dst")), "dst", "left_semi"), "inner")
+    done = stored(done, "components")
     out = links.join(done.select(F.col("node").alias("src"), F.col("component").alias("a")), "src").join(done.select(F.col("node").alias("dst"), F.col("component").alias("b")), "dst")
     return done, out.where("a <> b").select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct()
 
 
+def _firsts(left: DataFrame, inner: DataFrame) -> DataFrame:
+    """node, component: for each colour the component of its smallest id."""
+    colour = left.withColumn("c", F.col("node"))
+    while True:  # the smallest id that reaches each node
+        better = inner.join(colour.select(F.col("node").alias("src"), "c"), "src").groupBy(F.col("dst").alias("node")).agg(F.min("c").alias("d"))
+        after = stored(colour.join(better, "node", "left").select("node", F.least("c", F.coalesce("d", "c")).alias("c"), F.col("c").alias("was")), "colour")
+        colour = after.select("node", "c")
+        if after.where("c <> was").isEmpty():
+            break
+    same = stored(inner.join(colour.select(F.col("node").alias("src"), F.col("c").alias("a")), "src").join(colour.select(F.col("node").alias("dst"), F.col("c").alias("b")), "dst").where("a = b").select("src", "dst"), "same")
+    back = stored(colour.where("node = c").select("node", "c"), "back")
+    front, steps = back, 0
+    while True:  # nodes of a colour that reach its smallest id
+        step = same.join(front.select(F.col("node").alias("dst"), "c"), "dst").select(F.col("src").alias("node"), "c").distinct().join(back, ["node", "c"], "left_anti")
+        front = stored(step, "back")
+        if front.isEmpty():
+            return back.select("node", F.col("c").alias("component"))
+        back, steps = back.unionByName(front), steps + 1
+        if steps % 16 == 0:
+            back = stored(back, "back")
+
+
 def path_length_cdf(lengths: DataFrame) -> DataFrame:
     n = lengths.groupBy("length").agg(F.count(F.lit(1)).alias("nodes"))
     return n.crossJoin(F.broadcast(n.agg(F.sum("nodes").alias("total")))).select("length", "nodes", ratio(F.sum("nodes").over(Window.orderBy("length")), F.col("total")).alias("cdf"))

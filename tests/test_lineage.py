@@ -92,6 +92,15 @@ def test_path_lengths_and_condensation(spark):
     assert {r.node: r.length for r in measure.path_lengths(dag).collect()} == {"a": 3, "b": 2, "c": 1, "e": 0}
 
 
+def test_condensation_of_a_long_chain_with_cycles(spark):
+    n = 62
+    chain = [(k, k + 1) for k in range(n)] + [(n, 200), (200, 201), (201, 200), (201, 300), (300, 301), (301, 302), (302, 300), (302, 400), (500, 500)]
+    comp, dag = measure.condensed(spark.createDataFrame(chain, "src long, dst long"))
+    want = {k: k for k in [*range(n + 1), 400, 500]} | {200: 200, 201: 200, 300: 300, 301: 300, 302: 300}
+    assert {r.node: r.component for r in comp.collect()} == want and comp.count() == len(want)
+    assert _rows(dag) == sorted({(want[a], want[b]) for a, b in chain if want[a] != want[b]})
+
+
 def test_validation(spark):
     e = spark.createDataFrame([("flow", None, "a", "b", 1), ("flow", "p", None, None, 1), ("containment", None, "a", None, None), ("flow", "p", "a", "a", 9), ("flow", "p", "a", "b", 2)], "edge_type string, proc string, src string, dst string, qi int").withColumn("granularity", F.lit("table"))
     ok, bad = model.validate_edges(e)
