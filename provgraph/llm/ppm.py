@@ -8,10 +8,12 @@ Symbols seen under a context were seen under each of its suffixes, so for every
 number, its share of the shorter context's mass, settles the exclusion ahead of time.
 Every text ends with an end symbol, and starts in a context of end symbols.
 
-A *pretrained* model counts the training documents: each task counts its texts, counts are
-summed by gram, and the trie is sent out once. If it has more than ``max_grams`` longest
-grams, those of the smallest counts go (they stay counted in all shorter contexts), which
-bounds what is broadcast. An *adaptive* code starts empty and learns each text as it reads.
+A *pretrained* model counts the training documents: each task counts its texts and counts are
+summed by gram. A trie of at most ``max_grams`` longest grams is sent out whole. A larger one
+stays in shared tables, from which nothing is left out: the final log probabilities of its
+most frequent grams are sent out, and all other grams that the texts ask for are looked up
+by shuffled joins, level by level, with the same result. An *adaptive* code starts empty and
+learns each text as it reads.
 
 Edge cases: a null text is the empty one; the empty text costs its end symbol; without
 training texts every symbol is uniform; repeated rows score alike and are counted as often
@@ -27,13 +29,15 @@ from collections.abc import Iterable
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SLICE_BYTES, slices, small, stored
+from .common import SLICE_BYTES, broadcast_if_small, slices, small, stored
 
 ORDER, SYMBOLS, BITS = 4, 257, 9
 MAX_GRAMS = 1_500_000
+#: Rows of a table of grams or contexts that may be broadcast to a join.
+KNOWN_ROWS = 50_000
 #: Words with known counts that are broadcast; all others are joined by shuffling.
 FREQUENT_WORDS = 150_000
 
@@ -238,19 +242,91 @@ def train_grams(docs: DataFrame, order: int = ORDER) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n"))
 
 
+def _arrays(df: DataFrame, value: str, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    rows = df.select("gram", value).toArrow()
+    keys = rows["gram"].to_numpy().astype(np.uint64)
+    by = np.argsort(keys)
+    return keys[by], rows[value].to_numpy().astype(kind)[by]
+
+
+class Ready:
+    """Final log probabilities of some grams; ``log10`` is NaN for all others."""
+
+    def __init__(self, keys: np.ndarray, logs: np.ndarray, order: int):
+        self.table, self.logs, self.order = Table(keys), np.append(logs, np.nan), order
+
+    def log10(self, packed: np.ndarray) -> np.ndarray:
+        return self.logs[self.table.find(packed)]
+
+
+class Tables:
+    """The trie as shared tables: for each level its grams, and for each context what an escape from
+    it and a hit below it cost."""
+
+    def __init__(self, counted: DataFrame, order: int):
+        self.order, self.grams, self.contexts = order, [], []
+        for k in range(order + 1):
+            grams_k = counted if k == order else stored(counted.groupBy(self._suffix(k).alias("gram")).agg(F.sum("n").alias("n")), "grams", thin=4)
+            own = grams_k.select("gram", "n", self._context().alias("context"))
+            if k:
+                below = self.grams[k - 1].select(F.col("gram").alias("suffix"), F.col("n").alias("m"))
+                own = own.withColumn("suffix", self._suffix(k - 1)).join(broadcast_if_small(below, KNOWN_ROWS), "suffix")
+            else:
+                own = own.withColumn("m", F.lit(0))
+            found = own.groupBy("context").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds"), F.sum("m").alias("taken"))
+            if k:
+                above = self.contexts[k - 1].select(F.col("context").alias("parent"), F.col("total").alias("t"), F.col("kinds").alias("q"))
+                found = found.withColumn("parent", F.col("context").bitwiseAND(F.lit((1 << BITS * (k - 1)) - 1))).join(broadcast_if_small(above, KNOWN_ROWS), "parent")
+                left, left_kinds = F.col("t") - F.col("taken"), F.col("q") - F.col("kinds")
+                rest = _log_of(left + left_kinds)
+                found = found.withColumns({"rest": rest, "rest_escape": F.when(left_kinds > 0, _log_of(left_kinds) - rest).otherwise(0.0)})
+            else:
+                found = found.withColumns({"rest": F.lit(0.0), "rest_escape": F.lit(0.0)})
+            whole = _log_of(F.col("total") + F.col("kinds"))
+            self.grams.append(grams_k)
+            self.contexts.append(stored(found.select("context", "total", "kinds", whole.alias("whole"), (_log_of(F.col("kinds")) - whole).alias("escape"), "rest", "rest_escape"), "contexts", thin=4))
+        self.unseen = -math.log10(max(SYMBOLS - self.grams[0].count(), 1))
+
+    @staticmethod
+    def _suffix(k: int) -> Column:
+        return F.col("gram").bitwiseAND(F.lit((1 << BITS * (k + 1)) - 1))
+
+    @staticmethod
+    def _context() -> Column:
+        return F.shiftright("gram", BITS)
+
+    def logs(self, asked: DataFrame) -> DataFrame:
+        """gram, log of distinct grams of the longest order."""
+        free = asked.select("gram").withColumns({"log": F.lit(0.0), "rest": F.lit(None).cast("double"), "rest_escape": F.lit(None).cast("double")})
+        settled = None
+        for k in range(self.order, -1, -1):
+            level = self.grams[k].select(F.col("gram").alias("key"), "n")
+            known = self.contexts[k].select(F.col("context").alias("under"), "whole", "escape", F.col("rest").alias("own_rest"), F.col("rest_escape").alias("own_escape"))
+            at = free.withColumn("key", self._suffix(k)).join(broadcast_if_small(level, KNOWN_ROWS), "key", "left")
+            at = stored(at.withColumn("under", F.shiftright("key", BITS)).join(broadcast_if_small(known, KNOWN_ROWS), "under", "left"), "asked")
+            hit = at.where("n is not null").select("gram", (F.col("log") + F.log10("n") - F.coalesce("rest", "whole")).alias("log"))
+            settled = hit if settled is None else settled.unionByName(hit)
+            there = F.col("escape").isNotNull()
+            paid = F.when(there, F.coalesce("rest_escape", "escape")).otherwise(0.0)
+            free = at.where("n is null").select("gram", (F.col("log") + paid).alias("log"), F.col("own_rest").alias("rest"), F.col("own_escape").alias("rest_escape"))
+        return settled.unionByName(free.select("gram", (F.col("log") + F.lit(self.unseen)).alias("log")))
+
+    def ready(self, most: int) -> Ready:
+        frequent = self.grams[self.order].orderBy(F.desc("n"), "gram").limit(most)
+        return Ready(*_arrays(self.logs(stored(frequent, "frequent")), "log", np.float64), self.order)
+
+
+def _log_of(x: Column) -> Column:
+    return F.log10(F.greatest(x.cast("double"), F.lit(1e-300)))
+
+
 def train(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS) -> Model:
-    """The pretrained model. A level of more than ``max_grams`` grams loses those of its smallest
+    """A model to send out, for texts scored elsewhere; ``score`` leaves nothing out. A level of more than ``max_grams`` grams loses those of its smallest
     counts; a longer level loses at least as much, so suffixes stay."""
     counted = stored(train_grams(docs, order), "grams", thin=8)
 
-    def arrays(df: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-        rows = df.toArrow()
-        keys = rows["gram"].to_numpy().astype(np.uint64)
-        by = np.argsort(keys)
-        return keys[by], rows["n"].to_numpy()[by]
-
     if small(counted, max_grams):
-        return Model.of(*arrays(counted), order)
+        return Model.of(*_arrays(counted, "n", np.int64), order)
     levels, least = [], 0
     for k in range(order + 1):
         grams_k = counted if k == order else stored(counted.groupBy(F.col("gram").bitwiseAND(F.lit((1 << BITS * (k + 1)) - 1)).alias("gram")).agg(F.sum("n").alias("n")), "grams")
@@ -258,7 +334,7 @@ def train(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS) -> Mo
             # counts above which at most max_grams grams remain: quantiles to 1 in 100,000
             share = 1 - max_grams / grams_k.count()
             least = max(least, int(grams_k.select(F.percentile_approx("n", min(share + 2e-5, 1.0), 100_000)).first()[0]))
-        levels.append(arrays(grams_k.where(F.col("n") > least)))
+        levels.append(_arrays(grams_k.where(F.col("n") > least), "n", np.int64))
     return Model(levels)
 
 
@@ -294,7 +370,9 @@ def score(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS, frequ
     total, distinct = n_words + texts, kinds + (texts > 0)
     base = math.log10(total + 0.1 * (distinct + 1))
     common = {bytes(r.word): r.n for r in counts.orderBy(F.desc("n")).limit(frequent).collect()}
-    model = train(docs, order, max_grams)
+    counted = stored(train_grams(docs, order), "grams", thin=8)
+    tables = None if small(counted, max_grams) else Tables(counted, order)
+    model = Model.of(*_arrays(counted, "n", np.int64), order) if tables is None else tables.ready(max_grams)
     sent = docs.sparkSession.sparkContext.broadcast((model, {w: math.log10(n + 0.1) - base for w, n in common.items()}))
     end = math.log10(texts + 0.1) - base
 
@@ -307,23 +385,44 @@ def score(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS, frequ
             for part in slices(batch, most_bytes=1 << 20):
                 out = []
                 held = part.column(1).to_pylist()
-                for doc_id, text, value in zip(part.column(0).to_pylist(), held, trie.scores(held), strict=True):
+                values, asked, asked_n = whole_scores(trie, held)
+                for doc_id, text, value, grams_asked, grams_n in zip(part.column(0).to_pylist(), held, values, asked, asked_n, strict=True):
                     tokens = words(text)
                     found = list(map(known.get, tokens))
                     rare = Counter(w for w, f in zip(tokens, found, strict=True) if f is None) if None in found else {}
                     logs = [f for f in found if f is not None]
-                    out.append((row, doc_id, held_out(doc_id), len(tokens) + 1, len(logs) + (texts > 0), math.fsum(logs) + end, value, list(rare), list(rare.values())))
+                    out.append((row, doc_id, held_out(doc_id), len(tokens) + 1, len(logs) + (texts > 0), math.fsum(logs) + end, value, list(rare), list(rare.values()), grams_asked, grams_n))
                     row += 1
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds_out, strict=True)], names=names)
 
-    names = ["row", "doc_id", "held_out", "n_tokens", "n_common", "base_common", "score", "rare", "rare_n"]
-    kinds_out = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.binary()), pa.list_(pa.int64())]
-    schema = "row long, doc_id long, held_out boolean, n_tokens long, n_common long, base_common double, score double, rare array<binary>, rare_n array<long>"
+    names = ["row", "doc_id", "held_out", "n_tokens", "n_common", "base_common", "score", "rare", "rare_n", "asked", "asked_n"]
+    kinds_out = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.binary()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64())]
+    schema = "row long, doc_id long, held_out boolean, n_tokens long, n_common long, base_common double, score double, rare array<binary>, rare_n array<long>, asked array<long>, asked_n array<long>"
     scored = stored(docs.select("doc_id", "text").mapInArrow(run, schema), "scored")
     pairs = scored.select("row", F.explode(F.arrays_zip("rare", "rare_n")).alias("x")).select("row", F.col("x.rare").alias("word"), F.col("x.rare_n").alias("m"))
     n = F.coalesce("n", F.lit(0))
     rare = pairs.join(counts, "word", "left").groupBy("row").agg(F.sum(F.when(n > 0, F.col("m")).otherwise(0)).alias("n_rare"), F.sum(F.col("m") * (F.log10(n + F.lit(0.1)) - F.lit(base))).alias("base_rare"))
-    return scored.drop("rare", "rare_n").join(rare, "row", "left").select("doc_id", "held_out", "n_tokens", (F.col("n_common") + F.coalesce("n_rare", F.lit(0))).alias("n_known"), F.lit(total).cast("long").alias("train_tokens"), (F.col("base_common") + F.coalesce("base_rare", F.lit(0.0))).alias("base_score"), "score")
+    if tables is not None:
+        wanted = stored(scored.select("row", F.explode(F.arrays_zip("asked", "asked_n")).alias("x")).select("row", F.col("x.asked").alias("gram"), F.col("x.asked_n").alias("m")), "asked")
+        found = wanted.join(tables.logs(wanted.select("gram").distinct()), "gram").groupBy("row").agg(F.sum(F.col("m") * F.col("log")).alias("asked_score"))
+        scored = scored.join(found, "row", "left").withColumn("score", F.col("score") + F.coalesce("asked_score", F.lit(0.0)))
+    return scored.drop("rare", "rare_n", "asked", "asked_n").join(rare, "row", "left").select("doc_id", "held_out", "n_tokens", (F.col("n_common") + F.coalesce("n_rare", F.lit(0))).alias("n_known"), F.lit(total).cast("long").alias("train_tokens"), (F.col("base_common") + F.coalesce("base_rare", F.lit(0.0))).alias("base_score"), "score")
+
+
+def whole_scores(trie: Model | Ready, texts: list[str | None]) -> tuple[list[float], list, list]:
+    """Scores, and for each text the grams the score leaves open with their counts (or nothing)."""
+    if isinstance(trie, Model):
+        return trie.scores(texts), [None] * len(texts), [None] * len(texts)
+    values, asked, counts = [], [], []
+    for text in texts:
+        packed = grams([text], trie.order)
+        logs = trie.log10(packed)
+        open_ = np.isnan(logs)
+        keys, n = np.unique(packed[open_], return_counts=True)
+        values.append(float(logs[~open_].sum()))
+        asked.append(keys.astype(np.int64).tolist())
+        counts.append(n.tolist())
+    return values, asked, counts
 
 
 def _count_training(batches):

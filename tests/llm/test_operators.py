@@ -173,6 +173,13 @@ def test_pruned_trie_stays_a_model(spark):
     assert len(keys) <= 60 and all(math.isfinite(x) for x in model.scores(["the cat", "zebra", ""]))
 
 
+@pytest.mark.parametrize("sent", [0, 1, 40])
+def test_scores_do_not_depend_on_what_is_sent_out(docs, sent):
+    train = [t or "" for i, t in DOCS if not ppm.held_out(i)]
+    for r in ppm.score(docs, max_grams=sent).collect():
+        assert r.score == pytest.approx(_ppm_brute(train, dict(DOCS)[r.doc_id] or "", 4), abs=1e-9)
+
+
 def test_fingerprints(docs, nothing):
     rows = {r.doc_id: r for r in fingerprints.compare_with_next(docs, 3).collect()}
     for k, (i, t) in enumerate(DOCS):
