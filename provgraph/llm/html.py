@@ -7,7 +7,9 @@ show a handful of contents is unimportant, one where every page differs is impor
 host with few pages leans on the tree over all hosts. Low-importance branches are removed
 from every page, and so are elements whose name or class says what they are (menus,
 headers, footers, side bars, notices, adverts, forms, comments of readers). An article
-element is never removed for its importance.
+element is never removed for its importance. No class names the page, the main article or
+what holds it; inside an article a class that may also name a part of it counts only where
+the tree finds the branch repeated.
 
 Counts are summed before any shuffle, so the pages of one large host never meet in a task,
 and pages themselves are not shuffled unless the list of removed branches is too long to
@@ -46,36 +48,77 @@ ASIDE_TAGS = frozenset("nav footer aside form menu head dialog fieldset".split()
 ASIDE_WORDS = frozenset(
     "ad ads advert adverts advertisement banner sponsor sponsored promo promotion cookie cookies consent notice notices alert popup modal overlay sidebar side menu nav navbar navigation breadcrumb breadcrumbs pagination pager footer header masthead topbar comment comments disqus replies respond share sharing social related recommended newsletter subscribe signup login search widget copyright legal disclaimer toolbar skip".split()
 )
+#: Tags that never hold the main article; classes that name no part of an article even inside one.
+HARD_TAGS = ASIDE_TAGS - {"form", "fieldset"}
+SURE_CLASSES = frozenset("ad ads advert adverts advertisement banner sponsor sponsored cookie cookies comment comments disqus replies respond".split())
 #: Levels of the tree below the body; pages a node needs; share of distinct contents below which it goes.
 DEPTH, LEAST_PAGES, LEAST_IMPORTANCE = 3, 20, 0.3
 #: The most (host, branch) pairs that are broadcast.
 BROADCAST_BRANCHES = 200_000
 
 
+class Element:
+    __slots__ = ("label", "tag", "named", "holders", "size")
+
+    def __init__(self, label: str, tag: str, named: int, holders: list[Element]):
+        self.label, self.tag, self.named, self.holders, self.size = label, tag, named, holders, 0
+
+
 @lru_cache(maxsize=20_000)
-def _element(tag: str, attributes: str) -> tuple[str, bool]:
-    """Label in the tree; whether the name or the class tells it is not part of the article."""
+def _element(tag: str, attributes: str) -> tuple[str, int]:
+    """Label in the tree; how far the class tells it is not part of the article: 0 not, 1 perhaps, 2 surely."""
     words = [next(filter(None, m.groups()), "").lower() for m in _CLASS.finditer(attributes)]
     label = ".".join([tag, *(re.sub("[0-9]{3,}", "9", w) for w in words)])[:80]
     named = {x for w in words for x in re.split(r"[^a-z]+", w)}
-    return label, tag in ASIDE_TAGS or tag == "header" or bool(named & ASIDE_WORDS)
-
-
-def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, str]]:
-    """(path below the body, named as not the article, inside an article, text) in page order."""
-    out, stack, held, at = [], [], [], 0
+    sure = any(x in SURE_CLASSES for w in words for x in w.split())
+    return label, 2 if sure else int(bool(named & ASIDE_WORDS))
+
+
+def _unnamed(elements: list[Element], whole: int) -> set[int]:
+    """Elements whose class does not count: the main article and what holds it; on a page without an
+    article, what holds more than half of the text."""
+    articles = [e for e in elements if e.tag in ("article", "main")]
+    if not articles:
+        return {id(e) for e in elements if 2 * e.size > whole}
+    most = max(articles, key=lambda e: e.size)
+    return {id(e) for e in (most, *most.holders)}
+
+
+def _verdict(stack: list[Element], unnamed: set[int]) -> tuple[bool, bool, tuple[int, ...]]:
+    """Named as not the article; inside an article; depths of elements that are perhaps not part of it."""
+    aside = inside = False
+    depth, doubtful = 0, []
+    for e in stack:
+        depth += e.tag not in ("html", "body")
+        nested, inside = inside, inside or e.tag in ("article", "main")
+        if id(e) in unnamed or e.tag in ("html", "body", "main") or e.tag == "article" and not nested:
+            aside |= e.tag in HARD_TAGS
+        elif not nested:
+            aside |= e.tag in ASIDE_TAGS or e.tag == "header" or e.named > 0
+        elif e.tag != "header":
+            aside |= e.tag in ASIDE_TAGS or e.named == 2
+            if e.named == 1:
+                doubtful.append(depth)
+    return aside, inside, tuple(doubtful)
+
+
+def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, tuple[int, ...], str]]:
+    """(path below the body, named as not the article, inside an article, depths of elements that are
+    perhaps not part of it, text) in page order."""
+    out, stack, held, at, elements, whole = [], [], [], 0, [], 0
     page = page or ""
 
     def flush() -> None:
+        nonlocal whole
         if held:
             text = " ".join(references.unescape("".join(held)).split())
             held.clear()
             if text:
-                aside = inside = False
-                for label, tag, named in stack:
-                    inside |= tag in ("article", "main")
-                    aside |= named and not (inside and tag == "header")
-                out.append((tuple(x[0] for x in stack if x[1] not in ("html", "body")), aside, inside, text))
+                out.append((tuple(stack), text))
+                if not any(e.tag in HARD_TAGS for e in stack):
+                    whole += len(text)
+                    for e in stack:
+                        e.size += len(text)
 
     for m in _TAG.finditer(page):
         if m.start() > at:
@@ -93,18 +136,25 @@ def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, str]]:
         flush()
         if m[2]:
             for k in range(len(stack) - 1, -1, -1):
-                if stack[k][1] == tag:
+                if stack[k].tag == tag:
                     del stack[k:]
                     break
         elif tag != "hr" and not m[4].endswith("/"):
-            while stack and stack[-1][1] in _SELF_ENDING.get(tag, ()):
+            while stack and stack[-1].tag in _SELF_ENDING.get(tag, ()):
                 stack.pop()
             label, named = _element(tag, m[4])
-            stack.append((label, tag, named))
+            stack.append(Element(label, tag, named, stack[:] if tag in ("article", "main") else []))
+            elements.append(stack[-1])
     if at < len(page):
         held.append(page[at:])
     flush()
-    return out
+    unnamed, verdicts, found = _unnamed(elements, whole), {}, []
+    for holders, text in out:
+        key = tuple(map(id, holders))
+        if key not in verdicts:
+            verdicts[key] = (tuple(e.label for e in holders if e.tag not in ("html", "body")), *_verdict(holders, unnamed))
+        found.append((*verdicts[key], text))
+    return found
 
 
 def host_of(url: str | None) -> str:
@@ -122,10 +172,10 @@ def observations(pages: DataFrame) -> DataFrame:
         rows = []
         for url, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             nodes: dict[tuple, tuple[list, list]] = {}
-            for path, aside, inside, text in blocks(page):
-                if aside or inside:
+            for path, aside, inside, doubtful, text in blocks(page):
+                if aside:
                     continue
-                for depth in range(1, min(DEPTH, len(path)) + 1):
+                for depth in doubtful if inside else range(1, min(DEPTH, len(path)) + 1):
                     texts, children = nodes.setdefault(path[:depth], ([], []))
                     texts.append(text)
                     children.append(path[depth] if depth < len(path) else "")
@@ -163,10 +213,15 @@ def removed_branches(pages: DataFrame) -> DataFrame:
     return gone.groupBy("host").agg(F.collect_set("branch").alias("branches"))
 
 
-def main_text(page: str | None, gone: frozenset[int] = frozenset()) -> str:
+def main_text(page: str | None, gone: frozenset[int] | None = None) -> str:
+    """Without a tree (``gone`` is None) names alone decide."""
     out = []
-    for path, aside, inside, text in blocks(page):
-        if not aside and (inside or not gone or not any(branch(path[:d]) in gone for d in range(1, min(DEPTH, len(path)) + 1))):
+    for path, aside, inside, doubtful, text in blocks(page):
+        if gone is None:
+            left_out = bool(doubtful)
+        else:
+            left_out = bool(gone) and any(branch(path[:d]) in gone for d in (doubtful if inside else range(1, min(DEPTH, len(path)) + 1)))
+        if not aside and not left_out:
             out.append(text)
     return "\n".join(out)
 

@@ -211,6 +211,15 @@ def test_main_text(spark):
     assert html.main_text("<p>a<p>b<div>c") == "a\nb\nc"
 
 
+def test_classes_do_not_name_the_article(spark):
+    article = "<article><div class='article-header'><h1>Head {0}</h1></div><section id='search'><p>Found {0}</p></section><div class='notice'>Same notice</div><div class='ad'>Buy {0}</div></article>"
+    for before, after in (("<body class='has-sidebar'>", ""), ("<div class='content with-sidebar'>", "<div class='sidebar'>x</div></div>"), ("<main class='no-header'>", "</main><footer>f</footer>"), ("<form>", "</form>")):
+        assert html.main_text(before + article.format(1) + after, frozenset()) == "Head 1\nFound 1\nSame notice"
+    assert html.main_text("<div class='content with-sidebar'><p>A long text</p><div class='sidebar'>x</div></div>") == "A long text"
+    pages = spark.createDataFrame([(i, f"http://h.example/{i}", "<nav>n</nav>" + article.format(i)) for i in range(40)], "page_id long, url string, html string")
+    assert {r.page_id: r.text for r in html.extract(pages).collect()} == {i: f"Head {i}\nFound {i}" for i in range(40)}
+
+
 def test_style_tree_removes_what_a_site_repeats(spark):
     rows = [(i, f"http://h.example/{i}", f"<body><div class='x1'>Always the same line</div><div class='x2'>Story {i} of its own</div></body>") for i in range(60)]
     rows += [(100, None, None), (101, "no scheme", "<div class='x1'>Always the same line</div>"), (1, "http://h.example/1", rows[1][2])]
