@@ -10,12 +10,13 @@ from pyspark.sql import functions as F
 from ..sources.storage import bounded
 
 
-def dedupe(edges: DataFrame, keys: Sequence[str] = ("src", "dst"), keep: str = "best_qi", evidence: str = "proc", most: int = 16) -> DataFrame:
-    """One row per key with the best QI and the number of rows; ``keep='evidence_set'`` adds up to
-    ``most`` pieces of evidence, ``keep='first'`` the smallest one."""
+def dedupe(edges: DataFrame, keys: Sequence[str] = ("src", "dst"), keep: str = "best_qi", evidence: str = "proc", most: int | None = None) -> DataFrame:
+    """One row per key with the best QI and the number of rows; ``keep='evidence_set'`` adds all
+    pieces of evidence, or the ``most`` smallest if that is given; ``keep='first'`` the smallest one."""
     aggregates = [F.min("qi").alias("qi"), F.count(F.lit(1)).alias("n_evidence")]
     if keep == "evidence_set":
-        aggregates.append(F.slice(F.sort_array(F.collect_set(evidence)), 1, most).alias("evidence"))
+        every = F.sort_array(F.collect_set(evidence))
+        aggregates.append((every if most is None else F.slice(every, 1, most)).alias("evidence"))
     elif keep == "first":
         aggregates.append(F.min_by(evidence, F.struct("qi", evidence)).alias("evidence"))
     return edges.groupBy(*keys).agg(*aggregates)

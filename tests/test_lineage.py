@@ -101,6 +101,11 @@ def test_condensation_of_a_long_chain_with_cycles(spark):
     assert _rows(dag) == sorted({(want[a], want[b]) for a, b in chain if want[a] != want[b]})
 
 
+def test_all_evidence_is_kept(spark):
+    e = spark.createDataFrame([("a", "b", k % 40, 1) for k in range(80)], "src string, dst string, proc int, qi int")
+    assert [r.evidence for r in build.dedupe(e, keep="evidence_set").collect()] == [list(range(40))]
+
+
 def test_validation(spark):
     e = spark.createDataFrame([("flow", None, "a", "b", 1), ("flow", "p", None, None, 1), ("containment", None, "a", None, None), ("flow", "p", "a", "a", 9), ("flow", "p", "a", "b", 2)], "edge_type string, proc string, src string, dst string, qi int").withColumn("granularity", F.lit("table"))
     ok, bad = model.validate_edges(e)
