@@ -54,7 +54,7 @@ def collocation_groups(pairs: DataFrame, least: int) -> DataFrame:
     links = stored(pairs.where(F.col("weight") >= least).select("a", "b"), "pairs")
     both = links.select(F.col("a").alias("src"), F.col("b").alias("dst")).unionByName(links.select(F.col("b").alias("src"), F.col("a").alias("dst")))
     label = both.select(F.col("src").alias("node")).distinct().withColumn("namespace", F.col("node"))
-    for _ in range(100):
+    while True:  # labels only fall, so this ends
         near = both.join(label.select(F.col("node").alias("dst"), "namespace"), "dst").groupBy(F.col("src").alias("node")).agg(F.min("namespace").alias("n"))
         after = stored(label.join(near, "node").select("node", F.least("namespace", "n").alias("namespace")), "groups")
         if after.exceptAll(label).isEmpty():
@@ -82,14 +82,18 @@ def age_lag(flows: DataFrame) -> DataFrame:
     return flows.groupBy("src", "dst").agg(F.max(F.greatest(F.lit(0), F.datediff("write_date", "read_date"))).cast("bigint").alias("lag"))
 
 
-def accumulated_lag(lags: DataFrame, retention: DataFrame, n: int, filtered: DataFrame | None = None, rounds: int = 200) -> DataFrame:
+def accumulated_lag(lags: DataFrame, retention: DataFrame, n: int, filtered: DataFrame | None = None, rounds: int | None = None) -> DataFrame:
     """node, lag, retention, violates: the worst sum of lags along a path, never above n + 1 (so cycles
     end), zero where deleted users are filtered; violation at lag + retention >= n."""
     lags = stored(lags, "lags")
     nodes = lags.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
     clear = bounded(filtered.select("node").distinct().withColumn("f", F.lit(True))) if filtered is not None else None
     state = stored(nodes.withColumn("lag", F.lit(0).cast("bigint")), "age")
-    for _ in range(rounds):
+    done = 0
+    while True:  # lags only rise up to n + 1, so this ends
+        if done == rounds:
+            raise ValueError("lags that have not settled within the limit of rounds")
+        done += 1
         into = lags.join(state.select(F.col("node").alias("src"), F.col("lag").alias("before")), "src").groupBy(F.col("dst").alias("node")).agg(F.max(F.col("before") + F.col("lag")).alias("sum"))
         after = state.join(into, "node", "left").select("node", F.least(F.greatest("lag", F.coalesce("sum", F.lit(0))), F.lit(n + 1)).alias("lag"), F.col("lag").alias("was"))
         if clear is not None:

@@ -207,17 +207,18 @@ def curate(previous: SweepResult, edges: DataFrame, spec: TraversalSpec, accept:
     return sweep(fine, roots, spec, coarse=coarse, containment=up, rejected=reject)
 
 
-def curate_with(previous: SweepResult, edges: DataFrame, spec: TraversalSpec, policy: Column, rounds: int = 5, **more) -> SweepResult:
+def curate_with(previous: SweepResult, edges: DataFrame, spec: TraversalSpec, policy: Column, rounds: int | None = None, **more) -> SweepResult:
     """Accept the candidates for which ``policy`` holds and reject the rest, until none is left."""
-    refused = None
-    for _ in range(rounds):
+    refused, done = None, 0
+    while True:
         accept = previous.candidates.where(policy).select("node").distinct()
         refuse = previous.candidates.where(~policy).select("node").distinct()
         refused = refuse if refused is None else stored(refused.unionByName(refuse).distinct(), "rejected")
         if accept.isEmpty():
             return previous
-        previous = curate(previous, edges, spec, stored(accept, "accepted"), refused, **more)
-    return previous
+        if done == rounds:
+            raise ValueError("candidates are left at the limit of rounds")
+        previous, done = curate(previous, edges, spec, stored(accept, "accepted"), refused, **more), done + 1
 
 
 def explain(found: DataFrame, edges: DataFrame, evidence: tuple[str, ...] = ("proc",)) -> DataFrame:

@@ -8,6 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from provgraph import model
+from provgraph.llm.components import components
 from provgraph.operators import apps, baselines, build, colpart, enrich, index, measure, traverse, views
 from provgraph.operators.traverse import TraversalSpec
 from provgraph.plans import catalogue
@@ -106,6 +107,15 @@ def test_all_evidence_is_kept(spark):
     assert [r.evidence for r in build.dedupe(e, keep="evidence_set").collect()] == [list(range(40))]
 
 
+def test_loops_do_not_end_half_way(spark):
+    lags = spark.createDataFrame([("a", "b", 1), ("b", "c", 1), ("c", "d", 1)], "src string, dst string, lag bigint")
+    keep = spark.createDataFrame([("a", 1)], "node string, retention bigint")
+    with pytest.raises(ValueError):
+        apps.accumulated_lag(lags, keep, 90, rounds=1)
+    with pytest.raises(ValueError):
+        components(spark.createDataFrame([(k, k + 1) for k in range(9)], "u long, v long"), most_rounds=1)
+
+
 def test_validation(spark):
     e = spark.createDataFrame([("flow", None, "a", "b", 1), ("flow", "p", None, None, 1), ("containment", None, "a", None, None), ("flow", "p", "a", "a", 9), ("flow", "p", "a", "b", 2)], "edge_type string, proc string, src string, dst string, qi int").withColumn("granularity", F.lit("table"))
     ok, bad = model.validate_edges(e)
