@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 #: Rows and bytes of text that a Python step turns over at a time; a batch larger than
 #: this is processed in slices, so memory follows the slice and not the partition.
-SLICE_ROWS, SLICE_BYTES = 2_000, 16 << 20
+SLICE_ROWS, SLICE_BYTES = 2_000, 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
