@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.storage import stored
+from ..sources.storage import BROADCAST_ROWS, bounded, stored, stored_counted
 from .traverse import follow
 
 STATE = ("col", "part")
@@ -14,7 +14,7 @@ STATE = ("col", "part")
 def partition_copied(col_edges: DataFrame, part_columns: DataFrame) -> DataFrame:
     """proc, src_tbl, dst_tbl whose partition column is copied: ``part_columns`` (tbl, col)."""
     s, d = part_columns.select(F.col("tbl").alias("src_tbl"), F.col("col").alias("src")), part_columns.select(F.col("tbl").alias("dst_tbl"), F.col("col").alias("dst"))
-    return col_edges.where("category = 'copy'").join(F.broadcast(s), ["src_tbl", "src"]).join(F.broadcast(d), ["dst_tbl", "dst"]).select("proc", "src_tbl", "dst_tbl").distinct()
+    return col_edges.where("category = 'copy'").join(bounded(s), ["src_tbl", "src"]).join(bounded(d), ["dst_tbl", "dst"]).select("proc", "src_tbl", "dst_tbl").distinct()
 
 
 def partition_edges(reads: DataFrame, writes: DataFrame, prune: bool = True) -> DataFrame:
@@ -46,16 +46,37 @@ def build(col_edges: DataFrame, pairs: DataFrame, missing: str = "drop") -> Data
     return joined.select("proc", F.col("src").alias("src_col"), "src_part", F.col("dst").alias("dst_col"), "dst_part", *rest)
 
 
+#: A partition that is not known; it may be any.
+ANY = "*"
+
+
 def reach(cp: DataFrame, roots: DataFrame, max_hops: int, where: Column | None = None) -> DataFrame:
-    """col, part, hop from root columns (column node; all partitions) or root states (node, part)."""
-    links = (cp if where is None else cp.where(where)).where("src_part is not null and dst_part is not null")
-    links = stored(links.select(F.struct(F.col("src_col").alias("col"), F.col("src_part").alias("part")).alias("src"), F.struct(F.col("dst_col").alias("col"), F.col("dst_part").alias("part")).alias("dst")).distinct(), "states")
+    """col, part, hop from root columns (column node; all partitions) or root states (node, part).
+
+    A null partition of an edge (see ``build``) may be any: such an edge is followed from every state of its
+    column, and what it leads to, in an unknown partition (null), goes on by every edge of the column.
+    Each case is an equality of its own, so no join has an alternative in its condition."""
+    e = (cp if where is None else cp.where(where)).select("src_col", "src_part", "dst_col", "dst_part").distinct()
+    kind = dict(e.dtypes)["src_part"]
+    state = lambda c, p: F.struct(F.col(c).alias("col"), p.cast("string").alias("part"))
+    known = e.where("src_part is not null and dst_part is not null")
+    links = known.select(state("src_col", F.col("src_part")).alias("src"), state("dst_col", F.col("dst_part")).alias("dst"))
+    open_, n_open = stored_counted(e.where("src_part is null or dst_part is null").select("src_col", "dst_col").distinct(), "open")
+    if n_open:
+        ends = known.select(F.col("src_col").alias("col"), F.col("src_part").cast("string").alias("part")).unionByName(known.select(F.col("dst_col").alias("col"), F.col("dst_part").cast("string").alias("part"))).distinct()
+        every = ends.unionByName(open_.select(F.explode(F.array("src_col", "dst_col")).alias("col"), F.lit(ANY).alias("part"))).distinct()
+        narrow = F.broadcast(open_) if n_open <= BROADCAST_ROWS else open_
+        wild = every.join(narrow, F.col("col") == F.col("src_col")).select(state("src_col", F.col("part")).alias("src"), state("dst_col", F.lit(ANY)).alias("dst"))
+        onward = known.join(narrow.select(F.col("dst_col").alias("src_col")).distinct(), "src_col", "left_semi").select(state("src_col", F.lit(ANY)).alias("src"), state("dst_col", F.col("dst_part")).alias("dst"))
+        links = links.unionByName(wild).unionByName(onward)
+    links = stored(links.distinct(), "states")
     states = links.select(F.col("src").alias("node")).distinct()
     if "part" in roots.columns:
-        start = roots.select(F.struct(F.col("node").alias("col"), "part").alias("node"))
+        start = roots.select(state("node", F.col("part")).alias("node"))
     else:
-        start = states.join(roots.select("node").withColumnRenamed("node", "_root"), F.col("node.col") == F.col("_root"), "left_semi")
-    return follow(links, start, max_hops).select("node.col", "node.part", "hop")
+        start = states.join(bounded(roots.select(F.col("node").alias("_root"))), F.col("node.col") == F.col("_root"), "left_semi")
+    found = follow(links, start, max_hops)
+    return found.select("node.col", F.nullif("node.part", F.lit(ANY)).cast(kind).alias("part"), "hop")
 
 
 def columns_of(states: DataFrame) -> DataFrame:

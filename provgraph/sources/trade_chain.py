@@ -6,13 +6,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .storage import table
+from .storage import built, table
 
 LINE_ORDER = ("l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice")
 
 
 def lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Lines with their number, table and partition; parts are joined before the window, by one shuffle on the order."""
+    """Lines with their number, table and partition; parts are joined before the window, by one shuffle on
+    the order. Like ``hops``, a stored table of the global graph that is built once."""
+    return built(spark, sf_dir, "lines", ("lineitem", "part"), lambda: _lines(spark, sf_dir))
+
+
+def _lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     item = table(spark, sf_dir, "lineitem").select("l_orderkey", *LINE_ORDER, "l_discount", "l_returnflag", "l_linestatus")
     part = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), F.concat_ws("/", "p_brand", "p_type").alias("tbl"))
     number = F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*LINE_ORDER))
@@ -28,6 +33,10 @@ def orders(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def hops(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every consecutive pair of lines of an order, with the attributes of its order."""
+    return built(spark, sf_dir, "hops", ("lineitem", "part", "orders", "customer"), lambda: _hops(spark, sf_dir), ("kind",))
+
+
+def _hops(spark: SparkSession, sf_dir: str) -> DataFrame:
     by_order = Window.partitionBy("l_orderkey").orderBy("rn")
     after = lambda c: F.lead(c).over(by_order)
     discount = after("l_discount")

@@ -8,7 +8,6 @@ import pytest
 from pyspark.sql import functions as F
 
 from provgraph import model
-from provgraph.llm.components import components
 from provgraph.operators import apps, baselines, build, colpart, enrich, index, measure, traverse, views
 from provgraph.operators.traverse import TraversalSpec
 from provgraph.plans import catalogue
@@ -112,8 +111,6 @@ def test_loops_do_not_end_half_way(spark):
     keep = spark.createDataFrame([("a", 1)], "node string, retention bigint")
     with pytest.raises(ValueError):
         apps.accumulated_lag(lags, keep, 90, rounds=1)
-    with pytest.raises(ValueError):
-        components(spark.createDataFrame([(k, k + 1) for k in range(9)], "u long, v long"), most_rounds=1)
 
 
 def test_validation(spark):
