@@ -1,13 +1,14 @@
-"""Token ids of whole texts, as the ``tokenizers`` library gives them, remembered by chunk.
+"""Token ids of whole texts, as the ``tokenizers`` library gives them.
 
-Both vocabularies split text before they merge, and never merge across such a split. For
-Latin letters, digits and marks the library's merges are replayed by a faster merge routine,
-loaded with the merges of the same file and compared with the library when it is loaded; if
-any id differs there, and for all other and odd texts, the library itself is asked.
+For Latin letters, digits and common marks the library's merges are replayed over whole texts by
+a faster merge routine, loaded with the merges of the same file and compared with the library
+when it is loaded; if any id differs there, and for all other and odd texts, the library itself
+is asked. A worker holds the library's own vocabulary only once it meets such a text.
 
-A byte vocabulary's text is replayed as a whole, with nothing remembered. In the word
-vocabulary white space only separates, so a chunk between two blanks has the same ids
-wherever it stands, and each worker works out once each chunk that it meets.
+A byte vocabulary's text goes to the routine as it is. In a word vocabulary the last byte of a
+word is a symbol of its own: numpy finds where words end, from a table of character classes,
+leaves out the white space and writes each byte as one character, of the upper half where it
+ends a word. Nothing is remembered from text to text.
 """
 
 from __future__ import annotations
@@ -15,17 +16,34 @@ from __future__ import annotations
 import json
 import re
 import unicodedata
-from array import array
 
-from .common import Recent, forget
+import numpy as np
 
-_ENCODERS: dict[str, ChunkEncoder] = {}
-#: What the whole text may not hold for the faster routine: characters other than Latin ones and common
-#: marks, separators that count as blanks in one library only, and 500 blanks together, which hold
-#: four neighbours in a row at least among every hundredth character.
-_ODD, _BLANKS = re.compile(r"[^\x00-\x1b\x20-\u017f\u2010-\u2027]").search, re.compile(r"\s{4}").search
+from .common import forget
+
+_ENCODERS: dict[str, TextEncoder] = {}
+#: What a text may not hold for the faster routine: characters other than Latin ones and common marks, a
+#: dotted capital I (two characters in lower case), separators that count as blanks in one library only,
+#: and 500 blanks together, which hold four neighbours in a row at least among every hundredth character.
+_ODD, _BLANKS = re.compile(r"[^\x00-\x1b\x20-\u012f\u0131-\u017f\u2010-\u2027]").search, re.compile(r"\s{4}").search
 #: Texts with this never reach the faster routine; named as its special token, it spares the routine a search at every byte.
 _NEVER = "<|"
+_SPACE, _LETTER, _NUMBER, _MARK = range(4)
+
+
+def _classes() -> np.ndarray:
+    """Class of every character that the faster routine meets."""
+    out = np.full(0x2030, _MARK, np.uint8)
+    for code in (*range(0x180), *range(0x2010, 0x2028)):
+        kind = unicodedata.category(chr(code))[0]
+        out[code] = _LETTER if kind == "L" else _NUMBER if kind == "N" else _SPACE if chr(code).isspace() else _MARK
+    return out
+
+
+_CLASS = _classes()
+_BYTES = np.where(np.arange(0x2030) < 0x80, 1, np.where(np.arange(0x2030) < 0x800, 2, 3)).astype(np.int64)
+#: What an apostrophe takes with it.
+_SHORTENED = ("s", "t", "re", "ve", "m", "ll", "d")
 
 
 def _byte_letters() -> dict[str, int]:
@@ -36,113 +54,107 @@ def _byte_letters() -> dict[str, int]:
     return {chr(b): b for b in shown} | {chr(256 + k): b for k, b in enumerate(hidden)}
 
 
+def _words(text: str) -> str:
+    """``text`` in lower case without white space, one character for each byte of its UTF-8, 256 higher
+    at the end of each word: a run of letters or of marks, one number, or a shortened word."""
+    text = text.lower()
+    code = np.frombuffer(text.encode("utf-16-le"), np.uint16)
+    kind = _CLASS[code]
+    ends = np.empty(len(kind), bool)
+    np.not_equal(kind[1:], kind[:-1], out=ends[:-1])
+    ends[-1] = True
+    ends |= kind == _NUMBER
+    for at in np.flatnonzero((code == 39) & ends) if "'" in text else ():  # a mark alone, before another class
+        if at == 0 or kind[at - 1] != _MARK or ends[at - 1]:
+            taken = next((w for w in _SHORTENED if text.startswith(w, at + 1)), None)
+            if taken:
+                ends[at], ends[at + len(taken)] = False, True
+    kept = kind != _SPACE
+    if text.isascii():
+        units = code + (ends.astype(np.uint16) << 8)
+    else:
+        many = _BYTES[code]
+        units = np.frombuffer(text.encode(), np.uint8).astype(np.uint16)
+        units[np.cumsum(many)[ends] - 1] += 256
+        kept = np.repeat(kept, many)
+    return units[kept].tobytes().decode("utf-16-le")
+
+
 class _Merges:
-    """Merges of a vocabulary file, by rank. With an end-of-word mark every symbol takes two bytes, the
-    first of which tells whether it ends a word; their merges come before all others."""
+    """Merges of a vocabulary file, by rank. With an end-of-word mark the symbols are those of ``_words``."""
 
     def __init__(self, path: str, library):
-        import regex
         from tiktoken import Encoding
 
         with open(path, encoding="utf-8") as f:
-            model = json.load(f)["model"]
-        self.ending = model.get("end_of_word_suffix") or ""
+            parsed = json.load(f)
+        model, self.ending = parsed["model"], parsed["model"].get("end_of_word_suffix") or ""
         letters, ranks = _byte_letters(), {}
         for token, i in model["vocab"].items():
             last = bool(self.ending) and token.endswith(self.ending)
             plain = token[: len(token) - len(self.ending)] if last else token
-            if not all(c in letters for c in plain):
-                continue
-            raw = bytes(letters[c] for c in plain)
-            ranks[self._marked(raw, last)] = i
+            if plain and all(c in letters for c in plain):
+                symbols = [letters[c] for c in plain]
+                if last:
+                    symbols[-1] += 256
+                ranks["".join(map(chr, symbols)).encode() if self.ending else bytes(symbols)] = i
         if self.ending:
-            ranks |= {bytes([b]): (1 << 20) + b for b in range(256)}
-        pattern = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+" if self.ending else r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-        self.parts = regex.compile(pattern).findall
-        merges = Encoding("merges", pat_str=r"[\s\S]+" if self.ending else pattern, mergeable_ranks=ranks, special_tokens={_NEVER: 1 << 21})
-        self.engine, self.whole = merges._core_bpe.encode_single_piece, merges.encode_to_numpy
+            ranks = {bytes([b]): (1 << 20) + b for b in range(256)} | ranks
+        pattern = "[^\u0100-\u01ff]*[\u0100-\u01ff]" if self.ending else r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+        self.whole = Encoding("merges", pat_str=pattern, mergeable_ranks=ranks, special_tokens={_NEVER: 1 << 21}).encode_to_numpy
         whole = [t for t in list(model["vocab"])[:: max(1, len(model["vocab"]) // 600)] if t.isascii() and "<" not in t]
-        tried = [a.replace("Ġ", "").replace(self.ending or "\0", "") + b for a, b in zip(whole, ["", ",", "Ab", "é", "42", "!?", "'s", "ß-x"] * 80, strict=False)]
-        self.trusted = all(self.ids((c if self.ending else " " + c)) == library.encode(c if self.ending else " " + c, add_special_tokens=False).ids for c in tried if c)
-
-    def _marked(self, raw: bytes, last: bool) -> bytes:
-        if not self.ending:
-            return raw
-        out = bytearray(2 * len(raw))
-        out[1::2] = raw
-        if last and raw:
-            out[-2] = 1
-        return bytes(out)
-
-    def ids(self, chunk: str) -> list[int]:
+        tried = [a.replace("Ġ", "").replace(self.ending or "\0", "") + b for a, b in zip(whole, ["", ",", "Ab", "é", "42", "!?", "'s", "ß-x", "'sea", "''ll", "½x", "–'re"] * 60, strict=False)]
+        text = " ".join(tried)
+        self.trusted = self.ids(text).tolist() == library.encode(text, add_special_tokens=False).ids and all(self.ids(" " + c).tolist() == library.encode(" " + c, add_special_tokens=False).ids for c in tried)
+
+    def ids(self, text: str) -> np.ndarray:
         if self.ending:
-            if not chunk.isascii():
-                chunk = unicodedata.normalize("NFC", chunk)
-            chunk = chunk.lower()
-        out: list[int] = []
-        for part in self._split(chunk):
-            out += self.engine(self._marked(part.encode(), True) if self.ending else part.encode())
-        return out
-
-    def _split(self, chunk: str) -> list[str]:
-        """The pattern's parts; a run of letters, with or without one mark after it, needs no pattern."""
-        bare = chunk[1:] if chunk[0] == " " else chunk
-        if bare.isalpha():
-            return [chunk]
-        if bare[-1:] in (",", ".") and bare[:-1].isalpha():
-            return [chunk[:-1], chunk[-1]]
-        return self.parts(chunk)
-
-
-class ChunkEncoder:
-    """``drop_blanks``: white space only separates (word vocabulary). Ids come as little-endian
-    unsigned 16-bit integers, or 32-bit ones for vocabularies above 65,536."""
-
-    def __init__(self, path: str, entries: int = 200_000):
-        from tokenizers import Tokenizer
-
-        self.library = Tokenizer.from_file(path)
+            text = _words(text)
+        return self.whole(text, disallowed_special=())
+
+
+class TextEncoder:
+    """Ids come as numpy arrays of unsigned integers; ``width`` is the type that holds all of them."""
+
+    def __init__(self, path: str):
+        self.path, self._library = path, None
         self.width = "<u2" if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
-        ids = lambda t: self.library.encode(t, add_special_tokens=False).ids
-        self.drop_blanks = ids("a b") == ids("a \n b")
         merges = _Merges(path, self.library)
         self.merges = merges if merges.trusted else None
-        self.chunks = Recent(self._chunk, entries)
+        if self.merges is not None:
+            self._library = None
 
-    def _packed(self, ids: list[int]) -> bytes:
-        return array("H" if self.width == "<u2" else "I", ids).tobytes()
+    @property
+    def library(self):
+        if self._library is None:
+            from tokenizers import Tokenizer
 
-    def _direct(self, text: str) -> bytes:
-        return self._packed(self.library.encode(text, add_special_tokens=False).ids)
+            self._library = Tokenizer.from_file(self.path)
+        return self._library
 
-    def _chunk(self, chunk: str) -> bytes:
-        if self.merges is not None and max(chunk) < "ƀ" and len(chunk) < 200:
-            return self._packed(self.merges.ids(chunk))
-        return self._direct(chunk)
+    def _direct(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, np.uint32)
 
-    def encode(self, text: str | None) -> bytes:
-        """The ids of ``text`` as packed bytes; null is the empty text."""
+    def encode(self, text: str | None) -> np.ndarray:
+        """The ids of ``text``; null is the empty text."""
         if not text:
-            return b""
-        if _NEVER in text:
+            return np.zeros(0, np.uint32)
+        if self.merges is None or _NEVER in text or _ODD(text) or (not self.merges.ending and _BLANKS(text[::100])):
             return self._direct(text)
-        if self.drop_blanks:
-            odd = any(c in text for c in "\x1c\x1d\x1e\x1f")
-            return self._direct(text) if odd else b"".join(map(self.chunks.__getitem__, text.split()))
-        if self.merges is None or _ODD(text) or _BLANKS(text[::100]):
-            return self._direct(text)
-        return self.merges.whole(text, disallowed_special=()).astype(self.width).tobytes()
+        return self.merges.ids(text)
 
 
-def encoder(path: str) -> ChunkEncoder:
+def encoder(path: str) -> TextEncoder:
     """One encoder for each vocabulary and Python worker."""
     if path not in _ENCODERS:
         forget()
-        _ENCODERS[path] = ChunkEncoder(path)
+        _ENCODERS[path] = TextEncoder(path)
+        forget()
     return _ENCODERS[path]
 
 
 def release() -> None:
     """Let go of this worker's encoders."""
-    _ENCODERS.clear()
-    forget()
+    if _ENCODERS:
+        _ENCODERS.clear()
+        forget()

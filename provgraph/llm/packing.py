@@ -45,7 +45,7 @@ def cut(docs: DataFrame, vocabulary: str, capacity: int = 2048, end_id: int = 0)
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         enc, rows = encoder(vocabulary), []
         for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            ids = np.append(np.frombuffer(enc.encode(text), dtype=enc.width), end_id).astype("<u4")
+            ids = np.append(enc.encode(text), end_id).astype("<u4")
             for k, start in enumerate(range(0, len(ids), capacity)):
                 part = ids[start : start + capacity]
                 rows.append((doc_id, k, start, len(part), zlib.crc32(part.tobytes())))

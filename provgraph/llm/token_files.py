@@ -62,7 +62,7 @@ def encode(docs: DataFrame, vocabulary: str, end_id: int = 0) -> DataFrame:
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         enc = encoder(vocabulary)
         end = np.array([end_id], dtype=enc.width).tobytes()
-        ids = [enc.encode(t) + end for t in batch.column(1).to_pylist()]
+        ids = [enc.encode(t).astype(enc.width).tobytes() + end for t in batch.column(1).to_pylist()]
         width = int(enc.width[-1])
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) // width for x in ids], pa.int64()), pa.array([width] * len(ids), pa.int32()), pa.array(ids, pa.binary())], names=["doc_id", "n", "width", "ids"])
 
@@ -94,7 +94,7 @@ def write(encoded: DataFrame, path: str, block_ids: int = 1 << 18) -> None:
     spark.createDataFrame([(k, x) for k, x in enumerate(ranks)], "rank int, id long").coalesce(1).write.parquet(f"{path}/ranks")
     rank = np.zeros(max(ranks, default=0) + 1, np.uint32)
     rank[ranks] = np.arange(len(ranks))
-    ordered = encoded.repartitionByRange(max(1, partitions(encoded) // 4), "doc_id", "n").sortWithinPartitions("doc_id", "n", "ids")
+    ordered = encoded.repartitionByRange(partitions(encoded), "doc_id", "n").sortWithinPartitions("doc_id", "n", "ids")
 
     def blocks(batches):
         from pyspark import TaskContext

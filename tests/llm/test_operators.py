@@ -13,7 +13,8 @@ from provgraph import _tokenizer_assets as P
 import pytest
 
 from provgraph.llm import fingerprints, html, jaccard, packing, pieces, pii, ppm, quality, token_files, urls
-from provgraph.llm.encoding import ChunkEncoder
+from provgraph.llm.components import components
+from provgraph.llm.encoding import TextEncoder
 
 ODD = ["", "a", " a", "a  b", "tab\tx", "it's I'LL don't", "ÀÉÎ ßtraße İstanbul ΣΑΣ", "日本 語", "x́ é", " nbsp  x", "½ ² 3⁴", "a\x1cb", "<|endoftext|> hi", "x" * 300 + " " + "é" * 120, "12 345,67% #@!\n\n  new"]
 DOCS = [(1, "one two three four five six seven eight nine ten"), (2, None), (3, ""), (4, "  \n\t "), (5, "one two three four five six seven eight nine ten"), (6, "Mail me: jo.doe@mail7.example.com or +1 (269) 555-3296."), (7, "ünïcode ☃ " * 50), (8, "x " * 6000)]
@@ -30,11 +31,11 @@ def nothing(spark):
 
 
 @pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
-def test_chunks_encode_as_the_library(name):
-    enc = ChunkEncoder(P.path(name))
+def test_texts_encode_as_the_library(name):
+    enc = TextEncoder(P.path(name))
     assert enc.merges is not None
     for text in [*ODD, *(t or "" for _, t in DOCS)]:
-        assert np.frombuffer(enc.encode(text), enc.width).tolist() == enc.library.encode(text, add_special_tokens=False).ids
+        assert enc.encode(text).tolist() == enc.library.encode(text, add_special_tokens=False).ids
 
 
 def _covers(rows, counts, capacity):
@@ -70,7 +71,7 @@ def test_best_plan_reaches_the_bound_where_it_can():
 
 def test_packing(docs, nothing):
     rows = packing.best_fit_packing(docs, P.path("word_bpe_49k.json"), 64).collect()
-    lib = ChunkEncoder(P.path("word_bpe_49k.json")).library
+    lib = TextEncoder(P.path("word_bpe_49k.json")).library
     got = {(r.doc_id, r.piece): r for r in rows}
     for i, t in DOCS:
         ids = np.array(lib.encode(t or "", add_special_tokens=False).ids + [0], "<u4")
@@ -85,6 +86,11 @@ def test_packing(docs, nothing):
     assert packing.best_fit_packing(nothing, P.path("word_bpe_49k.json")).count() == 0
 
 
+def test_components_do_not_end_half_way(spark):
+    with pytest.raises(ValueError):
+        components(spark.createDataFrame([(k, k + 1) for k in range(9)], "u long, v long"), most_rounds=1)
+
+
 def test_repeat_words_against_brute_force():
     r = random.Random(1)
     for _ in range(60):
@@ -194,6 +200,31 @@ def test_fingerprints(docs, nothing):
     assert fingerprints.digest("ＡＢＣ  Straße") == fingerprints.digest("abc strasse")
 
 
+def test_fingerprints_of_null_and_repeated_ids_in_many_blocks(spark):
+    r = random.Random(4)
+    rows = [(r.choice([None, None, 7, *range(40)]), r.choice([None, "", "a b", "Lang " * 3000, f"text {k} " * (k % 9), "x" * (k % 50)]), "kept out") for k in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, block string").repartition(5)
+    got = fingerprints.compare_with_next(docs, 10).collect()
+    assert sorted((x.doc_id is not None, x.doc_id or 0, x.n_chars, x.fingerprint) for x in got) == sorted((i is not None, i or 0, len(t or ""), fingerprints.digest(t)) for i, t, _ in rows)
+    tie = {(x.doc_id, x.text): x.tie for x in docs.selectExpr("doc_id", "text", "xxhash64(text) as tie").collect()}
+    ordered = sorted(rows, key=lambda x: (-(1 << 63) if x[0] is None else x[0], tie[x[0], x[1]], x[1] or ""))
+    want = Counter()
+    for (i, t, _), (_, after, _) in zip(ordered, ordered[1:] + ordered[:1]):
+        t, after = t or "", after or ""
+        want[i, hashlib.sha256((t[: len(t) - len(t) // 2] + after[: len(t) // 2]).encode()).hexdigest(), float(fingerprints.fold(t) == fingerprints.fold(after))] += 1
+    assert Counter((x.doc_id, x.edited_sha256, x.near_next) for x in got) == want
+    cuts = fingerprints.Cuts([5, 5, 5, 5, 9])
+    assert sorted(set(cuts.of(np.full(1000, 5), np.random.default_rng(0).integers(-(1 << 63), (1 << 63) - 1, 1000)).tolist())) == [1, 2, 3, 4]
+    assert cuts.of(np.array([4, 9, 10]), np.zeros(3, np.int64)).tolist() == [0, 5, 5]
+
+
+def test_buckets_are_compared_whoever_their_members_are(spark):
+    docs = spark.createDataFrame([(None, "a"), (None, "b"), (3, "c")], "doc_id long, text string")
+    prints = docs.selectExpr("doc_id", "case when doc_id is null then 'same' else 'other' end as fingerprint")
+    real = fingerprints.xxhash.xxh3_128_hexdigest
+    assert fingerprints.collisions(docs, prints).count() == 0 and real(b"a") != real(b"b")
+
+
 def test_differing_bytes_in_a_bucket_are_told_apart(spark):
     base = spark.createDataFrame([(1, "h", "x"), (2, "h", "y"), (3, "k", "z")], "doc_id long, fingerprint string, exact string")
     clash = spark.createDataFrame([("h",)], "fingerprint string")
@@ -370,11 +401,11 @@ def test_pii(docs, nothing):
 
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
 def test_odd_texts_have_the_librarys_ids(name):
-    enc, r = ChunkEncoder(P.path(name)), random.Random(7)
+    enc, r = TextEncoder(P.path(name)), random.Random(7)
     bits = [*map(chr, range(0x180)), *("the", " of", "ing", "'s", "  ", "\r\n", "–", "“", "日本", "٣", "<|endoftext|>")]
     texts = ["".join(r.choices(bits, k=r.randint(1, 30))) for _ in range(1500)] + ["x" + " \n" * 400 + "y", "ab" * 3000, "\n" * 499 + "z"]
     for t in texts:
-        assert np.frombuffer(enc.encode(t), enc.width).tolist() == enc.library.encode(t, add_special_tokens=False).ids, repr(t)
+        assert enc.encode(t).tolist() == enc.library.encode(t, add_special_tokens=False).ids, repr(t)
 
 
 def test_values_come_back():
@@ -386,7 +417,7 @@ def test_values_come_back():
 
 def test_token_files(docs, nothing):
     path = P.path("byte_bpe_50k.json")
-    lib, at = ChunkEncoder(path).library, 0
+    lib, at = TextEncoder(path).library, 0
     got = {r.doc_id: r for r in token_files.write_and_read(docs, path, each=token_files.digests, schema=token_files.DIGESTS).collect()}
     for i, t in DOCS:
         ids = np.array(lib.encode(t or "", add_special_tokens=False).ids + [0], "<u4")
@@ -404,7 +435,7 @@ def test_pipeline(spark, tmp_path):
     spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(str(tmp_path / "documents.parquet"))
     out = {r.doc_id: r for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
     assert set(out) == {1, 5}
-    lib = ChunkEncoder(P.path("word_bpe_49k.json")).library
+    lib = TextEncoder(P.path("word_bpe_49k.json")).library
     assert out[5].length == len(lib.encode(" ".join(reversed(words)) + " <email>", add_special_tokens=False).ids) + 1
     docs = spark.read.parquet(str(tmp_path / "documents.parquet"))
     for _, stage in corpus_pipeline.STAGES[:-1]:
