@@ -9,8 +9,12 @@ chooses boundaries and kinds jointly, and training maximises the conditional lik
 with the same recursion. Only the surroundings of digits, ``@`` and spelt-out
 addresses are decoded; elsewhere no feature could fire.
 
-The model is trained here, on lines made by a rule and on a bounded sample of documents
-whose labels are the base spans.
+The model is trained here, on lines made by a rule and on a bounded sample of documents. Of
+the sample only the base kinds are known: base spans are labelled, all else is none of the base
+kinds, and whether it is one of the others is left open and summed over.
+
+Base patterns are found in time linear in the text, whatever it holds: addresses are looked for
+around each ``@``, and dotted numbers as chains.
 
 Edge cases: a null text is the empty one and has no spans; white space only, ties and
 repeated rows need no care; positions are code points; an empty table gives no rows;
@@ -27,12 +31,14 @@ from collections.abc import Iterable
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import settle, slices
 
 #: The patterns and limits of the base kinds.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+_CHAIN, _NUMBERS = re.compile(r"[0-9]+(?:\.[0-9]+)+"), re.compile("[0-9]+")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 BASE_KINDS = ("email", "ip", "card", "phone")
@@ -44,8 +50,11 @@ _TRIGGER = re.compile(r"[0-9@]|[\[(]at[\])]|\bdot\b")
 #: Characters around a trigger that are decoded with it (whole runs of letters and digits at both
 #: ends), and tokens and characters of the longest segment of several tokens.
 CONTEXT, LONGEST, WIDEST = 32, 24, 64
-#: Documents whose base spans help to train; the bound holds at every input size.
-SAMPLE_ROWS = 200
+#: Documents whose base spans help to train, and the characters that each may have; the bounds hold at every input size.
+SAMPLE_ROWS, SAMPLE_LONGEST = 200, 20_000
+
+#: The score by which a known label wins or a ruled-out one loses in training.
+SURE = 60.0
 
 Span = tuple[int, int, str]
 
@@ -59,10 +68,10 @@ def base_spans(text: str) -> list[Span]:
     """By start, then by kind as listed."""
     out: list[Span] = []
     if "@" in text:
-        out += [(*m.span(), "email") for m in EMAIL.finditer(text)]
+        out += [(*span, "email") for span in _addresses(text)]
     if _DIGIT.search(text):
         if "." in text:
-            out += [(*m.span(), "ip") for m in IP.finditer(text) if all(len(p.lstrip("0")) <= 3 and int(p.lstrip("0") or 0) <= 255 for p in m[0].split("."))]
+            out += [(*span, "ip") for span in _dotted(text) if all(len(p := part.lstrip("0")) <= 3 and int(p or 0) <= 255 for part in text[slice(*span)].split("."))]
         for m in CARD.finditer(text):
             digits = m[0].replace(" ", "").replace("-", "")
             if 14 <= len(digits) <= 19 and luhn(digits):
@@ -72,6 +81,32 @@ def base_spans(text: str) -> list[Span]:
     return sorted(out, key=_order)
 
 
+_IN_LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
+
+
+def _addresses(text: str) -> Iterable[tuple[int, int]]:
+    """Matches of EMAIL from left to right: each starts with the whole run before an ``@``."""
+    done, at = 0, text.find("@")
+    while at >= 0:
+        start = at
+        while start > done and text[start - 1] in _IN_LOCAL:
+            start -= 1
+        m = EMAIL.match(text, start) if start < at else None
+        if m:
+            yield m.span()
+            done = m.end()
+        else:
+            done = at + 1
+        at = text.find("@", done)
+
+
+def _dotted(text: str) -> Iterable[tuple[int, int]]:
+    """Matches of IP from left to right: each four numbers of a chain, beginning with its first."""
+    for chain in _CHAIN.finditer(text):
+        parts = [m.span() for m in _NUMBERS.finditer(text, *chain.span())]
+        yield from ((parts[k][0], parts[k + 3][1]) for k in range(0, len(parts) - 3, 4))
+
+
 def _order(span: Span) -> tuple[int, int, int]:
     return span[0], KINDS.index(span[2]), span[1]
 
@@ -210,40 +245,49 @@ class SemiMarkov:
                 j = i
         return out[::-1]
 
-    def fit(self, examples: list[tuple[str, list[Span]]], epochs: int = 6, rate: float = 0.3, decay: float = 1e-4) -> SemiMarkov:
-        """Stochastic gradient ascent on the conditional log likelihood."""
+    def expected(self, lattice: Lattice, scores: np.ndarray, ends: list[list[int]]) -> np.ndarray:
+        """How likely each segment is there with each kind, over all segmentations."""
+        most = scores.max(axis=1)
+        whole = np.log(np.exp(scores - most[:, None]).sum(axis=1)) + most
+        n, segments = lattice.length, lattice.segments
+        ahead, behind = [0.0] * (n + 1), [0.0] * (n + 1)
+        starts: list[list[int]] = [[] for _ in range(n + 1)]
+        for k, (i, _) in enumerate(segments):
+            starts[i].append(k)
+        for j in range(1, n + 1):
+            ahead[j] = _sum([ahead[j - 1], *(ahead[segments[k][0]] + whole[k] for k in ends[j])]) if ends[j] else ahead[j - 1]
+        for i in range(n - 1, -1, -1):
+            behind[i] = _sum([behind[i + 1], *(behind[segments[k][1]] + whole[k] for k in starts[i])]) if starts[i] else behind[i + 1]
+        edge = np.array([ahead[i] + behind[j] - ahead[n] for i, j in segments])
+        return np.exp(edge[:, None] + scores)
+
+    def fit(self, examples: list[tuple[str, list[Span], tuple[str, ...]]], epochs: int = 6, rate: float = 0.3, decay: float = 1e-4) -> SemiMarkov:
+        """Stochastic gradient ascent on the likelihood of what is known: each example has its text, its
+        spans, and the kinds of which it does not tell where they are."""
         held = []
-        for text, spans in examples:
+        for text, spans, unknown in examples:
             for start, stop in regions(text):
                 lattice = Lattice(text, start, stop)
                 if not lattice.segments:
                     continue
                 true = {(a, b): k for a, b, k in spans}
-                gold = [self.kinds.index(true[x]) if (x := (lattice.bounds[i], lattice.bounds[j])) in true else -1 for i, j in lattice.segments]
-                held.append((lattice, [self._ids(f, grow=True) for f in lattice.features], gold, self._ending(lattice)))
+                # added to the scores: what the labels rule out, and what they are sure of
+                labels = np.tile([0.0 if k in unknown else -SURE for k in self.kinds], (len(lattice.segments), 1))
+                for k, (i, j) in enumerate(lattice.segments):
+                    kind = true.get((lattice.bounds[i], lattice.bounds[j]))
+                    if kind is not None:
+                        labels[k] = [SURE if x == kind else -SURE for x in self.kinds]
+                held.append((lattice, [self._ids(f, grow=True) for f in lattice.features], labels, self._ending(lattice)))
         self.weights = np.zeros((len(self.index) + 1, len(self.kinds)))
         order = random.Random(11)
         for epoch in range(epochs):
             order.shuffle(held)
-            for lattice, ids, gold, ends in held:
+            for lattice, ids, labels, ends in held:
                 scores = self._scores(ids)
-                whole = np.log(np.exp(scores - scores.max(axis=1, keepdims=True)).sum(axis=1)) + scores.max(axis=1)
-                n, segments = lattice.length, lattice.segments
-                ahead, behind = [0.0] * (n + 1), [0.0] * (n + 1)
-                starts: list[list[int]] = [[] for _ in range(n + 1)]
-                for k, (i, _) in enumerate(segments):
-                    starts[i].append(k)
-                for j in range(1, n + 1):
-                    ahead[j] = _sum([ahead[j - 1], *(ahead[segments[k][0]] + whole[k] for k in ends[j])]) if ends[j] else ahead[j - 1]
-                for i in range(n - 1, -1, -1):
-                    behind[i] = _sum([behind[i + 1], *(behind[segments[k][1]] + whole[k] for k in starts[i])]) if starts[i] else behind[i + 1]
+                change = self.expected(lattice, scores, ends) - self.expected(lattice, scores + labels, ends)
                 step = rate / (1 + epoch)
-                for k, (i, j) in enumerate(segments):
-                    expected = np.exp(ahead[i] + behind[j] - ahead[n] + scores[k])
-                    if gold[k] >= 0:
-                        expected[gold[k]] -= 1
-                    if np.abs(expected).max() > 1e-4:
-                        self.weights[ids[k]] -= step * expected
+                for k in np.flatnonzero(np.abs(change).max(axis=1) > 1e-4):
+                    self.weights[ids[k]] -= step * change[k]
             self.weights *= 1 - decay
         return self
 
@@ -262,6 +306,10 @@ def made_lines(n: int = 700, seed: int = 5) -> list[tuple[str, list[Span]]]:
         whole = next(body + c for c in "0123456789" if luhn(body + c))
         return r.choice((whole, " ".join(whole[i : i + 4] for i in range(0, 16, 4)), "-".join(whole[i : i + 4] for i in range(0, 16, 4))))
 
+    def unlucky() -> str:
+        body = "".join(r.choice("0123456789") for _ in range(r.randint(13, 18)))
+        return next(body + c for c in "1234567890" if not luhn(body + c))
+
     def iban() -> str:
         whole = r.choice(("DE", "FR", "ES", "GB")) + ds(20)
         return r.choice((whole, " ".join(whole[i : i + 4] for i in range(0, len(whole), 4))))
@@ -279,7 +327,7 @@ def made_lines(n: int = 700, seed: int = 5) -> list[tuple[str, list[Span]]]:
     harmless = (
         lambda: f"{r.randint(1900, 2030)}-{r.randint(1, 12):02}-{r.randint(1, 28):02}", lambda: f"{ds(1)}.{ds(1)}", lambda: f"version {ds(1)}.{ds(1)}.{ds(2)}", lambda: f"{r.randint(1900, 2030)}", lambda: f"{ds(2)},{ds(3)}.{ds(2)}",
         lambda: f"{r.randint(1900, 2000)}-{r.randint(2001, 2030)}", lambda: f"{r.randint(0, 23)}:{ds(2)}:{ds(2)}", lambda: f"978-{ds(1)}-{ds(2)}-{ds(6)}-{ds(1)}", lambda: f"#{ds(r.randint(3, 8))}", lambda: ds(r.randint(1, 12)), lambda: f"{ds(3)} {ds(3)} {ds(3)}", lambda: f"{name()}{ds(2)}",
-        lambda: f"{ds(3)}-{ds(4)}", lambda: f"{ds(3)} {word()} {ds(4)}", lambda: f"{r.randint(1, 28)}.{r.randint(1, 12)}.{r.randint(1950, 2030)}", lambda: f"{word()} dot {word()}", lambda: f"{ds(2)}/{ds(2)}/{ds(4)}", lambda: f"({ds(4)})", lambda: f"{word()} @ {word()}",
+        lambda: f"{ds(3)}-{ds(4)}", lambda: f"{ds(3)} {word()} {ds(4)}", lambda: f"{r.randint(1, 28)}.{r.randint(1, 12)}.{r.randint(1950, 2030)}", lambda: f"{word()} dot {word()}", lambda: f"{ds(2)}/{ds(2)}/{ds(4)}", lambda: f"({ds(4)})", lambda: f"{word()} @ {word()}", unlucky, unlucky,
     )
     out = []
     for k in range(n):
@@ -295,12 +343,16 @@ def made_lines(n: int = 700, seed: int = 5) -> list[tuple[str, list[Span]]]:
 
 
 def train(sample: Iterable[str | None] = ()) -> SemiMarkov:
-    """A model from made lines and the base spans of ``sample``, of which only the regions count."""
-    return SemiMarkov().fit([*made_lines(), *((t, base_spans(t)) for t in sample if t)])
+    """A model from made lines, which are labelled in full, and from the base spans of ``sample``, of which
+    only the regions count and the other kinds are left open."""
+    others = tuple(k for k in KINDS if k not in BASE_KINDS)
+    return SemiMarkov().fit([*((t, spans, ()) for t, spans in made_lines()), *((t, base_spans(t), others) for t in sample if t)])
 
 
-def sample_texts(docs: DataFrame, rows: int = SAMPLE_ROWS) -> list[str | None]:
-    return [r.text for r in docs.select("text").where("text rlike '[0-9]' and length(text) < 20000").limit(rows).collect()]
+def sample_texts(docs: DataFrame, rows: int = SAMPLE_ROWS, longest: int = SAMPLE_LONGEST) -> list[str | None]:
+    """Training texts, the same in every run: of those with digits, the ones whose ids have the smallest hashes."""
+    some = docs.select("doc_id", "text").where((F.length("text") < longest) & F.col("text").rlike("[0-9]"))
+    return [r.text for r in some.orderBy(F.xxhash64("doc_id"), F.xxhash64("text")).limit(rows).select("text").collect()]
 
 
 def find_spans(text: str | None, model: SemiMarkov) -> tuple[list[Span], list[Span]]:
