@@ -2,22 +2,27 @@
 
 All pages of a host are merged into one tree: nodes are paths of structural elements, and
 each node counts the presentations (sequences of child elements) and the contents it was
-seen with. From these distributions follow two entropies; a node where thousands of pages
-show a handful of contents is unimportant, one where every page differs is important. A
-host with few pages leans on the tree over all hosts. Low-importance branches are removed
-from every page, and so are elements whose name or class says what they are (menus,
-headers, footers, side bars, notices, adverts, forms, comments of readers). An article
-element is never removed for its importance. No class names the page, the main article or
-what holds it; inside an article a class that may also name a part of it counts only where
-the tree finds the branch repeated.
+seen with, the host's own name apart. From these distributions follow two entropies; a node
+where thousands of pages show a handful of contents is unimportant, one where every page
+differs is important. Every node of the upper levels outside the main article is in the
+tree, and inside it every branch whose class may name a part of it. A branch that few pages of
+a host show is judged by the tree over all hosts. Low-importance branches are removed
+from every page.
+
+Names of elements and classes are a prior: they move the importance that a branch needs
+(WANTED). What surely names a menu, footer, side bar, form or advert needs more than a branch
+can have; other such classes need much outside the article, and branches without them, or with them
+inside it, little. Where the tree knows a
+branch from too few pages, the prior decides alone. The article, and what holds it, is never
+judged, and no class names the page, the main article or what holds it.
 
 Counts are summed before any shuffle, so the pages of one large host never meet in a task,
-and pages themselves are not shuffled unless the list of removed branches is too long to
+and pages themselves are not shuffled unless the list of judged branches is too long to
 broadcast.
 
-Edge cases: a null or empty page has the empty text; unclosed and unknown tags are
-tolerated; repeated rows count once each; an empty table gives no rows; extra columns are
-ignored.
+Edge cases: a null or empty page has the empty text; unclosed and unknown tags, stray quotes and
+missing ends are tolerated; a very long page is turned over alone; repeated rows count once each;
+an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,6 +30,7 @@ from __future__ import annotations
 import html as references
 import re
 from functools import lru_cache
+from typing import NamedTuple
 
 import pyarrow as pa
 import xxhash
@@ -35,7 +41,7 @@ from .common import map_texts, small, stored
 
 _TAG = re.compile(
     r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|textarea|svg|iframe|title|select|button)\b.*?(?:</\1\s*>|\Z)"
-    r"|<(/?)([a-zA-Z][a-zA-Z0-9-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>|<[!?][^>]*>",
+    r"|<(/?)([a-zA-Z][a-zA-Z0-9-]*)((?:=\s*(?:\"[^\"]*\"|'[^']*')|=|[^>=]+)*+)>|<[!?][^>]*>",
     re.DOTALL | re.IGNORECASE,
 )
 _CLASS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.IGNORECASE)
@@ -48,11 +54,16 @@ ASIDE_TAGS = frozenset("nav footer aside form menu head dialog fieldset".split()
 ASIDE_WORDS = frozenset(
     "ad ads advert adverts advertisement banner sponsor sponsored promo promotion cookie cookies consent notice notices alert popup modal overlay sidebar side menu nav navbar navigation breadcrumb breadcrumbs pagination pager footer header masthead topbar comment comments disqus replies respond share sharing social related recommended newsletter subscribe signup login search widget copyright legal disclaimer toolbar skip".split()
 )
+_VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Tags that never hold the main article; classes that name no part of an article even inside one.
 HARD_TAGS = ASIDE_TAGS - {"form", "fieldset"}
 SURE_CLASSES = frozenset("ad ads advert adverts advertisement banner sponsor sponsored cookie cookies comment comments disqus replies respond".split())
-#: Levels of the tree below the body; pages a node needs; share of distinct contents below which it goes.
-DEPTH, LEAST_PAGES, LEAST_IMPORTANCE = 3, 20, 0.3
+#: Levels of the tree below the body, and the pages that a node needs to be judged.
+DEPTH, LEAST_PAGES = 3, 20
+#: Priors, the importance that a branch of each needs to stay, and whether it stays where the tree does not know
+#: it: without a name, perhaps and surely named as not the article, perhaps named but inside the article.
+PLAIN, PERHAPS, SURE, PART = range(4)
+WANTED, STAYS = (0.3, 0.8, 1.01, 0.3), (True, False, False, True)
 #: The most (host, branch) pairs that are broadcast.
 BROADCAST_BRANCHES = 200_000
 
@@ -64,14 +75,23 @@ class Element:
         self.label, self.tag, self.named, self.holders, self.size = label, tag, named, holders, 0
 
 
+class Block(NamedTuple):
+    """A block of text, the labels of the elements around it below the body, and the nodes it is judged by:
+    (depth, prior), the prior being how far names tell it is not the article."""
+
+    path: tuple[str, ...]
+    judged: tuple[tuple[int, int], ...]
+    text: str
+
+
 @lru_cache(maxsize=20_000)
 def _element(tag: str, attributes: str) -> tuple[str, int]:
-    """Label in the tree; how far the class tells it is not part of the article: 0 not, 1 perhaps, 2 surely."""
+    """Label in the tree; how far the class tells it is not part of the article."""
     words = [next(filter(None, m.groups()), "").lower() for m in _CLASS.finditer(attributes)]
-    label = ".".join([tag, *(re.sub("[0-9]{3,}", "9", w) for w in words)])[:80]
+    label = ".".join([tag, *(re.sub("[0-9]{3,}", "9", w) for w in words)])
     named = {x for w in words for x in re.split(r"[^a-z]+", w)}
     sure = any(x in SURE_CLASSES for w in words for x in w.split())
-    return label, 2 if sure else int(bool(named & ASIDE_WORDS))
+    return label, SURE if sure else PERHAPS if named & ASIDE_WORDS else PLAIN
 
 
 def _unnamed(elements: list[Element], whole: int) -> set[int]:
@@ -84,29 +104,29 @@ def _unnamed(elements: list[Element], whole: int) -> set[int]:
     return {id(e) for e in (most, *most.holders)}
 
 
-def _verdict(stack: list[Element], unnamed: set[int]) -> tuple[bool, bool, tuple[int, ...]]:
-    """Named as not the article; inside an article; depths of elements that are perhaps not part of it."""
-    aside = inside = False
-    depth, doubtful = 0, []
+def _judged(stack: list[Element], unnamed: set[int], article: bool) -> tuple[tuple[int, int], ...]:
+    """Depths of the nodes that decide on a block, with their priors. Outside an article these are the upper
+    levels and all named elements; inside one, elements that names count for. What holds the article is
+    judged by its tag alone; so is what holds most of the text of a page without one, unless the tree knows better."""
+    out, inside, depth = [], False, 0
     for e in stack:
         depth += e.tag not in ("html", "body")
         nested, inside = inside, inside or e.tag in ("article", "main")
-        if id(e) in unnamed or e.tag in ("html", "body", "main") or e.tag == "article" and not nested:
-            aside |= e.tag in HARD_TAGS
-        elif not nested:
-            aside |= e.tag in ASIDE_TAGS or e.tag == "header" or e.named > 0
-        elif e.tag != "header":
-            aside |= e.tag in ASIDE_TAGS or e.named == 2
-            if e.named == 1:
-                doubtful.append(depth)
-    return aside, inside, tuple(doubtful)
-
-
-def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, tuple[int, ...], str]]:
-    """(path below the body, named as not the article, inside an article, depths of elements that are
-    perhaps not part of it, text) in page order."""
+        free = id(e) in unnamed or e.tag in ("html", "body", "main") or e.tag == "article" and not nested
+        prior = SURE if e.tag in (HARD_TAGS if free else ASIDE_TAGS) or e.tag == "header" and not nested and not free else PLAIN if free or e.tag == "header" else PART if nested and e.named == PERHAPS else e.named
+        if prior != PLAIN or not (free and article) and not inside and depth <= DEPTH and e.tag not in ("html", "body"):
+            out.append((depth, prior))
+    if inside:  # what stands above the article is judged by surely naming tags alone
+        top = next(k for k, e in enumerate(stack) if e.tag in ("article", "main"))
+        above = sum(e.tag not in ("html", "body") for e in stack[:top])
+        out = [(d, p) for d, p in out if d > above or p == SURE]
+    return tuple(out)
+
+
+def blocks(page: str | None) -> list[Block]:
+    """The blocks of a page in its order."""
     out, stack, held, at, elements, whole = [], [], [], 0, [], 0
-    page = page or ""
+    page, hidden = page or "", None  # hidden: tag and number of the open inline elements whose text is no part of it
 
     def flush() -> None:
         nonlocal whole
@@ -121,7 +141,7 @@ def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, tuple[in
                         e.size += len(text)
 
     for m in _TAG.finditer(page):
-        if m.start() > at:
+        if m.start() > at and hidden is None:
             held.append(page[at : m.start()])
         at = m.end()
         tag = m[3]
@@ -132,8 +152,13 @@ def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, tuple[in
             held.append(" ")
             continue
         if tag not in BLOCKS:
+            if hidden is not None and tag == hidden[0]:
+                hidden = (tag, hidden[1] + (-1 if m[2] else 1)) if hidden[1] > 1 or not m[2] else None
+            elif hidden is None and m[4] and not m[2] and tag not in _VOID and not m[4].endswith("/") and _element(tag, m[4])[1] == SURE:
+                hidden = (tag, 1)
             continue
         flush()
+        hidden = None  # an inline element ends with its block
         if m[2]:
             for k in range(len(stack) - 1, -1, -1):
                 if stack[k].tag == tag:
@@ -145,15 +170,15 @@ def blocks(page: str | None) -> list[tuple[tuple[str, ...], bool, bool, tuple[in
             label, named = _element(tag, m[4])
             stack.append(Element(label, tag, named, stack[:] if tag in ("article", "main") else []))
             elements.append(stack[-1])
-    if at < len(page):
+    if at < len(page) and hidden is None:
         held.append(page[at:])
     flush()
-    unnamed, verdicts, found = _unnamed(elements, whole), {}, []
+    unnamed, article, known, found = _unnamed(elements, whole), any(e.tag in ("article", "main") for e in elements), {}, []
     for holders, text in out:
         key = tuple(map(id, holders))
-        if key not in verdicts:
-            verdicts[key] = (tuple(e.label for e in holders if e.tag not in ("html", "body")), *_verdict(holders, unnamed))
-        found.append((*verdicts[key], text))
+        if key not in known:
+            known[key] = tuple(e.label for e in holders if e.tag not in ("html", "body")), _judged(holders, unnamed, article)
+        found.append(Block(*known[key], text))
     return found
 
 
@@ -166,26 +191,24 @@ def branch(path: tuple[str, ...]) -> int:
 
 
 def observations(pages: DataFrame) -> DataFrame:
-    """host, branch, content, style: one row for each page and node of its upper levels."""
+    """host, branch, prior, content, style: one row for each page and node that is judged."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         rows = []
         for url, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             nodes: dict[tuple, tuple[list, list]] = {}
-            for path, aside, inside, doubtful, text in blocks(page):
-                if aside:
-                    continue
-                for depth in doubtful if inside else range(1, min(DEPTH, len(path)) + 1):
-                    texts, children = nodes.setdefault(path[:depth], ([], []))
-                    texts.append(text)
-                    children.append(path[depth] if depth < len(path) else "")
             host = host_of(url)
-            rows += [(host, branch(p), xxhash.xxh64_intdigest("\n".join(t)) - (1 << 63), xxhash.xxh64_intdigest("/".join(c)) - (1 << 63)) for p, (t, c) in nodes.items()]
-        kinds, names = (pa.string(), pa.int64(), pa.int64(), pa.int64()), ["host", "branch", "content", "style"]
-        columns = zip(*rows, strict=True) if rows else ([],) * 4
+            for path, judged, text in blocks(page):
+                for depth, prior in judged:
+                    texts, children = nodes.setdefault((path[:depth], prior), ([], []))
+                    texts.append(text.replace(host, "*") if host else text)
+                    children.append(path[depth] if depth < len(path) else "")
+            rows += [(host, branch(p), prior, xxhash.xxh64_intdigest("\n".join(t)) - (1 << 63), xxhash.xxh64_intdigest("/".join(c)) - (1 << 63)) for (p, prior), (t, c) in nodes.items()]
+        kinds, names = (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.int64()), ["host", "branch", "prior", "content", "style"]
+        columns = zip(*rows, strict=True) if rows else ([],) * 5
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=names)
 
-    return map_texts(pages.select("url", F.col("html").alias("text")), run, "host string, branch long, content long, style long")
+    return map_texts(pages.select("url", F.col("html").alias("text")), run, "host string, branch long, prior int, content long, style long")
 
 
 def importance(seen: DataFrame, *keys: str) -> DataFrame:
@@ -201,40 +224,47 @@ def importance(seen: DataFrame, *keys: str) -> DataFrame:
     return both.select(*keys, "pages", (F.lit(0.9) * F.col("content") + F.lit(0.1) * F.col("style")).alias("importance"))
 
 
-def removed_branches(pages: DataFrame) -> DataFrame:
-    """host, branches: what to remove from the pages of a host, and under the host '*' from
-    pages of hosts that show a branch too rarely to judge."""
+def judged_branches(pages: DataFrame) -> DataFrame:
+    """host, branch, stays: branches (with their prior mixed in) that the tree knows from enough pages, of the host or
+    else of all hosts."""
     seen = stored(observations(pages), "style-tree")
-    low = (F.col("pages") >= LEAST_PAGES) & (F.col("importance") < LEAST_IMPORTANCE)
-    own = importance(seen, "host", "branch")
-    everywhere = importance(seen, "branch").where(low).select("branch")
-    rare = own.where(F.col("pages") < LEAST_PAGES).join(F.broadcast(everywhere) if small(everywhere, BROADCAST_BRANCHES) else everywhere, "branch", "left_semi")
-    gone = own.where(low).select("host", "branch").unionByName(rare.select("host", "branch"))
-    return gone.groupBy("host").agg(F.collect_set("branch").alias("branches"))
-
-
-def main_text(page: str | None, gone: frozenset[int] | None = None) -> str:
-    """Without a tree (``gone`` is None) names alone decide."""
-    out = []
-    for path, aside, inside, doubtful, text in blocks(page):
-        if gone is None:
-            left_out = bool(doubtful)
-        else:
-            left_out = bool(gone) and any(branch(path[:d]) in gone for d in (doubtful if inside else range(1, min(DEPTH, len(path)) + 1)))
-        if not aside and not left_out:
+    wanted = F.element_at(F.array(*[F.lit(x) for x in WANTED]), F.col("prior") + 1)
+    stays = (F.col("importance") >= wanted).alias("stays")
+    own = stored(importance(seen, "host", "branch", "prior"), "importance", thin=4)
+    everywhere = importance(seen, "branch", "prior").where(F.col("pages") >= LEAST_PAGES).select("branch", "prior", stays)
+    rare = own.where(F.col("pages") < LEAST_PAGES).select("host", "branch", "prior").join(F.broadcast(everywhere) if small(everywhere, BROADCAST_BRANCHES) else everywhere, ["branch", "prior"])
+    found = own.where(F.col("pages") >= LEAST_PAGES).select("host", "branch", "prior", stays).unionByName(rare)
+    return found.select("host", F.col("branch").bitwiseXOR(F.col("prior").cast("long")).alias("branch"), "stays")
+
+
+def removed_branches(pages: DataFrame) -> DataFrame:
+    """host, branches: what the tree removes from the pages of a host."""
+    return judged_branches(pages).where("not stays").groupBy("host").agg(F.collect_set("branch").alias("branches"))
+
+
+def main_text(page: str | None, tree: dict[int, bool] | None = None) -> str:
+    """``tree``: whether a judged branch stays; for branches it does not know the prior decides."""
+    out, tree = [], tree or {}
+    for path, judged, text in blocks(page):
+        if all(tree.get(branch(path[:depth]) ^ prior, STAYS[prior]) for depth, prior in judged):
             out.append(text)
     return "\n".join(out)
 
 
 def extract(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars of every page."""
-    gone = stored(removed_branches(pages), "removed", thin=16)
+    found = stored(judged_branches(pages), "judged", thin=16)
+    few = small(found, BROADCAST_BRANCHES)
+    tree = found.groupBy("host").agg(F.map_from_entries(F.collect_list(F.struct("branch", "stays"))).alias("tree"))
     host = F.lower(F.regexp_extract(F.regexp_extract(F.coalesce("url", F.lit("")), r"^[\s\S]*?://([\s\S]*)$", 1), r"^([^/?#]*)", 1))
-    side = F.broadcast(gone) if small(gone, BROADCAST_BRANCHES // 10) else gone
-    rows = pages.select("page_id", "url", F.col("html").alias("text"), host.alias("host")).join(side, "host", "left").select("page_id", "url", "text", "branches")
+    rows = pages.select("page_id", "url", F.col("html").alias("text"), host.alias("host")).join(F.broadcast(tree) if few else tree, "host", "left").select("page_id", "url", "text", "tree")
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        texts = [main_text(page, frozenset(b or ())) for page, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+        texts, last, held = [], None, {}
+        for page, entries in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+            if entries != last:
+                last, held = entries, dict(entries or ())
+            texts.append(main_text(page, held))
         return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
     return map_texts(rows, run, "page_id long, url string, text string, n_chars long")
