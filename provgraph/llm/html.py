@@ -5,8 +5,8 @@ each node counts the presentations (sequences of child elements) and the content
 seen with, the host's own name apart. From these distributions follow two entropies; a node
 where thousands of pages show a handful of contents is unimportant, one where every page
 differs is important. Every node of the upper levels outside the main article is in the
-tree, and inside it every branch whose class may name a part of it. A branch that few pages of
-a host show is judged by the tree over all hosts. Low-importance branches are removed
+tree, and inside it every branch whose class may name a part of it. The fewer pages of a
+host show a branch, the more the tree over all hosts counts for it. Low-importance branches are removed
 from every page.
 
 Names of elements and classes are a prior: they move the importance that a branch needs
@@ -60,6 +60,8 @@ HARD_TAGS = ASIDE_TAGS - {"form", "fieldset"}
 SURE_CLASSES = frozenset("ad ads advert adverts advertisement banner sponsor sponsored cookie cookies comment comments disqus replies respond".split())
 #: Levels of the tree below the body, and the pages that a node needs to be judged.
 DEPTH, LEAST_PAGES = 3, 20
+#: As many pages of a host as weigh what all hosts show.
+BACK_OFF = 100
 #: Priors, the importance that a branch of each needs to stay, and whether it stays where the tree does not know
 #: it: without a name, perhaps and surely named as not the article, perhaps named but inside the article.
 PLAIN, PERHAPS, SURE, PART = range(4)
@@ -226,15 +228,17 @@ def importance(seen: DataFrame, *keys: str) -> DataFrame:
 
 def judged_branches(pages: DataFrame) -> DataFrame:
     """host, branch, stays: branches (with their prior mixed in) that the tree knows from enough pages, of the host or
-    else of all hosts."""
+    else of all hosts. Few pages of a host always look different, so a branch that seems important there
+    is drawn towards what all hosts show; one that repeats itself on the host is not."""
     seen = stored(observations(pages), "style-tree")
+    own = importance(seen, "host", "branch", "prior")
+    everywhere = importance(seen, "branch", "prior").where(F.col("pages") >= LEAST_PAGES).select("branch", "prior", F.col("importance").alias("common"))
+    everywhere = stored(everywhere, "importance", thin=16)
+    both = own.join(F.broadcast(everywhere) if small(everywhere, BROADCAST_BRANCHES) else everywhere, ["branch", "prior"])
+    drawn = (F.col("pages") * F.col("importance") + F.lit(BACK_OFF) * F.col("common")) / (F.col("pages") + BACK_OFF)
+    value = F.when(F.col("pages") >= LEAST_PAGES, F.least("importance", drawn)).otherwise(F.col("common"))
     wanted = F.element_at(F.array(*[F.lit(x) for x in WANTED]), F.col("prior") + 1)
-    stays = (F.col("importance") >= wanted).alias("stays")
-    own = stored(importance(seen, "host", "branch", "prior"), "importance", thin=4)
-    everywhere = importance(seen, "branch", "prior").where(F.col("pages") >= LEAST_PAGES).select("branch", "prior", stays)
-    rare = own.where(F.col("pages") < LEAST_PAGES).select("host", "branch", "prior").join(F.broadcast(everywhere) if small(everywhere, BROADCAST_BRANCHES) else everywhere, ["branch", "prior"])
-    found = own.where(F.col("pages") >= LEAST_PAGES).select("host", "branch", "prior", stays).unionByName(rare)
-    return found.select("host", F.col("branch").bitwiseXOR(F.col("prior").cast("long")).alias("branch"), "stays")
+    return both.select("host", F.col("branch").bitwiseXOR(F.col("prior").cast("long")).alias("branch"), (value >= wanted).alias("stays"))
 
 
 def removed_branches(pages: DataFrame) -> DataFrame:
