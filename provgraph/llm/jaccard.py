@@ -2,11 +2,18 @@
 
 A document's set is its distinct word shingles. Two sets of similarity at least ``percent``
 differ in few features: at most ``k``, a number that follows from their sizes. Sizes are cut
-into bands; in each band the domain of features is dealt into more than ``k`` parts, so two
-similar sets agree on whole parts, and a hash of (band, part, features in the part) is a
-signature they share. ``spare`` more parts than needed make sets agree on ``spare + 1``
-parts, so each set may leave out that many parts of at most one feature, which would meet
-by chance. With more such parts than ``spare`` it leaves out none. No pair is lost.
+into bands. In each band the domain of features is dealt into more than ``k / 2`` parts, so in
+one of them at least two similar sets differ in at most one feature; each part is dealt again
+into second-level parts, of which a single difference spoils one. So all subsets of
+second-level parts that leave one out are enumerated, and a hash of (band, part, subset, features
+in the subset) is a signature that the two sets share. Each set may leave out ``spare``
+signatures of at most one feature, which would meet by chance, for parts are chosen so many that
+similar sets share ``spare`` more. With more such signatures than ``spare`` it leaves out none. Where
+``k`` is 0 only equal sets are similar, and these need no signatures. No pair is lost.
+
+Within a slice of documents, those that share a signature are told to be linked by it there and then, and
+only the first of them meets other slices, so a signature that a third of all documents have
+is no large group anywhere.
 
 Sets that share signatures are verified on the whole sets, without listing pairs:
 
@@ -19,7 +26,7 @@ Sets that share signatures are verified on the whole sets, without listing pairs
    block by block, each task multiplying the incidence matrices of two bounded blocks.
 
 Edge cases: a null text and one without words have the empty set and link with nothing;
-fewer words than a shingle are one feature; rows of one doc_id are one node; rows of null
+fewer words than a shingle are one feature; a very long text is turned over alone; rows of one doc_id are one node; rows of null
 doc_id keep a null component; an empty table gives no rows; extra columns are ignored.
 """
 
@@ -30,7 +37,6 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -41,7 +47,7 @@ _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 #: The most document ids that are broadcast to choose texts; more are joined by shuffling.
 BROADCAST_IDS = 1_000_000
 #: Members of a pivot compared in one task, and documents of a block.
-PER_PIVOT, PER_BLOCK = 1_000, 256
+PER_PIVOT, PER_BLOCK = 250, 256
 #: Features that the documents of a block have on average at most.
 BLOCK_FEATURES = 200_000
 
@@ -78,12 +84,17 @@ def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * common >= percent * (len(a) + len(b) - common)
 
 
+#: Second-level parts of a part, of which subsets leave one out: three up to so many differences, where parts are
+#: few and longer signatures tell more, two (so that either is a subset) above, where three cost half as many again.
+SECOND, SECOND_ABOVE, FEW = 3, 2, 12
+
+
 class Bands:
-    """Size bands and, for each, the number of parts and of spare ones."""
+    """Size bands and, for each, the number of first-level parts and of spare signatures."""
 
     def __init__(self, percent: int, widen: float | None = None):
         self.percent, self.widen = percent, widen or (1.5 if percent >= 85 else 1.3)
-        self.low, self.high, self.parts, self.spare = [1], [1], [], []
+        self.low, self.high, self.parts, self.second, self.spare = [1], [1], [], [], []
         self._reach(1)
 
     def _reach(self, size: int) -> None:
@@ -93,15 +104,24 @@ class Bands:
                 self.high.append(max(self.low[-1], int(self.low[-1] * self.widen)))
             low, high = self.low[-1], self.high[-1]
             k = (100 - self.percent) * 2 * high // (100 + self.percent)
-            need, spare = k + 1, 0
-            if need >= 3:  # as many as parts of at most one feature are likely, within a fifth
-                for spare in range(1, need // 5 + 2):
-                    mean = low / (need + spare)
-                    if spare >= 1.3 * (need + spare) * math.exp(-mean) * (1 + mean):
+            parts, spare, second = (k + 2) // 2 if k else 0, 0, SECOND if k <= FEW else SECOND_ABOVE
+            if k >= 2:  # as many spare ones as signatures of at most one feature are likely, within a fifth
+                for spare in range(1, (k + 1) // 5 + 2):
+                    parts = (k + 2 + spare) // 2
+                    mean = low * (second - 1) / second / parts
+                    if spare >= 1.3 * second * parts * math.exp(-mean) * (1 + mean):
                         break
-            self.parts.append(need + spare)
+            self.parts.append(parts)
+            self.second.append(second)
             self.spare.append(spare)
 
+    @staticmethod
+    def shared(parts: int, apart: int, second: int = SECOND) -> int:
+        """The least number of subsets on which two sets agree that differ in ``apart`` features: the first
+        difference in a part spoils all subsets but one, another spoils that."""
+        once = min(apart, parts)
+        return second * parts - (second - 1) * once - min(apart - once, parts)
+
     def of(self, size: int) -> list[int]:
         """The bands in which a set of ``size`` may meet a similar one."""
         self._reach(100 * size // self.percent + 1)
@@ -113,38 +133,65 @@ class Bands:
         shares at least (null without such a band)."""
         out, least, size = [], [None, None], len(features)
         for band in self.of(size) if size else ():
-            parts = self.parts[band]
-            part = ((features >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
-            held = np.bincount(part, minlength=parts)
+            parts, second = self.parts[band], self.second[band]
+            if not parts:
+                continue
+            fine = second * parts
+            part = ((features >> np.uint64(32)) * np.uint64(fine) >> np.uint64(32)).astype(np.int64)
             mixed = _mix(features + np.uint64(band))
-            upper = np.bincount(part, weights=(mixed >> np.uint64(32)).astype(np.float64), minlength=parts).astype(np.uint64)
-            lower = np.bincount(part, weights=(mixed & np.uint64(0xFFFFFFFF)).astype(np.float64), minlength=parts).astype(np.uint64)
-            sign = _mix(_mix(upper + np.uint64(parts)) + lower * _B + np.arange(parts, dtype=np.uint64) * _A + np.uint64(band))
+            held = self._others(np.bincount(part, minlength=fine), second)
+            upper = self._others(np.bincount(part, weights=(mixed >> np.uint64(32)).astype(np.float64), minlength=fine), second).astype(np.uint64)
+            lower = self._others(np.bincount(part, weights=(mixed & np.uint64(0xFFFFFFFF)).astype(np.float64), minlength=fine), second).astype(np.uint64)
+            sign = _mix(_mix(upper + np.uint64(fine)) + lower * _B + np.arange(fine, dtype=np.uint64) * _A + np.uint64(band))
             sign = sign << np.uint64(1) | np.uint64(band & 1)
-            weak = next((w for w in (held <= 1, held == 0) if w.sum() <= self.spare[band]), np.zeros(parts, bool))
+            weak = next((w for w in (held <= 1, held == 0) if w.sum() <= self.spare[band]), np.zeros(fine, bool))
             partner = min(100 * size // self.percent, self.high[band]) if size >= self.low[band] else 100 * size // self.percent
             apart = (100 - self.percent) * (size + partner) // (100 + self.percent)
-            # of the parts they agree on, either set may have left out as many as it has spare
-            least[band & 1] = parts - apart - min(int((held <= 1).sum()), self.spare[band])
+            # of the subsets they agree on, either set may have left out as many as it has spare
+            least[band & 1] = self.shared(parts, apart, second) - min(int((held <= 1).sum()), self.spare[band])
             out.append(sign[~weak])
         return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64), least
 
+    @staticmethod
+    def _others(values: np.ndarray, second: int) -> np.ndarray:
+        """For each second-level part the sum over the others of its part."""
+        grouped = values.reshape(-1, second)
+        return (grouped.sum(axis=1, keepdims=True) - grouped).ravel()
 
-SIZED = "doc_id long, n_shingles long, same_set binary, leads boolean, least array<int>"
+
+SIZED = "doc_id long, n_shingles long, same_set binary, least array<int>"
 
 
 def sized(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """SIZED: of equal sets met in one task, only the first leads, and has signatures."""
+    """SIZED of every row; ``least`` is null for the empty set."""
     return _passed(docs, n, percent, False)
 
 
 def signatures(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """sign, doc of the sets that lead. Texts are read again: that costs less than to keep the signatures."""
+    """sign, doc, pivot, deal: of equal sets met in one task only the first has signatures. A null pivot is to
+    be found among all of the signature; otherwise the slice has others of it, the first of which is
+    the pivot. ``deal``: where the row goes. Texts are read again: that costs less than to keep the
+    signatures, and nothing depends on which of equal sets comes first."""
     return _passed(docs, n, percent, True)
 
 
+def _dealt(sign: np.ndarray, doc: np.ndarray) -> pa.RecordBatch:
+    order = np.lexsort((doc, sign))
+    sign, doc = sign[order], doc[order]
+    new = np.concatenate([[True], sign[1:] != sign[:-1]])
+    first = np.flatnonzero(new)
+    many = np.diff(np.append(first, len(sign)))[np.cumsum(new) - 1] > 1
+    pivot = doc[first][np.cumsum(new) - 1]
+    # the first of several is dealt twice: as one that the signature's others may meet, and as its slice's pivot
+    sent = np.concatenate([np.flatnonzero(new), np.flatnonzero(many)])
+    met = np.arange(len(sent)) >= len(first)
+    deal = np.where(met, doc[sent], sign[sent])
+    return pa.RecordBatch.from_arrays([pa.array(sign[sent]), pa.array(doc[sent]), pa.array(pivot[sent], mask=~met), pa.array(deal)], names=["sign", "doc", "pivot", "deal"])
+
+
 def _passed(docs: DataFrame, n: int, percent: int, signs: bool) -> DataFrame:
-    names = ["sign", "doc"] if signs else ["doc_id", "n_shingles", "same_set", "leads", "least"]
+    names = ["doc_id", "n_shingles", "same_set", "least"]
+    kinds = (pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int32()))
 
     def run(batches):
         bands, met = Bands(percent), Recent(lambda key: True, 200_000)
@@ -154,34 +201,34 @@ def _passed(docs: DataFrame, n: int, percent: int, signs: bool) -> DataFrame:
                 for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     features = shingles(text, n)
                     key = xxhash.xxh3_128_digest(features)
-                    leads = doc_id is not None and len(features) > 0 and not (key in met or key in met.older)
-                    found, least = bands.signatures(features) if leads else (None, None)
-                    if leads:
+                    if not signs:
+                        rows.append((doc_id, len(features), key, bands.signatures(features)[1] if len(features) else None))
+                    elif doc_id is not None and len(features) and not (key in met or key in met.older):
                         met[key]  # noqa: B018  remembers it
-                        own.append((doc_id, found))
-                    rows.append((doc_id, len(features), key, leads, least))
+                        own.append((doc_id, bands.signatures(features)[0]))
                 if not signs:
-                    kinds = (pa.int64(), pa.int64(), pa.binary(), pa.bool_(), pa.list_(pa.int32()))
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
-                elif own:
-                    of = np.repeat(np.array([d for d, _ in own], np.int64), [len(x) for _, x in own])
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([x for _, x in own])), pa.array(of)], names=names)
+                elif own and (sign := np.concatenate([x for _, x in own])).size:
+                    yield _dealt(sign, np.repeat(np.array([d for d, _ in own], np.int64), [len(x) for _, x in own]))
 
-    return docs.select("doc_id", "text").mapInArrow(run, "sign long, doc long" if signs else SIZED)
+    return docs.select("doc_id", "text").mapInArrow(run, "sign long, doc long, pivot long, deal long" if signs else SIZED)
 
 
 def shared(signs: DataFrame) -> DataFrame:
-    """sign, doc, pivot (smallest doc of the signature) for signatures of two rows or more. Rows
-    stream past in order, so no group is ever held."""
-    dealt = signs.repartition(partitions(signs), "sign").sortWithinPartitions("sign", "doc")
+    """sign, doc, pivot (smallest doc of the signature, or of it within a slice) for signatures of two rows
+    or more. Rows stream past in order, so no group is ever held."""
+    dealt = signs.repartition(partitions(signs), "deal").sortWithinPartitions("sign", "doc")
 
     def run(batches):
         settle("shared signatures")
         sign = pivot = None  # of the run that earlier batches ended with, already told to be shared
         pending = (np.zeros(0, np.int64), np.zeros(0, np.int64))  # its only row otherwise
         for batch in batches:
-            s = np.concatenate([pending[0], batch.column(0).to_numpy()])
-            d = np.concatenate([pending[1], batch.column(1).to_numpy()])
+            known = batch.column(2).is_valid().to_numpy(zero_copy_only=False)
+            every, docs = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            if known.any():
+                yield pa.RecordBatch.from_arrays([pa.array(every[known]), pa.array(docs[known]), pa.array(batch.column(2).drop_null())], names=["sign", "doc", "pivot"])
+            s, d = np.concatenate([pending[0], every[~known]]), np.concatenate([pending[1], docs[~known]])
             if not len(s):
                 continue
             new = np.concatenate([[True], s[1:] != s[:-1]])
@@ -206,7 +253,8 @@ def shared(signs: DataFrame) -> DataFrame:
 
 def enough(rows: DataFrame, least: DataFrame) -> DataFrame:
     """The rows (sign, doc, ...) of documents that share as many signatures as a similar set must.
-    ``least``: doc, least."""
+    ``least``: doc, least. What a document shares both within its slice and beyond counts twice, so
+    some may stay that need not."""
     bit = F.col("sign").bitwiseAND(F.lit(1)).cast("int").alias("bit")
     counted = rows.groupBy("doc", bit).count().join(least, "doc").where(F.col("count") >= F.element_at("least", F.col("bit") + 1)).select("doc", "bit")
     able = stored(counted, "able", thin=16)
@@ -307,8 +355,7 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
                 features = [shingles(t, n).view(np.int64) for t in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(features, pa.list_(pa.int64()))], names=["doc", "component", "features"])
 
-    # kept on the executors' disks and computed anew from the documents where one is lost
-    held = chosen(docs, asked).mapInArrow(sets, "doc long, component long, features array<long>").persist(StorageLevel.DISK_ONLY)
+    held = stored(chosen(docs, asked).mapInArrow(sets, "doc long, component long, features array<long>"), "open-sets")
     own = held.select("doc", F.explode("features").alias("f")).groupBy("f").agg(F.count(F.lit(1)).alias("c"), F.min("doc").alias("doc")).where("c = 1").groupBy("doc").agg(F.count(F.lit(1)).alias("own"))
     able = held.join(own, "doc", "left").where(F.coalesce("own", F.lit(0)) * 100 <= (100 - percent) * F.size("features"))
     able = able.select("doc", "component", "features")
@@ -355,14 +402,18 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
 def link_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links)."""
     table = stored(sized(docs, n, percent), "sized")
-    least = table.where("leads").select(F.col("doc_id").alias("doc"), "least")
+    least = table.where("least is not null and doc_id is not null").select(F.col("doc_id").alias("doc"), "least")
     met = stored(enough(stored(shared(signatures(docs, n, percent)), "met", thin=4), least), "met", thin=8)
     heads = met.select(F.col("doc").alias("pivot")).distinct()
     pivots = met.where("doc <> pivot").join(F.broadcast(heads) if small(heads, BROADCAST_IDS) else heads, "pivot", "left_semi").groupBy("doc", "pivot").count()
     edges = pivots.groupBy("doc").agg(F.max_by("pivot", F.struct("count", -F.col("pivot"))).alias("pivot"))
     verified = pivot_links(docs, stored(edges, "edges", thin=16), n, percent)
-    firsts = stored(table.where("leads").groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
-    copies = table.where("n_shingles > 0").select("doc_id", "same_set").join(firsts, "same_set").select(F.col("doc_id").alias("u"), F.col("doc").alias("v"))
+    sets = table.where("n_shingles > 0 and doc_id is not null").select("doc_id", "same_set")
+    several = stored(sets.groupBy("same_set").agg(F.min("doc_id").alias("doc"), F.count(F.lit(1)).alias("c")).where("c > 1").select("same_set", "doc"), "copies", thin=16)
+    several = F.broadcast(several) if small(several, BROADCAST_IDS) else several
+    copies = sets.join(several, "same_set").select(F.col("doc_id").alias("u"), F.col("doc").alias("v"))
+    # of equal sets, one that has met others
+    firsts = stored(met.select(F.col("doc").alias("doc_id")).distinct().join(sets, "doc_id").groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
     labels = stored(components(verified.unionByName(copies)), "labels", thin=16)
     more = stored(residual_links(docs, met, least, firsts, labels, n, percent), "more", thin=4)
     if not more.isEmpty():
