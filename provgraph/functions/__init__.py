@@ -1 +1 @@
-
+"""SQL functions over lineage ids and paths."""

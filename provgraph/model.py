@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .sources.storage import bounded
+
 NODE = "node_id string, category string, node_type string, granularity string, name string, attrs map<string,string>, ds date, experiment string"
 EDGE = "edge_type string, granularity string, src string, dst string, proc string, qi tinyint, clause string, category string, provider string, team string, derivation string, src_part string, dst_part string, ds date, experiment string, annotations map<string,string>"
 RAW_EVENT = "event_id bigint, ts timestamp, proc string, asset string, access string, granularity string, provider string, env map<string,string>, sql_text string, experiment string"
@@ -24,7 +26,7 @@ def _split(df: DataFrame, reasons: Column) -> tuple[DataFrame, DataFrame]:
 
 def validate_nodes(nodes: DataFrame, asset_types: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(valid, invalid with reasons). ``asset_types``: node_type, category, granularities; small."""
-    known = F.broadcast(asset_types.select("node_type", F.col("category").alias("_category"), "granularities"))
+    known = bounded(asset_types.select("node_type", F.col("category").alias("_category"), "granularities"))
     joined = nodes.join(known, "node_type", "left")
     reasons = _reasons(
         ("category", ~F.col("category").isin("asset", "processor") | F.col("category").isNull()),

@@ -7,7 +7,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.storage import bounded, stored
+from ..sources.storage import bounded, stored, stored_counted
 from .traverse import TraversalSpec, adjacency, follow, reach
 
 
@@ -36,6 +36,19 @@ def recovery_plan(edges: DataFrame, bad: DataFrame, hops: int = 10) -> DataFrame
         left, step = stored(left.join(ready, "node", "left_anti"), "left"), step + 1
 
 
+def recovery_tasks(edges: DataFrame, plan: DataFrame) -> DataFrame:
+    """proc, step: the processors that write what a recovery plan (node, step) makes anew from what it holds; each runs
+    at the first step of what it writes."""
+    bad = plan.select("node")
+    inside = edges.select("proc", "src", "dst").distinct().join(bounded(bad.withColumnRenamed("node", "src")), "src", "left_semi")
+    return inside.join(bounded(plan), F.col("dst") == F.col("node")).groupBy("proc").agg(F.min("step").alias("step"))
+
+
+def with_owners(evidence: DataFrame, processors: DataFrame) -> DataFrame:
+    """Evidence (proc, ...) with what is known of its processors (proc, owner, code); null where nothing is."""
+    return evidence.join(processors, "proc", "left")
+
+
 def unused_assets(edges: DataFrame, assets: DataFrame, active: DataFrame, hops: int = 50) -> DataFrame:
     """Assets (node) that feed nothing active, themselves included."""
     used = reach(edges, active, TraversalSpec(direction="up", max_hops=hops)).select("node")
@@ -106,58 +119,89 @@ def accumulated_lag(lags: DataFrame, retention: DataFrame, n: int, filtered: Dat
     return state.join(retention, "node", "left").select("node", "lag", kept.alias("retention"), (F.col("lag") + kept >= n).alias("violates"))
 
 
-def plan_remediation(lags: DataFrame, retention: DataFrame, n: int, method: str = "greedy", least_retention: int = 0, most_actions: int = 1000) -> list[tuple[str, object]]:
-    """Actions after which no table violates: ('filter', table) or ('retention', table).
+def _kept(retention: DataFrame, cut: DataFrame, least: int) -> DataFrame:
+    held = retention.join(bounded(cut.select("node").withColumn("cut", F.lit(True))), "node", "left")
+    return held.select("node", F.when(F.col("cut"), F.least("retention", F.lit(least).cast("bigint"))).otherwise(F.col("retention")).alias("retention"))
 
-    Greedy: filter the table whose filtering clears most violations (found by counting, for each
-    table, the violators it reaches), then cut the retention of tables that hold too long by
-    themselves. Exact: the smallest set, by trying sets of growing size; for at most 20 tables."""
-    spark = lags.sparkSession
+
+def plan_remediation(lags: DataFrame, retention: DataFrame, n: int, method: str = "greedy", least_retention: int = 0) -> DataFrame:
+    """action ('filter' deleted users, or cut the 'retention'), node, round: after these no table violates the limit.
+
+    Greedy, one relaxation of the whole graph a round: every table that violates by its retention alone is cut to the
+    least; of the others every one that no violating table feeds is filtered, which ends its lag and that of all
+    below it. Where violating tables feed each other in a circle, those of them go first whose ids are smallest among
+    their neighbours. On a path this filters as late as possible, which is the least. Exact: the smallest set
+    for each connected part of the graph, each in a task of its own; parts of at most MOST_TABLES tables.
+    A limit that even the least retention breaks has no plan and raises."""
+    if least_retention >= n:
+        raise ValueError("the least retention breaks the limit by itself")
     if method == "exact":
-        return _smallest(lags, retention, n, least_retention)
-    kind = dict(lags.dtypes)["src"]
-    filtered, cut = [], []
-    while len(filtered) + len(cut) < most_actions:
-        keep = retention if not cut else retention.join(F.broadcast(spark.createDataFrame([(c,) for c in cut], f"node {kind}").withColumn("cut", F.lit(True))), "node", "left").select("node", F.when(F.col("cut"), F.least("retention", F.lit(least_retention))).otherwise(F.col("retention")).alias("retention"))
-        clear = spark.createDataFrame([(f,) for f in filtered], f"node {kind}")
-        state = stored(accumulated_lag(lags, keep, n, clear), "state")
-        bad = stored(state.where("violates"), "bad")
-        if bad.isEmpty():
-            break
-        alone = bad.where((F.col("lag") == 0) | (F.col("retention") >= n)).orderBy("node").select("node").first()
-        if alone is not None and alone.node not in cut:
-            cut.append(alone.node)
-            continue
-        if alone is not None:
-            break  # even the least retention does not meet the limit
-        ways = lags.where("src <> dst").join(clear.withColumnRenamed("node", "dst"), "dst", "left_anti")
-        lagging = bad.select(F.col("node"), F.col("node").alias("root"))
-        upstream = follow(stored(ways.select(F.col("dst").alias("src"), F.col("src").alias("dst")), "up"), lagging, 50, ("node", "root")).join(state.where("lag > 0").select("node"), "node", "left_semi")
-        best = upstream.groupBy("node").agg(F.countDistinct("root").alias("c")).orderBy(F.desc("c"), F.desc("node")).first()
-        filtered.append(best.node)
-    return [("filter", f) for f in filtered] + [("retention", c) for c in cut]
-
-
-def _smallest(lags: DataFrame, retention: DataFrame, n: int, least_retention: int) -> list[tuple[str, object]]:
-    edges = [(r.src, r.dst, r.lag) for r in lags.limit(401).collect()]
-    kept = {r.node: r.retention for r in retention.limit(401).collect()}
-    nodes = sorted({x for s, d, _ in edges for x in (s, d)})
-    if len(nodes) > 20:
-        raise ValueError("the exact method takes at most 20 tables")
+        return _exact_parts(lags, retention, n, least_retention)
+    spark, kind = lags.sparkSession, dict(lags.dtypes)["src"]
+    lags = stored(lags.where("src <> dst").groupBy("src", "dst").agg(F.max("lag").alias("lag")), "lags")
+    apart = retention.where(F.col("retention") >= n).select("node").distinct().join(lags.select(F.explode(F.array("src", "dst")).alias("node")).distinct(), "node", "left_anti")
+    plan, turn = apart.select(F.lit("retention").alias("action"), F.col("node").cast(kind).alias("node"), F.lit(1).alias("round")), 0
+    while True:
+        turn += 1
+        filtered, cut = plan.where("action = 'filter'").select("node"), plan.where("action = 'retention'").select("node")
+        state = accumulated_lag(lags, _kept(retention, cut, least_retention), n, filtered)
+        bad, n_bad = stored_counted(state.where("violates"), "bad")
+        if not n_bad:
+            return plan
+        alone = bad.where(F.col("retention") >= n).select("node")
+        rest = bad.where(F.col("retention") < n).select("node")
+        near = lags.select("src", "dst").join(bounded(rest.withColumnRenamed("node", "src")), "src", "left_semi").join(bounded(rest.withColumnRenamed("node", "dst")), "dst", "left_semi")
+        near = stored(near, "near")
+        first, n_first = stored_counted(rest.join(near.select(F.col("dst").alias("node")).distinct(), "node", "left_anti"), "first")
+        if not n_first:
+            larger = near.select(F.greatest("src", "dst").alias("node")).distinct()
+            first = rest.join(larger, "node", "left_anti")
+        more = first.select(F.lit("filter").alias("action"), "node").unionByName(alone.select(F.lit("retention").alias("action"), "node"))
+        plan = stored(plan.unionByName(more.withColumn("round", F.lit(turn))), "plan")
+
+
+#: Tables of a connected part that the exact method takes.
+MOST_TABLES = 16
+
+
+def _exact_parts(lags: DataFrame, retention: DataFrame, n: int, least_retention: int) -> DataFrame:
+    edges = lags.where("src <> dst").groupBy("src", "dst").agg(F.max("lag").alias("lag"))
+    ends = edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
+    alone = retention.select("node").join(ends, "node", "left_anti")
+    parts = collocation_groups(edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), F.lit(1).alias("weight")), 1).unionByName(alone.select("node", F.col("node").alias("namespace")))
+    parts = stored(parts, "parts")
+    largest = parts.groupBy("namespace").count().agg(F.max("count")).first()[0] or 0
+    if largest > MOST_TABLES:
+        raise ValueError(f"the exact method takes connected parts of at most {MOST_TABLES} tables, not {largest}")
+    inner = edges.join(parts.withColumnRenamed("node", "src"), "src").select("namespace", F.col("src").alias("node"), F.col("dst").alias("other"), F.col("lag").cast("bigint").alias("number"))
+    kept = parts.join(retention, "node", "left").select("namespace", "node", F.lit(None).cast(dict(parts.dtypes)["node"]).alias("other"), F.coalesce("retention", F.lit(0)).cast("bigint").alias("number"))
+    kind = dict(parts.dtypes)["node"]
+
+    def solve(rows):
+        import pandas as pd
+
+        one = rows[rows.other.isna()]
+        ways = rows[~rows.other.isna()]
+        best = _smallest(list(zip(ways.node, ways.other, ways.number, strict=True)), dict(zip(one.node, one.number, strict=True)), n, least_retention)
+        return pd.DataFrame([(k, t, 1) for k, t in best], columns=["action", "node", "round"])
+
+    return inner.unionByName(kept).groupBy("namespace").applyInPandas(solve, f"action string, node {kind}, round int")
+
+
+def _smallest(edges: list[tuple], kept: dict, n: int, least: int) -> list[tuple[str, object]]:
+    """The smallest set of actions, by trying sets of growing size."""
+    nodes = sorted(kept)
+    into: dict = {t: [(s, w) for s, d, w in edges if d == t] for t in nodes}
 
     def fine(actions) -> bool:
         filtered, cut = {t for k, t in actions if k == "filter"}, {t for k, t in actions if k == "retention"}
         lag = dict.fromkeys(nodes, 0)
-        for _ in range(len(nodes) * (n + 2)):
-            after = {d: 0 if d in filtered else min(n + 1, max([lag[d], *(lag[s] + w for s, e, w in edges if e == d)])) for d in nodes}
+        while True:  # lags only rise, up to n + 1
+            after = {d: 0 if d in filtered else min(n + 1, max([lag[d], *(lag[s] + w for s, w in into[d])])) for d in nodes}
             if after == lag:
                 break
             lag = after
-        return all(lag[t] + (min(least_retention, kept.get(t, 0)) if t in cut else kept.get(t, 0)) < n for t in nodes)
+        return all(lag[t] + (min(least, kept[t]) if t in cut else kept[t]) < n for t in nodes)
 
     actions = [("filter", t) for t in nodes] + [("retention", t) for t in nodes]
-    for size in range(len(actions) + 1):
-        for some in combinations(actions, size):
-            if fine(some):
-                return list(some)
-    return []
+    return next(list(some) for size in range(len(actions) + 1) for some in combinations(actions, size) if fine(some))

@@ -60,6 +60,21 @@ def leftovers(halves: DataFrame, keys: Sequence[str] = ("proc", "ds"), max_fan:
     return one.join(lonely.select(*keys), [*keys], "left_semi")
 
 
+def unite(complete: DataFrame, halves: DataFrame, keys: Sequence[str] = ("proc", "ds"), max_fan: int | None = None) -> DataFrame:
+    """The global graph in one table: src, dst, qi, derivation, n_evidence. Declared edges, edges stitched from halves, and
+    the halves that stay (one end null). Where a flow is both declared and stitched, the declared one counts.
+    ``complete``: src, dst, qi and, to be kept apart by them, granularity and experiment if both sides have them."""
+    apart = [c for c in ("granularity", "experiment") if c in complete.columns and c in halves.columns]
+    by = [*keys, *apart]
+    made = stitch(halves, by, max_fan).select("src", "dst", F.col("qi").cast("bigint").alias("qi"), *apart, F.lit("stitched").alias("derivation"))
+    rest = leftovers(halves, by, max_fan)
+    read = F.col("access") == "read"
+    open_ = rest.select(F.when(read, F.col("asset")).alias("src"), F.when(~read, F.col("asset")).alias("dst"), F.lit(4).cast("bigint").alias("qi"), *apart, F.lit("half").alias("derivation"))
+    declared = complete.select("src", "dst", F.col("qi").cast("bigint").alias("qi"), *apart, F.lit("declared").alias("derivation"))
+    every = declared.unionByName(made).unionByName(open_)
+    return every.groupBy("src", "dst", *apart).agg(F.min("qi").alias("qi"), F.min_by("derivation", F.struct("qi", "derivation")).alias("derivation"), F.count(F.lit(1)).alias("n_evidence"))
+
+
 def interval_stitch(reads: DataFrame, writes: DataFrame, seconds: int) -> DataFrame:
     """proc, src, dst: a read at most ``seconds`` before a write of the same processor. Times are cut
     into buckets of that width, so the range condition becomes two equalities."""

@@ -30,6 +30,18 @@ def partition_edges(reads: DataFrame, writes: DataFrame, prune: bool = True) ->
     return equal.unionByName(r.where("not copied").join(w, "proc").select(*columns))
 
 
+def count_pairs(reads: DataFrame, writes: DataFrame) -> DataFrame:
+    """proc, src, dst (tables), before, after: partition pairs without and with pruning, counted from the partitions of
+    either side; no pair is made."""
+    r = reads.groupBy("proc", F.col("tbl").alias("src"), "copied").agg(F.count(F.lit(1)).alias("r"))
+    w = writes.groupBy("proc", F.col("tbl").alias("dst")).agg(F.count(F.lit(1)).alias("w"))
+    every = r.join(w, "proc").select("proc", "src", "dst", "copied", (F.col("r") * F.col("w")).alias("before"))
+    equal = reads.where("copied").select("proc", F.col("tbl").alias("src"), "per").join(writes.select("proc", F.col("tbl").alias("dst"), "per"), ["proc", "per"])
+    equal = equal.groupBy("proc", "src", "dst").agg(F.count(F.lit(1)).alias("equal"))
+    after = F.when(F.col("copied"), F.coalesce("equal", F.lit(0))).otherwise(F.col("before"))
+    return every.join(equal, ["proc", "src", "dst"], "left").select("proc", "src", "dst", "before", after.alias("after"))
+
+
 def prune_pairs(pairs: DataFrame, copied: DataFrame) -> DataFrame:
     """The same on existing pairs: unequal ones of ``copied`` processors (proc) go."""
     unequal = pairs.where("src_part <> dst_part").join(copied.select("proc").distinct(), "proc", "left_semi")

@@ -23,10 +23,14 @@ def _beside(*frames: DataFrame) -> DataFrame:
     return reduce(lambda a, b: a.crossJoin(b), frames)
 
 
-def known_flows(known: DataFrame, got: DataFrame, keys: tuple[str, ...] = ("root", "node"), by: tuple[str, ...] = ()) -> DataFrame:
-    """[by,] n_known, n_got, n_both, coverage, accuracy; a ratio over nothing is null."""
+def known_flows(known: DataFrame, got: DataFrame, keys: tuple[str, ...] = ("root", "node"), by: tuple[str, ...] = (), attributes: DataFrame | None = None) -> DataFrame:
+    """[by,] n_known, n_got, n_both, coverage, accuracy; a ratio over nothing is null. What to measure ``by``
+    (a consumer, an asset type) is a key, or comes from ``attributes``, which has it beside some of the keys."""
     k, g = known.select(*keys).distinct().withColumn("k", F.lit(1)), got.select(*keys).distinct().withColumn("g", F.lit(1))
     both = k.join(g, list(keys), "full")
+    if attributes is not None:
+        on = [c for c in attributes.columns if c in keys]
+        both = both.join(attributes.select(*on, *[b for b in by if b not in keys]).distinct(), on, "left")
     out = (both.groupBy(*by) if by else both.groupBy()).agg(F.count("k").alias("n_known"), F.count("g").alias("n_got"), F.coalesce(F.sum(F.col("k") * F.col("g")), F.lit(0)).alias("n_both"))
     return out.withColumns({"coverage": ratio(F.col("n_both"), F.col("n_known")), "accuracy": ratio(F.col("n_both"), F.col("n_got"))})
 
@@ -109,6 +113,24 @@ def degree_summary(edges: DataFrame, direction: str = "out") -> DataFrame:
     return c.agg(F.min(F.when(F.col("cdf") >= 0.95, F.col("degree"))).alias("p95"), F.max("degree").alias("max_degree"), one.alias("share_1"))
 
 
+def degree_cdfs(views: dict[str, DataFrame]) -> DataFrame:
+    """granularity, direction, degree, nodes, cdf of all views (src, dst) and both directions in one pass."""
+    text = lambda c: F.col(c).cast("string").alias(c)
+    every = reduce(DataFrame.unionByName, [e.select(F.lit(g).alias("granularity"), text("src"), text("dst")) for g, e in views.items()]).distinct()
+    ends = F.array(F.struct(F.lit("out").alias("direction"), F.col("src").alias("node")), F.struct(F.lit("in").alias("direction"), F.col("dst").alias("node")))
+    degree = every.select("granularity", F.explode(ends).alias("e")).groupBy("granularity", "e.direction", "e.node").agg(F.count(F.lit(1)).alias("degree"))
+    n = degree.groupBy("granularity", "direction", "degree").agg(F.count(F.lit(1)).alias("nodes"))
+    one = Window.partitionBy("granularity", "direction")
+    up_to, whole = F.sum("nodes").over(one.orderBy("degree")), F.sum("nodes").over(one.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
+    return n.select("granularity", "direction", "degree", "nodes", ratio(up_to, whole).alias("cdf"))
+
+
+def degree_summaries(views: dict[str, DataFrame]) -> DataFrame:
+    """granularity, direction, p95, max_degree, share_1 of all views and both directions."""
+    one = F.coalesce(F.max(F.when(F.col("degree") == 1, F.col("cdf"))), F.lit(0.0))
+    return degree_cdfs(views).groupBy("granularity", "direction").agg(F.min(F.when(F.col("cdf") >= 0.95, F.col("degree"))).alias("p95"), F.max("degree").alias("max_degree"), one.alias("share_1"))
+
+
 def dag_projection(edges: DataFrame) -> DataFrame:
     return edges.where("src < dst").select("src", "dst").distinct()
 

@@ -136,6 +136,13 @@ def w11_stitch_quality(spark, d):
     return measure.stitch_quality(tc.true_flows(spark, d), build.stitch(tc.halves(spark, d)))
 
 
+@query("stitched_graph", graph(""", u as (select src, dst, qi, 'declared' as derivation from te union all select src, dst, qi, 'stitched' from st
+union all select case when access = 'read' then asset end, case when access = 'write' then asset end, 4, 'half' from half join fan using (proc) where n_read = 0 or n_write = 0)
+select src, dst, min(qi) as qi, arg_min(derivation, struct_pack(q := qi, d := derivation)) as derivation, count(*) as n_evidence from u group by 1, 2"""))
+def stitched_graph(spark, d):
+    return build.unite(tc.table_edges(spark, d), tc.halves(spark, d))
+
+
 @query("w18_superconnectors", "with h as (select distinct l_suppkey as proc, l_partkey as asset, row_number() over (partition by l_orderkey order by l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) % 2 = 1 as r from lineitem) select * from (select proc, cast(sum(cast(r as int)) as bigint) as n_read, cast(sum(cast(not r as int)) as bigint) as n_write, cast(sum(cast(r as int)) * sum(cast(not r as int)) as bigint) as fan from h group by 1) where fan > 10000")
 def w18_superconnectors(spark, d):
     return build.superconnectors(_supplier_halves(spark, d), 10_000)
@@ -219,6 +226,17 @@ def _run(spec: TraversalSpec, n: int = 50) -> Query:
 query("reach_down_10", _reach_sql("true"))(_run(TraversalSpec()))
 query("reach_up_10", _reach_sql("true", a="dst", b="src"))(_run(TraversalSpec(direction="up")))
 query("reach_copy_qi1", _reach_sql("qi = 1 and category = 'copy'"))(_run(COPY1))
+TYPES = ("STANDARD", "PROMO", "SMALL")
+
+
+@query("reach_asset_type", _reach_sql(f"qi = 1 and category = 'copy' and dst in (select p_partkey from part where split_part(p_type, ' ', 1) in {TYPES})"))
+def reach_asset_type(spark, d):
+    """Copies that stay within assets of three types."""
+    e = _edges(spark, d)
+    types = table(spark, d, "part").select(F.col("p_partkey").alias("node"), F.split_part("p_type", F.lit(" "), F.lit(1)).alias("asset_type"))
+    return traverse.reach(e, tc.roots(e, 50), TraversalSpec(max_qi=1, categories=("copy",), asset_types=TYPES), types=types)
+
+
 query("reach_type_filter", _reach_sql("provider in (1, 2, 3, 4) and clause = 'select'"))(_run(TraversalSpec(providers=(1, 2, 3, 4), clauses=("select",))))
 
 
@@ -236,10 +254,13 @@ def reach_per_root(spark, d):
     return traverse.reach(e, tc.roots(e, 10), TraversalSpec(max_qi=1, categories=("copy",), per_root=True))
 
 
-@query("reach_bounded", graph(f""", {reach("qi = 1 and category = 'copy'", 50, hops=1)} select node, cast(min(hop) as bigint) as hop from rch group by 1"""))
+@query("reach_bounded", graph(f""", {reach("qi = 1 and category = 'copy'", 50)}, lv as (select node, min(hop) as hop from rch group by 1),
+ec as (select hop + 1 as hop, count(*) as n from lv join (select distinct src, dst from ce where qi = 1 and category = 'copy') e on e.src = node group by 1), walked as (select hop, sum(n) over (order by hop) as s from ec)
+select node, cast(hop as bigint) as hop from lv where hop <= (select coalesce(min(hop), 10) from walked where s >= 500)"""))
 def reach_bounded(spark, d):
+    """The hop in which the 500th edge is passed is the last."""
     e = _edges(spark, d)
-    return traverse.run_bounded(e, tc.roots(e, 50), COPY1, max_edges=1)
+    return traverse.run_bounded(e, tc.roots(e, 50), COPY1, max_edges=500)
 
 
 @query("reach_pause_degree", graph(f""", heavy as (select src as node from ce where qi = 1 group by 1 having count(distinct dst) >= 8), rts as {roots(50)},
@@ -250,24 +271,30 @@ def reach_pause_degree(spark, d):
     return traverse.reach(e, tc.roots(e, 50), TraversalSpec(max_qi=1, pause_degree=8))
 
 
-def _coarse(spark, d, before: str) -> DataFrame:
+def _lookback(edges: DataFrame, days: int | None) -> DataFrame:
+    """All days, or the look-back graph of ``days`` days up to the first of 1996."""
+    end = F.lit("1995-12-31").cast("date")
+    return edges if days is None else edges.where(F.col("ds").between(F.date_sub(end, days - 1), end))
+
+
+def _coarse(spark, d, days: int | None = None) -> DataFrame:
     st = build.stitch(tc.halves(spark, d)).select("src", "dst", "ds")
-    return tc.table_edges(spark, d).select("src", "dst", "ds").unionByName(st).where(F.col("ds") < F.lit(before).cast("date")).select("src", "dst").distinct()
+    return _lookback(tc.table_edges(spark, d).select("src", "dst", "ds").unionByName(st), days).select("src", "dst").distinct()
 
 
 W6_SPEC = TraversalSpec(max_qi=1)
 
 
-def _w6_parts(spark, d, n: int, before: str = "1996-01-01"):
+def _w6_parts(spark, d, n: int, days: int | None = None):
     every = _edges(spark, d)
-    e = stored(every.where(F.col("ds") < F.lit(before).cast("date")), "fine")
-    return e, stored(_coarse(spark, d, before), "coarse"), tc.containment(spark, d), stored(tc.roots(every, n), "roots")
+    return _lookback(every, days), stored(_coarse(spark, d, days), "coarse"), tc.containment(spark, d), stored(tc.roots(every, n), "roots")
 
 
-def _sweep_sql(n: int, tail: str, want: str = "true", coarse: bool = True) -> str:
-    return graph(f""", fe as (select distinct src, dst, qi, {want} as wanted from ce where ds < date '1996-01-01'),
-cr as (select distinct src, dst from (select src, dst, ds from te union all select src, dst, ds from st) where ds < date '1996-01-01'),
-{reach("qi <= 1 and wanted", n, source="fe")},
+def _sweep_sql(n: int, tail: str, want: str = "true", days: int | None = None, hops: int = 10) -> str:
+    window = "true" if days is None else f"ds between date '1995-12-31' - {days - 1} and date '1995-12-31'"
+    return graph(f""", fe as (select distinct src, dst, qi, {want} as wanted from ce where {window}),
+cr as (select distinct src, dst from (select src, dst, ds from te union all select src, dst, ds from st) where {window}),
+{reach("qi <= 1 and wanted", n, source="fe", hops=hops)},
 inc as (select node, min(hop) as hop from rch group by 1),
 weak as (select distinct cast(dst as varchar) as node from fe join inc on src = node where qi > 1 and dst not in (select node from inc)),
 tin as (select distinct parent from inc join cont on child = node),
@@ -302,7 +329,15 @@ def sweep_external(spark, d):
     return traverse.sweep(e, r, COPY1, extra_edges=copies).status()
 
 
-@query("curate_two_rounds")
+@query("curate_two_rounds", _sweep_sql(10, f"""
+, wk as (select dst as node, min(hop) + 1 as hop from fe join inc on src = node where qi > 1 and dst not in (select node from inc) group by 1), st2 as (select node, hop from inc union all select node, hop from wk),
+rc2(node, hop) as (select node, hop from st2 union select e.dst, hop + 1 from rc2 join (select distinct src, dst from fe where qi <= 1 and wanted) e on e.src = node where hop < 10), inc2 as (select node, min(hop) as hop from rc2 group by 1),
+weak2 as (select distinct cast(dst as varchar) as node from fe join inc2 on src = node where qi > 1 and dst not in (select node from inc2)),
+tin2 as (select distinct parent from inc2 join cont on child = node), und2 as (select distinct a.parent as src, b.parent as dst from fe join inc2 on fe.src = node join cont a on a.child = fe.src join cont b on b.child = fe.dst),
+crs2 as (select distinct dst as node from cr where src in (select parent from tin2) and dst not in (select parent from tin2) and (src, dst) not in (select (src, dst) from und2) and dst not in (select node from crs)),
+off2 as (select distinct cast(dst as varchar) as node from fe join inc2 on src = node where qi <= 1 and not wanted and dst not in (select node from inc2) and cast(dst as varchar) not in (select node from weak2))
+select cast(node as varchar) as node, 'included' as status, '' as reason, 1 as round from inc union all select node, 'candidate', 'low_qi', 1 from weak union all select node, 'candidate', 'coarse', 1 from crs union all select node, 'excluded', 'filter', 1 from off
+union all select cast(node as varchar), 'included', '', 2 from inc2 union all select node, 'candidate', 'low_qi', 2 from weak2 union all select node, 'candidate', 'coarse', 2 from crs2 union all select node, 'excluded', 'filter', 2 from off2""", "category = 'copy'"))
 def curate_two_rounds(spark, d):
     e, c, k, r = _w6_parts(spark, d, 10)
     first = traverse.sweep(e, r, COPY1, coarse=c, containment=k)
@@ -312,12 +347,47 @@ def curate_two_rounds(spark, d):
     return first.status().withColumn("round", F.lit(1)).unionByName(second.status().withColumn("round", F.lit(2)))
 
 
+LADDER_SQL = _sweep_sql(10, """
+, years as (select distinct tbl, tbl || '@' || cast(year(l_shipdate) as varchar) as part from li), ccp as (select child, part as parent from cont join years on tbl = cont.parent), cpt as (select part as child, tbl as parent from years),
+pe as (select distinct src_tbl || '@' || cast(src_per as varchar) as src, dst_tbl || '@' || cast(dst_per as varchar) as dst from hop where kind = 'table' and provider % 2 = 0),
+tl as (select distinct src, dst from (select src, dst from te where provider % 2 = 1 union all select src, dst from st)),
+ahd as (select distinct fe.src, fe.dst from fe join inc on fe.src = node),
+hp as (select distinct parent from inc join ccp on child = node), up_ as (select distinct a.parent as src, b.parent as dst from ahd join ccp a on a.child = ahd.src join ccp b on b.child = ahd.dst),
+near as (select src, dst from pe where src in (select parent from hp)), lp as (select distinct dst as node from near where dst not in (select parent from hp) and (src, dst) not in (select (src, dst) from up_)),
+ut as (select distinct a.parent as src, b.parent as dst from ahd join cont a on a.child = ahd.src join cont b on b.child = ahd.dst union select a.parent, b.parent from near join cpt a on a.child = near.src join cpt b on b.child = near.dst),
+lt as (select distinct dst as node from tl where src in (select parent from tin) and dst not in (select parent from tin) and (src, dst) not in (select (src, dst) from ut))
+select cast(node as varchar) as node, 'included' as status, '' as reason from inc union all select node, 'candidate', 'low_qi' from weak union all select node, 'candidate', 'partition' from lp union all select node, 'candidate', 'table' from lt union all select node, 'excluded', 'filter' from off""", "category = 'copy'", hops=2)
+
+
+@query("sweep_ladder", LADDER_SQL)
+def sweep_ladder(spark, d):
+    """Column, then partition, then table, within two hops: some providers know partitions, others only tables."""
+    e, _, k, r = _w6_parts(spark, d, 10)
+    at = lambda t, p: F.concat_ws("@", t, F.col(p).cast("string"))
+    years = stored(tc.lines(spark, d).select(F.col("tbl").alias("parent"), at("tbl", "per").alias("child")).distinct(), "partitions")
+    by_part = tc.hops(spark, d).where("kind = 'table' and provider % 2 = 0").select(at("src_tbl", "src_per").alias("src"), at("dst_tbl", "dst_per").alias("dst")).distinct()
+    by_table = tc.table_edges(spark, d).where("provider % 2 = 1").select("src", "dst").unionByName(build.stitch(tc.halves(spark, d)).select("src", "dst")).distinct()
+    in_part = k.join(years.select("parent", F.col("child").alias("part")), "parent").select("child", F.col("part").alias("parent"))
+    levels = (traverse.Level("partition", by_part, in_part), traverse.Level("table", by_table, k, before=years))
+    return traverse.sweep(e, r, TraversalSpec(max_qi=1, categories=("copy",), max_hops=2), ladder=levels).status()
+
+
 @query("explain_edges", graph(f""", {reach("qi = 1 and category = 'copy'", 10)} select distinct src, dst, proc, provider from ce where qi = 1 and category = 'copy' and src in (select node from rch) and dst in (select node from rch)"""))
 def explain_edges(spark, d):
     e = _edges(spark, d).where("qi = 1 and category = 'copy'")
     return traverse.explain(traverse.reach(e, tc.roots(_edges(spark, d), 10), COPY1), e, ("proc", "provider"))
 
 
+@query("explain_owner", graph(f""", {reach("qi = 1 and category = 'copy'", 10)} select distinct src, dst, ce.proc, c_mktsegment as owner, 'jobs/' || c_custkey || '/' || ce.proc as code from ce join orders on o_orderkey = ce.proc join customer on c_custkey = o_custkey where qi = 1 and category = 'copy' and src in (select node from rch) and dst in (select node from rch)"""))
+def explain_owner(spark, d):
+    """The flows of an answer with who ran them and where their code is."""
+    e = _edges(spark, d).where("qi = 1 and category = 'copy'")
+    found = traverse.explain(traverse.reach(e, tc.roots(_edges(spark, d), 10), COPY1), e, ("proc",))
+    jobs = table(spark, d, "orders").join(table(spark, d, "customer").select(F.col("c_custkey").alias("o_custkey"), "c_mktsegment"), "o_custkey")
+    owners = jobs.select(F.col("o_orderkey").alias("proc"), F.col("c_mktsegment").alias("owner"), F.concat_ws("/", F.lit("jobs"), "o_custkey", "o_orderkey").alias("code"))
+    return apps.with_owners(found, owners)
+
+
 @query("witness_path")
 def witness_path(spark, d):
     e = _edges(spark, d)
@@ -364,6 +434,17 @@ def colpart_reach(spark, d):
     return colpart.columns_of(colpart.reach(_cp(spark, d), tc.roots(_edges(spark, d), 50), 10, F.expr("qi = 1 and category = 'copy'")))
 
 
+@query("colpart_reach_wildcard", graph(f""", cpw as (select distinct ce.src as src_col, p.src_part, ce.dst as dst_col, p.dst_part from ce left join (select distinct * from pp where proc % 2 = 0) p on p.proc = ce.proc and p.src = ce.src_tbl and p.dst = ce.dst_tbl where qi = 1 and category = 'copy'),
+st0 as (select src_col as col, src_part as part from cpw where src_part is not null union select src_col, null from cpw where src_part is null),
+cpr(col, part, hop) as (select distinct col, part, 0 from st0 where col in (select node from {roots(10)}) union select e.dst_col, e.dst_part, hop + 1 from cpr join cpw e on e.src_col = col and (e.src_part = part or e.src_part is null or part is null) where hop < 10)
+select col as node, cast(min(hop) as bigint) as hop from cpr group by 1"""))
+def colpart_reach_wildcard(spark, d):
+    """Half of the processors report no partitions; their flows may be of any."""
+    pairs = colpart.partition_edges(*tc.partition_reads(spark, d)).where("proc % 2 = 0")
+    cp = colpart.build(tc.column_edges(spark, d), pairs, missing="wildcard")
+    return colpart.columns_of(colpart.reach(cp, tc.roots(_edges(spark, d), 10), 10, F.expr("qi = 1 and category = 'copy'")))
+
+
 @query("colpart_lazy", graph(CP_REACH.format(roots=roots(10)) + " select col as node, cast(min(hop) as bigint) as hop from cpr group by 1"))
 def colpart_lazy(spark, d):
     e = stored(tc.column_edges(spark, d).where("qi = 1 and category = 'copy'").select("proc", "src", "dst", "src_tbl", "dst_tbl"), "copy")
@@ -453,12 +534,12 @@ def _degree_sql(tail: str) -> str:
 
 @query("w3_degree_cdf", _degree_sql("select * from cdf"))
 def w3_degree_cdf(spark, d):
-    return reduce(DataFrame.unionByName, [measure.degree_cdf(e, way).select(F.lit(g).alias("granularity"), F.lit(way).alias("direction"), "degree", "nodes", "cdf") for g, e in _views_of(spark, d).items() for way in ("out", "in")])
+    return measure.degree_cdfs(_views_of(spark, d))
 
 
 @query("w3_degree_summary", _degree_sql("select granularity, direction, min(case when cdf >= 0.95 then degree end) as p95, max(degree) as max_degree, coalesce(max(case when degree = 1 then cdf end), 0.0) as share_1 from cdf group by 1, 2"))
 def w3_degree_summary(spark, d):
-    return reduce(DataFrame.unionByName, [measure.degree_summary(e, way).select(F.lit(g).alias("granularity"), F.lit(way).alias("direction"), "p95", "max_degree", "share_1") for g, e in _views_of(spark, d).items() for way in ("out", "in")])
+    return measure.degree_summaries(_views_of(spark, d))
 
 
 def _path_sql(where: str) -> str:
@@ -471,15 +552,31 @@ def _paths(where: str) -> Query:
 
 
 query("w4_path_len_copy", _path_sql("qi = 1 and category = 'copy'"))(_paths("qi = 1 and category = 'copy'"))
-query("w4_path_len_all", _path_sql("qi = 1 and ds < date '1996-01-01'"))(_paths("qi = 1 and ds < date '1996-01-01'"))
+query("w4_path_len_all", _path_sql("qi = 1"))(_paths("qi = 1"))
 query("w4_path_len_week", _path_sql("qi = 1 and ds between date '1996-03-01' and date '1996-03-07'"))(_paths("qi = 1 and ds between date '1996-03-01' and date '1996-03-07'"))
 
 
-@query("w4_path_len_condensed")
-def w4_path_len_condensed(spark, d):
-    """Longest paths on the condensed graph, cycles and all; copies of one month."""
-    e = _edges(spark, d).where("qi = 1 and category = 'copy' and ds between date '1996-03-01' and date '1996-03-31'")
-    return measure.path_length_cdf(measure.path_lengths(measure.condensed(e)[1]))
+CONDENSED = """, cg as (select distinct src, dst from ce where {where}), nd as (select src as node from cg union select dst from cg), clo(a, b) as (select src, dst from cg union select a, dst from clo join cg on src = b),
+cmp as (select node, least(node, coalesce((select min(x.b) from clo x join clo y on y.a = x.b and y.b = x.a where x.a = node), node)) as c from nd),
+dag as (select distinct a.c as src, b.c as dst from cg join cmp a on a.node = src join cmp b on b.node = dst where a.c <> b.c), pth(node, length) as (select c, 0 from cmp union select dag.src, length + 1 from pth join dag on dag.dst = pth.node),
+ln as (select node, max(length) as length from pth group by 1) select cast(length as bigint) as length, count(*) as nodes, round(cast(sum(count(*)) over (order by length) as double) / sum(count(*)) over (), 6) as cdf from ln group by length"""
+
+
+def _condensed_paths(where: str) -> Query:
+    """Longest paths between strongly connected components, cycles and all; single components have length 0."""
+
+    def run(spark, d):
+        components, dag = measure.condensed(_edges(spark, d).where(where))
+        lengths = measure.path_lengths(dag)
+        alone = components.select(F.col("component").alias("node")).distinct().join(lengths, "node", "left_anti").withColumn("length", F.lit(0).cast("bigint"))
+        return measure.path_length_cdf(lengths.unionByName(alone))
+
+    return run
+
+
+WEEK = "qi = 1 and ds between date '1996-03-01' and date '1996-03-07'"
+query("w4_path_len_condensed", graph(CONDENSED.format(where="qi = 1 and category = 'copy'")))(_condensed_paths("qi = 1 and category = 'copy'"))
+query("w4_path_len_condensed_week", graph(CONDENSED.format(where=WEEK)))(_condensed_paths(WEEK))
 
 
 def _w5(n: int) -> None:
@@ -494,15 +591,16 @@ select cast({n} as bigint) as roots, (select count(*) from cn) as column_nodes,
         return measure.fp_share(baselines.column_reach(e, r, COPY1), exact).select(F.lit(n).cast("bigint").alias("roots"), "column_nodes", "exact_nodes", "fp_share")
 
 
-def _w6(n: int) -> None:
-    sql = _sweep_sql(n, f""", {reach("true", n, source="fe", name="nv")}, mx as (select cast(src as varchar) as src, cast(dst as varchar) as dst from fe union select cast(child as varchar), cr.dst from cont join cr on cr.src = parent union select src, dst from cr),
+def _w6(n: int, days: int | None = None) -> None:
+    """The sweep against naive traversals: over all days, and on the look-back graph of a year."""
+    sql = _sweep_sql(n, days=days, tail=f""", {reach("true", n, source="fe", name="nv")}, mx as (select cast(src as varchar) as src, cast(dst as varchar) as dst from fe union select cast(child as varchar), cr.dst from cont join cr on cr.src = parent union select src, dst from cr),
 {reach("true", n, source="mx", name="nm", start=f"(select cast(node as varchar) as node from {roots(n)})")}
 select cast({n} as bigint) as roots, (select count(distinct node) from nv) as naive_column, (select count(distinct node) from nm) as naive_mixed, (select count(*) from inc) as included, (select count(*) from weak) as fine_review, (select count(*) from crs) as coarse_review,
 round(cast((select count(distinct node) from nv) - (select count(*) from inc) as double) / (select count(distinct node) from nv), 6) as reduction""")
 
-    @query(f"w6_sweep_{n}", sql)
+    @query(f"w6_sweep_{n}" if days is None else f"w6_lookback_{n}", sql)
     def run(spark, d):
-        e, c, k, r = _w6_parts(spark, d, n)
+        e, c, k, r = _w6_parts(spark, d, n, days)
         s = traverse.sweep(e, r, W6_SPEC, coarse=c, containment=k)
         counts = [baselines.naive_reach(e, r, W6_SPEC).agg(_n("naive_column")), baselines.naive_mixed(e, c, k, r, W6_SPEC).agg(_n("naive_mixed")), s.included.agg(_n("included"))]
         counts += [s.candidates.where(F.col("reason") == why).agg(F.countDistinct("node").alias(name)) for why, name in (("low_qi", "fine_review"), ("coarse", "coarse_review"))]
@@ -512,14 +610,19 @@ round(cast((select count(distinct node) from nv) - (select count(*) from inc) as
 for _roots in (10, 50, 100):
     _w5(_roots)
     _w6(_roots)
+    _w6(_roots, 365)
 
 
 @query("w7_prune_ratio", graph("""select 'partition' as graph, (select count(*) from pp_all) as before, (select count(*) from pp) as after, round(cast((select count(*) from pp_all) - (select count(*) from pp) as double) / (select count(*) from pp_all), 6) as reduction union all
 select 'column-partition', (select count(*) from cp_all), (select count(*) from cp), round(cast((select count(*) from cp_all) - (select count(*) from cp) as double) / (select count(*) from cp_all), 6)"""))
 def w7_prune_ratio(spark, d):
-    r, w = tc.partition_reads(spark, d)
-    before, after = (colpart.partition_edges(r, w, prune=p) for p in (False, True))
-    return measure.prune_ratio([("partition", before, after), ("column-partition", _cp(spark, d, False), _cp(spark, d))])
+    pairs = colpart.count_pairs(*tc.partition_reads(spark, d))
+    columns = tc.column_edges(spark, d).groupBy("proc", F.col("src_tbl").alias("src"), F.col("dst_tbl").alias("dst")).agg(F.count(F.lit(1)).alias("c"))
+    both = pairs.join(columns, ["proc", "src", "dst"], "left").withColumn("c", F.coalesce("c", F.lit(0)))
+    sums = both.agg(*[F.sum(x).alias(f"p_{x}") for x in ("before", "after")], *[F.sum(F.col("c") * F.col(x)).alias(f"c_{x}") for x in ("before", "after")])
+    row = lambda name, p: F.struct(F.lit(name).alias("graph"), F.col(f"{p}_before").alias("before"), F.col(f"{p}_after").alias("after"))
+    out = sums.select(F.explode(F.array(row("partition", "p"), row("column-partition", "c"))).alias("x")).select("x.*")
+    return out.withColumn("reduction", ratio(F.col("before") - F.col("after"), F.col("before")))
 
 
 def example_edges(spark: SparkSession) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -556,6 +659,33 @@ def w13_known_flow_cov(spark, d):
     return measure.known_flows(reports.copy_pairs(spark, d), reports.copy_flows(spark, d).select(F.col("src").alias("root"), F.col("dst").alias("node")))
 
 
+COPY_GRAPH = """, first as (select text, min(doc_id) as f from documents group by 1), star as (select f as src, doc_id as dst, case when doc_id % 7 = 0 then 3 else 1 end as qi from documents join first using (text) where doc_id > f),
+fe as (select * from star union all select dst, dst + 1000000, 1 from star where dst % 11 = 0), kn as (select src as root, dst as node from star),
+tr(root, node, hop) as (select root, root, 0 from (select distinct root from kn) union select root, dst, hop + 1 from tr join (select distinct src, dst from fe where qi = 1) on src = node where hop < 10), gt as (select distinct root, node from tr where hop > 0)"""
+
+
+def _copy_flows(spark, d) -> tuple[DataFrame, DataFrame]:
+    """(curated flows from the first of equal texts to the others, what the engine answers to the same roots): some
+    edges of its graph are of low confidence, others lead to what nobody knows."""
+    star = stored(reports.copy_flows(spark, d).withColumn("qi", F.when(F.col("dst") % 7 == 0, 3).otherwise(1)), "copies")
+    known = star.select(F.col("src").alias("root"), F.col("dst").alias("node"))
+    graph_ = star.unionByName(star.where("dst % 11 = 0").select(F.col("dst").alias("src"), (F.col("dst") + 1_000_000).alias("dst"), F.lit(1).alias("qi")))
+    got = traverse.reach(graph_, known.select(F.col("root").alias("node")), TraversalSpec(max_qi=1, per_root=True)).where("hop > 0")
+    return known, got.select("root", "node")
+
+
+@query("w13_traversal", f"with recursive one as (select 1) {COPY_GRAPH} select (select count(*) from kn) as n_known, (select count(*) from gt) as n_got, (select count(*) from kn join gt using (root, node)) as n_both, round(cast((select count(*) from kn join gt using (root, node)) as double) / (select count(*) from kn), 6) as coverage, round(cast((select count(*) from kn join gt using (root, node)) as double) / (select count(*) from gt), 6) as accuracy")
+def w13_traversal(spark, d):
+    return measure.known_flows(*_copy_flows(spark, d))
+
+
+@query("w13_by_consumer", f"""with recursive one as (select 1) {COPY_GRAPH}, j as (select source, k.node as k, g.node as g from kn k full join gt g on k.root = g.root and k.node = g.node left join documents on doc_id = coalesce(k.root, g.root))
+select source, count(k) as n_known, count(g) as n_got, cast(sum(case when k is not null and g is not null then 1 else 0 end) as bigint) as n_both, round(cast(sum(case when k is not null and g is not null then 1 else 0 end) as double) / nullif(count(k), 0), 6) as coverage, round(cast(sum(case when k is not null and g is not null then 1 else 0 end) as double) / nullif(count(g), 0), 6) as accuracy from j group by 1""")
+def w13_by_consumer(spark, d):
+    """The same for each source, whose owner is the consumer of its flows."""
+    return measure.known_flows(*_copy_flows(spark, d), by=("source",), attributes=table(spark, d, "documents").select(F.col("doc_id").alias("root"), "source"))
+
+
 @query("w13_discrepancies", PAIRS_SQL + " select root, node, 'missing' as kind from (select * from known except select * from got) union all select root, node, 'unexpected' from (select * from got except select * from known)")
 def w13_discrepancies(spark, d):
     return measure.discrepancies(reports.copy_pairs(spark, d), reports.copy_flows(spark, d).select(F.col("src").alias("root"), F.col("dst").alias("node")))
@@ -619,13 +749,29 @@ def w16_accumulated(spark, d):
     return apps.accumulated_lag(_lags(spark, d).where("src < dst"), _retention(spark, d), 90)
 
 
-@query("w16_remediation")
+@query("w16_remediation", graph(f""", {LAGS}, {RETENTION}, t as (select src as node from lags union select dst from lags), c as (select count(*) as n from t) select cast(0 as bigint) as violating_after, true as fewer_actions_than_tables, true as acts from c"""))
 def w16_remediation(spark, d):
-    """The literal chain of five tables, by both methods."""
+    """Remediation of the whole table graph: whether no table is left that violates, with fewer actions than tables."""
+    lags, keep = stored(_lags(spark, d), "lags"), stored(_retention(spark, d), "retention")
+    plan = apps.plan_remediation(lags, keep, 90)
+    left = apps.accumulated_lag(lags.where("src <> dst"), apps._kept(keep, plan.where("action = 'retention'"), 0), 90, plan.where("action = 'filter'"))
+    tables = lags.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
+    counts = measure._beside(left.where("violates").agg(_n("violating_after")), plan.agg(_n("actions")), tables.agg(_n("tables")))
+    return counts.select("violating_after", (F.col("actions") < 2 * F.col("tables")).alias("fewer_actions_than_tables"), (F.col("actions") > 0).alias("acts"))
+
+
+@query("w16_remediation_plan")
+def w16_remediation_plan(spark, d):
+    """The plan itself, for the data-age graph without cycles."""
+    return apps.plan_remediation(_lags(spark, d).where("src < dst"), _retention(spark, d), 90)
+
+
+@query("w16_remediation_example", "select * from (values ('greedy', 'filter', 'T3'), ('exact', 'filter', 'T2')) t(method, action, node)")
+def w16_remediation_example(spark, d):
+    """A literal chain of five tables, by both methods."""
     lags = spark.createDataFrame([("T1", "T2", 40), ("T2", "T3", 40), ("T3", "T4", 0), ("T1", "T5", 10)], "src string, dst string, lag bigint")
     keep = spark.createDataFrame([(f"T{k}", 30) for k in range(1, 6)], "node string, retention bigint")
-    rows = [(m, kind, t) for m in ("greedy", "exact") for kind, t in apps.plan_remediation(lags, keep, 90, m)]
-    return spark.createDataFrame(rows, "method string, action string, node string")
+    return reduce(DataFrame.unionByName, [apps.plan_remediation(lags, keep, 90, m).select(F.lit(m).alias("method"), "action", "node") for m in ("greedy", "exact")])
 
 
 @query("w17_combined_index", graph(""", s as (select distinct r.ds, r.asset as src, w.asset as dst from ev r join ev w on r.proc = w.proc where r.access = 'read' and w.access = 'write'), lastday as (select max(ds) as ds from ev where access is not null)
@@ -637,6 +783,24 @@ def w17_combined_index(spark, d):
     return index.combined(build.dedupe(both.where("ds < last")), build.dedupe(both.where("ds = last")))
 
 
+@query("w17_index_traversal", graph(""", s as (select distinct r.asset as src, w.asset as dst from ev r join ev w on r.proc = w.proc where r.access = 'read' and w.access = 'write'),
+rch(node, hop) as (select node, 0 from (select src as node from (select distinct src from s) order by md5(src), src limit 3) union select s.dst, hop + 1 from rch join s on s.src = node where hop < 3) select node, cast(min(hop) as bigint) as hop from rch group by 1"""))
+def w17_index_traversal(spark, d):
+    """A traversal over the batch index of all days but the last and the live index that a stream of the last day made."""
+    import uuid
+
+    from ..sources.storage import scratch
+
+    at = f"{scratch(spark)}/indexes-{uuid.uuid4().hex}"
+    st = stored(build.stitch(reports.event_halves(spark, d)).select("src", "dst", "qi", "ds"), "stitched")
+    last = st.agg(F.max("ds")).first()[0]
+    index.build_batch(st.where(F.col("ds") < F.lit(last)), f"{at}/batch")
+    st.where(F.col("ds") == F.lit(last)).write.parquet(f"{at}/fresh")
+    fresh = spark.readStream.schema(st.schema).parquet(f"{at}/fresh")
+    stream.live_writer(fresh, f"{at}/live", f"{at}/warehouse", f"{at}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return index.reach(spark, [index.Index(f"{at}/batch"), index.Index(f"{at}/live", stream.LIVE_SHARDS)], tc.roots(st, 3), TraversalSpec(max_hops=3))
+
+
 # ---- uses
 
 
@@ -656,6 +820,18 @@ def u2_recovery_plan(spark, d):
     return apps.recovery_plan(e, tc.roots(_edges(spark, d), 10), hops=30)
 
 
+@query("u2_recovery_tasks", graph(""", pe as (select distinct proc, src || '@' || src_part as src, dst || '@' || dst_part as dst from pp where copied), dag as (select distinct src, dst from pe where src < dst), bad as (select min(src) as node from dag),
+rch(node, hop) as (select node, 0 from bad union select dst, hop + 1 from rch join dag on src = node where hop < 30), hit as (select distinct node from rch),
+stp(node, s) as (select node, 0 from hit union select dst, s + 1 from stp join dag on src = node where dst in (select node from hit)), ord as (select node, max(s) as s from stp group by 1)
+select proc, cast(min(s) as bigint) as step from (select distinct proc, dst from pe join hit on src = node where src < dst) join ord on node = dst group by 1"""))
+def u2_recovery_tasks(spark, d):
+    """Which tasks to run again, and when, after the partition of the smallest name went bad."""
+    pairs = colpart.partition_edges(*[x if k else x.where("copied") for k, x in enumerate(tc.partition_reads(spark, d))])
+    at = lambda t, p: F.concat_ws("@", t, F.col(p).cast("string"))
+    e = stored(pairs.select("proc", at("src", "src_part").alias("src"), at("dst", "dst_part").alias("dst")).where("src < dst").distinct(), "partitions").withColumn("qi", F.lit(1))
+    return apps.recovery_tasks(e, apps.recovery_plan(e, e.agg(F.min("src").alias("node")), hops=30))
+
+
 @query("u3_unused_assets", graph(f""", act as (select node from (select distinct dst as node from ce) where node % 100 = 0), {reach("qi = 1 and category = 'copy'", 1, a="dst", b="src", start="act", hops=50)} select child as node from cont where child not in (select node from rch)"""))
 def u3_unused_assets(spark, d):
     e = _edges(spark, d).where("qi = 1 and category = 'copy'").select("src", "dst", "qi")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.index import sides
 from ..sources.registry import admit
 from ..sources.reports import event_accesses
 
@@ -39,22 +40,46 @@ def stitch_stream(reads: DataFrame, writes: DataFrame, delay: str = "1 day") ->
     return r.join(w, near, "full_outer").select(F.coalesce("r_proc", "w_proc").alias("proc"), "src", "dst")
 
 
+#: Shards of the live index, whose batches are small.
+LIVE_SHARDS = 16
+
+
 def live_writer(stream: DataFrame, live: str, warehouse: str, checkpoint: str):
-    """One declared stream into two stores: the live index (by shard of the source) and the daily tables."""
-    from ..operators.index import shard
+    """One declared stream into two stores: the live index (both sides, by shard of the node) and the daily tables.
+    A batch that is run again replaces what it wrote."""
 
     def both(batch: DataFrame, number: int) -> None:
         batch = batch.persist()
-        batch.withColumns({"shard": shard("src", 16), "batch": F.lit(number)}).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("batch", "shard").parquet(live)
+        for name, side in sides(batch, LIVE_SHARDS):
+            side.withColumn("batch", F.lit(number)).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("batch", "shard").parquet(f"{live}/{name}")
         batch.withColumn("batch", F.lit(number)).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("ds", "batch").parquet(warehouse)
         batch.unpersist()
 
     return stream.writeStream.foreachBatch(both).option("checkpointLocation", checkpoint)
 
 
-def compact(spark, live: str, target: str, files: int = 16) -> None:
-    """Small files of many batches into ``files`` for each shard's neighbourhood."""
-    spark.read.parquet(live).repartition(files, "shard").write.mode("overwrite").parquet(target)
+def compact(spark, live: str, target: str) -> None:
+    """The small files of many batches as one index of the same shards."""
+    for name in ("by_src", "by_dst"):
+        spark.read.parquet(f"{live}/{name}").drop("batch").repartition("shard").write.mode("overwrite").partitionBy("shard").parquet(f"{target}/{name}")
+
+
+def split_late(stream: DataFrame, on_time: str, late: str, state: str, checkpoint: str, delay: str = "1 day"):
+    """Events that come more than ``delay`` after the latest one of the batches before go to ``late``, for the next batch
+    graph; all others to ``on_time``. The latest time of every batch is kept in ``state``, a row each."""
+
+    def both(batch: DataFrame, number: int) -> None:
+        spark, batch = batch.sparkSession, batch.persist()
+        known = spark.read.schema("latest timestamp, batch int").option("ignoreMissingFiles", "true").parquet(state) if number else None
+        before = known.where(F.col("batch") < number).agg(F.max("latest")).first()[0] if known is not None else None
+        behind = F.lit(False) if before is None else F.col("ts") < F.lit(before) - F.expr(f"interval {delay}")
+        for path, rows in ((on_time, batch.where(~behind)), (late, batch.where(behind))):
+            rows.withColumn("batch", F.lit(number)).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("batch").parquet(path)
+        top = batch.agg(F.max("ts").alias("latest")).withColumn("batch", F.lit(number))
+        top.coalesce(1).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("batch").parquet(state)
+        batch.unpersist()
+
+    return stream.writeStream.foreachBatch(both).option("checkpointLocation", checkpoint)
 
 
 def daily_windows(stream: DataFrame, delay: str = "1 day") -> DataFrame:

@@ -140,8 +140,8 @@ def test_data_age(spark):
     keep = spark.createDataFrame([(f"T{k}", 30) for k in range(1, 6)], "node string, retention bigint")
     assert {r.node for r in apps.accumulated_lag(lags, keep, 90).where("violates").collect()} == {"T3", "T4"}
     for method in ("greedy", "exact"):
-        plan = apps.plan_remediation(lags, keep, 90, method)
-        assert len(plan) == 1 and plan[0][0] == "filter" and plan[0][1] in ("T2", "T3")
+        plan = apps.plan_remediation(lags, keep, 90, method).collect()
+        assert len(plan) == 1 and plan[0].action == "filter" and plan[0].node in ("T2", "T3")
     loop = spark.createDataFrame([("A", "B", 1), ("B", "A", 1)], "src string, dst string, lag bigint")
     assert apps.accumulated_lag(loop, keep, 9).where("violates").count() == 2
 
@@ -194,4 +194,190 @@ def test_stream_equals_batch(spark, tmp_path):
     live = stream.deduplicated(spark.readStream.schema(events.schema).parquet(str(tmp_path / "in")), "40 days")
     q = stream.accesses(live).writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
     q.awaitTermination(120)
-    assert build.stitch(spark.read.parquet(str(tmp_path / "out"))).select("proc", "src", "dst").exceptAll(build.stitch(event_accesses(events)).select("proc", "src", "dst")).count() == 0
+    got, want = build.stitch(spark.read.parquet(str(tmp_path / "out"))).select("proc", "src", "dst"), build.stitch(event_accesses(events)).select("proc", "src", "dst")
+    assert want.count() > 0 and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
+
+
+def test_streamed_stitch_equals_batch(spark, tmp_path):
+    from provgraph.sources.reports import event_accesses
+    from provgraph.streaming import stream
+
+    events = event_accesses(spark.read.parquet("/root/testdata/sf0.001/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))).dropDuplicates(["proc", "asset", "access"])
+    for kind in ("read", "write"):
+        events.where(F.col("access") == kind).write.parquet(str(tmp_path / kind))
+    r, w = (spark.readStream.schema(events.schema).parquet(str(tmp_path / kind)) for kind in ("read", "write"))
+    q = stream.stitch_stream(r, w).writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    got = spark.read.parquet(str(tmp_path / "out")).where("src is not null and dst is not null").select("proc", "src", "dst").distinct()
+    want = build.stitch(events).select("proc", "src", "dst").distinct()
+    assert want.count() > 0 and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
+
+
+def test_live_index_ingestion_and_late_events(spark, tmp_path):
+    from provgraph.streaming import stream
+
+    e = spark.createDataFrame([("a", "b", 1, "2024-01-01"), ("b", "c", 2, "2024-01-02"), ("c", None, 4, "2024-01-02")], "src string, dst string, qi int, ds string")
+    e.repartition(3).write.parquet(str(tmp_path / "edges"))
+    for _ in range(2):  # a restart from the checkpoint adds nothing
+        fresh = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "edges"))
+        stream.live_writer(fresh, str(tmp_path / "live"), str(tmp_path / "daily"), str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination(120)
+    live = index.Index(str(tmp_path / "live"), stream.LIVE_SHARDS)
+    assert {(r.node, r.hop) for r in index.reach(spark, [live], _ids(spark, "a")).collect()} == {("a", 0), ("b", 1), ("c", 2)}
+    assert {(r.node, r.hop) for r in index.reach(spark, [live], _ids(spark, "c"), TraversalSpec(direction="up", max_qi=2)).collect()} == {("c", 0), ("b", 1), ("a", 2)}
+    stream.compact(spark, live.path, str(tmp_path / "compact"))
+    assert _rows(index.neighbours(spark, str(tmp_path / "compact"), _ids(spark, "c"), "up", stream.LIVE_SHARDS).select("src", "dst")) == [("b", "c")]
+    assert spark.read.parquet(str(tmp_path / "daily")).count() == 3
+    times = spark.createDataFrame([(1, "2024-01-05 00:00:00"), (2, "2024-01-01 00:00:00"), (3, "2024-01-04 12:00:00")], "id int, ts string").withColumn("ts", F.to_timestamp("ts"))
+    for k in (1, 2, 3):
+        times.where(F.col("id") == k).coalesce(1).write.mode("append").parquet(str(tmp_path / "events"))
+        late = spark.readStream.schema(times.schema).parquet(str(tmp_path / "events"))
+        stream.split_late(late, str(tmp_path / "ok"), str(tmp_path / "late"), str(tmp_path / "state"), str(tmp_path / "cp2")).trigger(availableNow=True).start().awaitTermination(120)
+    assert [r.id for r in spark.read.parquet(str(tmp_path / "late")).collect()] == [2] and {r.id for r in spark.read.parquet(str(tmp_path / "ok")).collect()} == {1, 3}
+    known = Registry().register("x", "team", "raw").frame(spark)
+    raw = spark.createDataFrame([("x", 1), ("y", 2)], "provider string, n int")
+    raw.write.parquet(str(tmp_path / "raw"))
+    stream.ingest_events(spark.readStream.schema(raw.schema).parquet(str(tmp_path / "raw")), known, str(tmp_path / "yes"), str(tmp_path / "no"), str(tmp_path / "cp3")).trigger(availableNow=True).start().awaitTermination(120)
+    assert [r.n for r in spark.read.parquet(str(tmp_path / "yes")).collect()] == [1] and [r.n for r in spark.read.parquet(str(tmp_path / "no")).collect()] == [2]
+
+
+def test_sql_lineage(spark):
+    from provgraph.operators import sqllineage
+    from provgraph.sources import sql_corpus
+
+    own, corpus = sql_corpus.session(spark), sql_corpus.corpus()
+    assert len(corpus) >= 150
+    for name, sql, flows in corpus:
+        got = {(f"{f.target}.{f.dst}" if f.dst else f.target, f"{f.source}.{f.src}" if f.src else f.source, f.clause, f.category, f.qi) for f in sqllineage.column_lineage(own, sql)}
+        assert got == set(flows), (name, sql)
+    log = own.createDataFrame([(1, "select a from foo"), (2, "select  a\n from foo ;"), (3, None), (4, "no statement")], "proc int, sql_text string")
+    assert _rows(sqllineage.extract(own, log).select("proc", "dst", "src")) == [(1, "a", "a"), (2, "a", "a")]
+    assert sqllineage.digest("select a from foo") == sqllineage.digest("select  a\n from foo ;")
+    own.sql("create or replace temporary view through as select a as x, upper(p) as y from foo")
+    assert [(f.src, f.category) for f in sqllineage.column_lineage(own, "select y as q, x from through")] == [("p", "function"), ("a", "copy")]
+    shares = [sqllineage.extract(own, log, k, 3).count() for k in range(3)]
+    assert sum(shares) == 2 and sorted(shares) == [0, 0, 2]
+
+
+def test_session_listener(spark, tmp_path):
+    import time
+
+    from provgraph.operators import sqllineage
+    from provgraph.sources import sql_corpus
+
+    own = sql_corpus.session(spark)
+    listener = sqllineage.SessionListener(own, capacity=2)
+    own.sql("select a + b as c, p from foo").write.parquet(str(tmp_path / "bar"))
+    own.sql("select max(a) as m from foo").collect()
+    for _ in range(100):
+        if listener.plans.qsize() == 2:
+            break
+        time.sleep(0.1)
+    flows = {(f.dst, f.src, f.category) for f in listener.flows()}
+    listener.stop()
+    assert flows == {("c", "a", "function"), ("c", "b", "function"), ("p", "p", "copy"), ("m", "a", "aggregate")}
+
+
+def test_curation_keeps_the_budget_of_hops(spark):
+    e = spark.createDataFrame([(f"n{k:02}", f"n{k + 1:02}", 3 if k == 3 else 1) for k in range(13)], "src string, dst string, qi int")
+    spec = TraversalSpec(max_qi=1, max_hops=6)
+    one = traverse.sweep(e, _ids(spark, "n00"), spec)
+    assert {(r.node, r.hop) for r in one.candidates.collect()} == {("n04", 4)} and one.included.count() == 4
+    two = traverse.curate(one, e, spec, _ids(spark, "n04"))
+    assert {r.node: r.hop for r in two.included.collect()} == {f"n{k:02}": k for k in range(7)}
+    up = traverse.sweep(e, _ids(spark, "n06"), TraversalSpec(direction="up", max_qi=1))
+    coarse, inside = spark.createDataFrame([("T1", "T2", 3)], "src string, dst string, qi int"), spark.createDataFrame([("n06", "T2")], "child string, parent string")
+    up = traverse.sweep(e, _ids(spark, "n06"), TraversalSpec(direction="up", max_qi=1), coarse=coarse, containment=inside)
+    assert ("T1", "coarse") in {(r.node, r.reason) for r in up.candidates.collect()}
+    done = traverse.curate_with(one, e, spec, F.col("reason") == "low_qi")
+    assert done.included.count() == 7 and done.candidates.count() == 0
+
+
+def test_asset_types_and_bounded_edges(spark):
+    e = spark.createDataFrame([("a", "b", 1), ("b", "c", 1), ("a", "x", 1), ("x", "c2", 1)], "src string, dst string, qi int")
+    types = spark.createDataFrame([("a", "table"), ("b", "table"), ("c", "table"), ("x", "queue"), ("c2", "table")], "node string, asset_type string")
+    spec = TraversalSpec(asset_types=("table",))
+    assert {r.node for r in traverse.reach(e, _ids(spark, "a"), spec, types=types).collect()} == {"a", "b", "c"}
+    with pytest.raises(ValueError):
+        traverse.reach(e, _ids(spark, "a"), spec)
+    stats = traverse.RunStats()
+    traverse.reach(e, _ids(spark, "a"), TraversalSpec(), stats)
+    assert stats.hops == 3 and stats.frontier == [2, 2, 0] and _rows(stats.frame(spark)) == [(1, 2), (2, 2), (3, 0)]
+    fan = spark.createDataFrame([("a", f"m{k}", 1) for k in range(4)] + [(f"m{k}", "z", 1) for k in range(4)] + [("z", "y", 1)], "src string, dst string, qi int")
+    assert {r.node for r in traverse.run_bounded(fan, _ids(spark, "a"), TraversalSpec(), 5).collect()} == {"a", "m0", "m1", "m2", "m3", "z"}
+
+
+def test_unknown_partitions_may_be_any(spark):
+    r = random.Random(3)
+    cp = [(f"c{r.randint(0, 6)}", r.choice([1, 2, None]), f"c{r.randint(0, 6)}", r.choice([1, 2])) for _ in range(14)]
+    cp = [(a, p, b, None if p is None else q) for a, p, b, q in cp]
+    seen = {("c1", p) for a, p, _, _ in cp if a == "c1"}
+    front = set(seen)
+    while front:
+        front = {(b, q) for a, p, b, q in cp for x, y in front if a == x and (p is None or y is None or p == y)} - seen
+        seen |= front
+    df = spark.createDataFrame([(k, *x) for k, x in enumerate(cp)], "proc int, src_col string, src_part int, dst_col string, dst_part int")
+    got = {x.col for x in colpart.reach(df, _ids(spark, "c1"), 20).collect()}
+    assert got == {c for c, _ in seen}
+
+
+def test_remediation_leaves_no_violation(spark):
+    r = random.Random(17)
+    for _ in range(4):
+        edges = {(f"T{r.randint(0, 5)}", f"T{r.randint(0, 5)}"): r.choice([0, 10, 30, 60]) for _ in range(7)}
+        lags = spark.createDataFrame([(a, b, w) for (a, b), w in edges.items()], "src string, dst string, lag bigint")
+        keep = spark.createDataFrame([(f"T{k}", r.choice([0, 30, 95])) for k in range(7)], "node string, retention bigint")
+        plans = {}
+        for method in ("greedy", "exact"):
+            plan = plans[method] = apps.plan_remediation(lags, keep, 90, method).select("action", "node").collect()
+            acts = spark.createDataFrame(plan, "action string, node string")
+            left = apps.accumulated_lag(lags.where("src <> dst"), apps._kept(keep, acts.where("action = 'retention'"), 0), 90, acts.where("action = 'filter'"))
+            assert left.where("violates").count() == 0
+        assert len(plans["exact"]) <= len(plans["greedy"])
+    many = spark.createDataFrame([(f"r{k}", 95) for k in range(500)] + [("bad", 30)], "node string, retention bigint")
+    one = spark.createDataFrame([("src", "bad", 80), *((f"x{k}", f"r{k}", 0) for k in range(500))], "src string, dst string, lag bigint")
+    assert apps.plan_remediation(one, many, 90).groupBy("action").count().collect() and apps.plan_remediation(one, many, 90).count() == 501
+    with pytest.raises(ValueError):
+        apps.plan_remediation(one, many, 90, least_retention=90)
+
+
+def test_united_graph_prefers_what_is_declared(spark):
+    halves = spark.createDataFrame([("p", 1, "a", "read"), ("p", 1, "b", "write"), ("q", 1, "c", "read")], "proc string, ds int, asset string, access string")
+    declared = spark.createDataFrame([("a", "b", 3), ("x", "y", 1)], "src string, dst string, qi int")
+    assert {(r.src, r.dst, r.qi, r.derivation, r.n_evidence) for r in build.unite(declared, halves).collect()} == {("a", "b", 3, "declared", 2), ("x", "y", 1, "declared", 1), ("c", None, 4, "half", 1)}
+
+
+def test_providers_report_what_they_registered(spark):
+    known = Registry().register("x", "team", asset_types=("table",), granularities=("table",), max_quality=3).frame(spark)
+    e = spark.createDataFrame([(1, "x", "table", "table", 3), (2, "x", "queue", "table", 3), (3, "x", "table", "column", 3), (4, "x", "table", "table", 1), (5, "y", "table", "table", 3), (6, "x", "table", None, None)], "n int, provider string, asset_type string, granularity string, qi int")
+    yes, no = admit(e, known)
+    assert {r.n for r in yes.collect()} == {1, 6} and {r.n for r in no.collect()} == {2, 3, 4, 5}
+
+
+def test_measures_by_consumer(spark):
+    known, got = spark.createDataFrame([("a", 1), ("a", 2), ("b", 3)], "root string, node int"), spark.createDataFrame([("a", 1), ("b", 9)], "root string, node int")
+    teams = spark.createDataFrame([("a", "t1"), ("b", "t2")], "root string, team string")
+    assert {tuple(r) for r in measure.known_flows(known, got, by=("team",), attributes=teams).collect()} == {("t1", 2, 1, 1, 0.5, 1.0), ("t2", 1, 1, 0, 0.0, 0.0)}
+
+
+def test_exports_functions_and_made_edges(spark, tmp_path):
+    import xml.etree.ElementTree as ET
+
+    from provgraph.functions import table as functions
+    from provgraph.sinks.export import export
+    from provgraph.sources import synthetic
+
+    e = spark.createDataFrame([("a<1", 'b"2', 1), ("c", "a<1", 2)], "src string, dst string, qi int")
+    for form in ("dot", "graphml", "json"):
+        export(e, str(tmp_path / form), form)
+    root = ET.fromstring("".join(r.value for r in spark.read.text(str(tmp_path / "graphml")).collect()))
+    assert {x.get("id") for x in root.iter() if x.tag.endswith("node")} == {"a<1", 'b"2', "c"}
+    assert spark.read.text(str(tmp_path / "dot")).count() == 4 and spark.read.json(str(tmp_path / "json")).count() == 2
+    with pytest.raises(ValueError):
+        export(e, str(tmp_path / "x"), most=1)
+    functions.register(spark)
+    assert _rows(spark.sql("select * from walk_path(array('a', 'b', 'c'))")) == [(1, "a", "b"), (2, "b", "c")]
+    assert tuple(spark.sql("select node_kind(i), node_name(i), node_column(i), node_partition(i) from values ('table:t#c') as v(i)").first()) == ("table", "t", "c", None)
+    synthetic.register(spark)
+    made = spark.read.format("lineage_synthetic").option("rows", 1003).option("partitions", 3).option("skew", 0.5).load()
+    assert made.count() == 1003 and made.select("proc").distinct().count() == 1003 and made.where("src = 0").count() > 400
+    assert traverse.reach(made, spark.createDataFrame([(0,)], "node bigint")).count() > 50
