@@ -99,6 +99,7 @@ def accumulated_lag(lags: DataFrame, retention: DataFrame, n: int, filtered: Dat
     """node, lag, retention, violates: the worst sum of lags along a path, never above n + 1 (so cycles
     end), zero where deleted users are filtered; violation at lag + retention >= n."""
     lags = stored(lags, "lags")
+    ways = bounded(lags)
     nodes = lags.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
     clear = bounded(filtered.select("node").distinct().withColumn("f", F.lit(True))) if filtered is not None else None
     state = stored(nodes.withColumn("lag", F.lit(0).cast("bigint")), "age")
@@ -107,13 +108,13 @@ def accumulated_lag(lags: DataFrame, retention: DataFrame, n: int, filtered: Dat
         if done == rounds:
             raise ValueError("lags that have not settled within the limit of rounds")
         done += 1
-        into = lags.join(state.select(F.col("node").alias("src"), F.col("lag").alias("before")), "src").groupBy(F.col("dst").alias("node")).agg(F.max(F.col("before") + F.col("lag")).alias("sum"))
+        into = ways.join(state.select(F.col("node").alias("src"), F.col("lag").alias("before")), "src").groupBy(F.col("dst").alias("node")).agg(F.max(F.col("before") + F.col("lag")).alias("sum"))
         after = state.join(into, "node", "left").select("node", F.least(F.greatest("lag", F.coalesce("sum", F.lit(0))), F.lit(n + 1)).alias("lag"), F.col("lag").alias("was"))
         if clear is not None:
             after = after.join(clear, "node", "left").select("node", F.when(F.col("f"), F.lit(0).cast("bigint")).otherwise(F.col("lag")).alias("lag"), "was")
-        after = stored(after, "age")
+        after, moved = stored_counted(after, "age", changed=F.expr("lag <> was"))
         state = after.select("node", "lag")
-        if after.where("lag <> was").isEmpty():
+        if not moved:
             break
     kept = F.coalesce("retention", F.lit(0))
     return state.join(retention, "node", "left").select("node", "lag", kept.alias("retention"), (F.col("lag") + kept >= n).alias("violates"))
@@ -124,40 +125,47 @@ def _kept(retention: DataFrame, cut: DataFrame, least: int) -> DataFrame:
     return held.select("node", F.when(F.col("cut"), F.least("retention", F.lit(least).cast("bigint"))).otherwise(F.col("retention")).alias("retention"))
 
 
-def plan_remediation(lags: DataFrame, retention: DataFrame, n: int, method: str = "greedy", least_retention: int = 0) -> DataFrame:
-    """action ('filter' deleted users, or cut the 'retention'), node, round: after these no table violates the limit.
+#: Rounds in which filters may still be taken back; longer paths and circles are settled by filters that stay.
+FREE_ROUNDS = 48
 
-    Greedy, one relaxation of the whole graph a round: every table that violates by its retention alone is cut to the
-    least; of the others every one that no violating table feeds is filtered, which ends its lag and that of all
-    below it. Where violating tables feed each other in a circle, those of them go first whose ids are smallest among
-    their neighbours. On a path this filters as late as possible, which is the least. Exact: the smallest set
-    for each connected part of the graph, each in a task of its own; parts of at most MOST_TABLES tables.
-    A limit that even the least retention breaks has no plan and raises."""
+
+def plan_remediation(lags: DataFrame, retention: DataFrame, n: int, method: str = "greedy", least_retention: int = 0, free_rounds: int = FREE_ROUNDS) -> DataFrame:
+    """action ('filter' deleted users, or cut the 'retention'), node: after these no table violates the limit.
+
+    Greedy: a table that violates by its retention alone is cut to the least. Then all tables decide together, round by
+    round: each takes the worst lag of those before it, and filters where that breaks its limit, which ends its lag
+    and that of all below it. On a graph without circles this settles in as many rounds as its longest path, and
+    filters as late as possible, which is the least on a path. Where it does not settle, filters stay from
+    then on and lags only rise, so it ends as well. One join a round, however many tables act in it.
+    Exact: the smallest set for each connected part of the graph, each in a task of its own; parts of at
+    most MOST_TABLES tables. A limit that even the least retention breaks has no plan and raises."""
     if least_retention >= n:
         raise ValueError("the least retention breaks the limit by itself")
     if method == "exact":
         return _exact_parts(lags, retention, n, least_retention)
-    spark, kind = lags.sparkSession, dict(lags.dtypes)["src"]
     lags = stored(lags.where("src <> dst").groupBy("src", "dst").agg(F.max("lag").alias("lag")), "lags")
-    apart = retention.where(F.col("retention") >= n).select("node").distinct().join(lags.select(F.explode(F.array("src", "dst")).alias("node")).distinct(), "node", "left_anti")
-    plan, turn = apart.select(F.lit("retention").alias("action"), F.col("node").cast(kind).alias("node"), F.lit(1).alias("round")), 0
+    ways = bounded(lags)
+    tables = lags.select(F.explode(F.array("src", "dst")).alias("node")).unionByName(retention.select("node")).distinct()
+    cut = F.coalesce("retention", F.lit(0)) >= n
+    held = tables.join(retention, "node", "left").select("node", F.when(cut, least_retention).otherwise(F.coalesce("retention", F.lit(0))).cast("bigint").alias("kept"), cut.alias("cut"))
+    start = stored(held.withColumns({"x": F.lit(0).cast("bigint"), "f": F.lit(False)}), "remedies")
+    state, turn, free = start, 0, True
     while True:
         turn += 1
-        filtered, cut = plan.where("action = 'filter'").select("node"), plan.where("action = 'retention'").select("node")
-        state = accumulated_lag(lags, _kept(retention, cut, least_retention), n, filtered)
-        bad, n_bad = stored_counted(state.where("violates"), "bad")
-        if not n_bad:
-            return plan
-        alone = bad.where(F.col("retention") >= n).select("node")
-        rest = bad.where(F.col("retention") < n).select("node")
-        near = lags.select("src", "dst").join(bounded(rest.withColumnRenamed("node", "src")), "src", "left_semi").join(bounded(rest.withColumnRenamed("node", "dst")), "dst", "left_semi")
-        near = stored(near, "near")
-        first, n_first = stored_counted(rest.join(near.select(F.col("dst").alias("node")).distinct(), "node", "left_anti"), "first")
-        if not n_first:
-            larger = near.select(F.greatest("src", "dst").alias("node")).distinct()
-            first = rest.join(larger, "node", "left_anti")
-        more = first.select(F.lit("filter").alias("action"), "node").unionByName(alone.select(F.lit("retention").alias("action"), "node"))
-        plan = stored(plan.unionByName(more.withColumn("round", F.lit(turn))), "plan")
+        into = ways.join(state.select(F.col("node").alias("src"), "x"), "src").groupBy(F.col("dst").alias("node")).agg(F.max(F.col("x") + F.col("lag")).alias("sum"))
+        cand = F.least(F.coalesce("sum", F.lit(0)), F.lit(n + 1))
+        worst = cand if free else F.greatest("x", cand)
+        breaks = worst + F.col("kept") >= n
+        filters = breaks if free else F.col("f") | breaks
+        after = state.join(into, "node", "left").select("node", "kept", "cut", F.when(filters, F.lit(0)).otherwise(worst).cast("bigint").alias("x"), filters.alias("f"), F.col("x").alias("x0"), F.col("f").alias("f0"))
+        after, moved = stored_counted(after, "remedies", changed=F.expr("x <> x0 or f <> f0"))
+        state = after.drop("x0", "f0")
+        if not moved:
+            break
+        if free and turn == free_rounds:
+            free, state = False, state.withColumn("x", F.lit(0).cast("bigint"))
+    acts = F.array_compact(F.array(F.when(F.col("f"), F.lit("filter")), F.when(F.col("cut"), F.lit("retention"))))
+    return state.select(F.explode(acts).alias("action"), "node")
 
 
 #: Tables of a connected part that the exact method takes.
@@ -183,9 +191,9 @@ def _exact_parts(lags: DataFrame, retention: DataFrame, n: int, least_retention:
         one = rows[rows.other.isna()]
         ways = rows[~rows.other.isna()]
         best = _smallest(list(zip(ways.node, ways.other, ways.number, strict=True)), dict(zip(one.node, one.number, strict=True)), n, least_retention)
-        return pd.DataFrame([(k, t, 1) for k, t in best], columns=["action", "node", "round"])
+        return pd.DataFrame(best, columns=["action", "node"])
 
-    return inner.unionByName(kept).groupBy("namespace").applyInPandas(solve, f"action string, node {kind}, round int")
+    return inner.unionByName(kept).groupBy("namespace").applyInPandas(solve, f"action string, node {kind}")
 
 
 def _smallest(edges: list[tuple], kept: dict, n: int, least: int) -> list[tuple[str, object]]:

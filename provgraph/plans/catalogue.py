@@ -820,10 +820,10 @@ def u2_recovery_plan(spark, d):
     return apps.recovery_plan(e, tc.roots(_edges(spark, d), 10), hops=30)
 
 
-@query("u2_recovery_tasks", graph(""", pe as (select distinct proc, src || '@' || src_part as src, dst || '@' || dst_part as dst from pp where copied), dag as (select distinct src, dst from pe where src < dst), bad as (select min(src) as node from dag),
+@query("u2_recovery_tasks", graph(""", pe as (select distinct proc, src || '@' || src_part as src, dst || '@' || dst_part as dst from pp_all where copied and src_part = dst_part), dag as (select distinct src, dst from pe where src < dst), bad as (select min(src) as node from dag),
 rch(node, hop) as (select node, 0 from bad union select dst, hop + 1 from rch join dag on src = node where hop < 30), hit as (select distinct node from rch),
-stp(node, s) as (select node, 0 from hit union select dst, s + 1 from stp join dag on src = node where dst in (select node from hit)), ord as (select node, max(s) as s from stp group by 1)
-select proc, cast(min(s) as bigint) as step from (select distinct proc, dst from pe join hit on src = node where src < dst) join ord on node = dst group by 1"""))
+stp(node, s) as (select node, 0 from hit union select dst, s + 1 from stp join dag on src = node where dst in (select node from hit)), steps as (select node, max(s) as s from stp group by 1)
+select proc, cast(min(s) as bigint) as step from (select distinct proc, dst from pe join hit on src = node where src < dst) join steps on node = dst group by 1"""))
 def u2_recovery_tasks(spark, d):
     """Which tasks to run again, and when, after the partition of the smallest name went bad."""
     pairs = colpart.partition_edges(*[x if k else x.where("copied") for k, x in enumerate(tc.partition_reads(spark, d))])

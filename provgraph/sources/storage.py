@@ -7,7 +7,7 @@ import tempfile
 import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: The most rows of a frontier, registry or degree list that are broadcast.
@@ -55,13 +55,14 @@ def stored(df: DataFrame, label: str = "step") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def stored_counted(df: DataFrame, label: str = "step", path: str | None = None) -> tuple[DataFrame, int]:
-    """``stored`` and its number of rows, counted while it is written."""
+def stored_counted(df: DataFrame, label: str = "step", path: str | None = None, changed: Column | None = None) -> tuple[DataFrame, int]:
+    """``stored`` and its number of rows (or of those that are ``changed``), counted while it is written."""
     path, seen = path or f"{scratch(df.sparkSession)}/{label}-{uuid.uuid4().hex}", Observation()
-    df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
+    what = F.lit(True) if changed is None else changed
+    df.observe(seen, F.count_if(what).alias("n")).write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     n = seen.get.get("n")
-    return out, out.count() if n is None else n
+    return out, out.where(what).count() if n is None else n
 
 
 def built(spark: SparkSession, sf_dir: str, label: str, inputs: tuple[str, ...], make: Callable[[], DataFrame], by: tuple[str, ...] = ()) -> DataFrame:
