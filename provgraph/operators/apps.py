@@ -55,9 +55,12 @@ def unused_assets(edges: DataFrame, assets: DataFrame, active: DataFrame, hops:
     return assets.select("node").distinct().join(used, "node", "left_anti")
 
 
-def collocation_pairs(edges: DataFrame) -> DataFrame:
-    """a, b, weight: tables used by one processor, each pair once per processor."""
+def collocation_pairs(edges: DataFrame, most: int | None = None) -> DataFrame:
+    """a, b, weight: tables used by one processor, each pair once per processor. Processors of more than ``most``
+    tables, whose pairs grow with the square, say little of any two and may be left out."""
     use = edges.select("proc", F.explode(F.array("src", "dst")).alias("t")).distinct()
+    if most is not None:
+        use = use.join(bounded(use.groupBy("proc").count().where(F.col("count") > most).select("proc")), "proc", "left_anti")
     other = use.withColumnRenamed("t", "b")
     return use.withColumnRenamed("t", "a").join(other, "proc").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("weight"))
 

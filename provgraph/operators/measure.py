@@ -43,10 +43,12 @@ def accuracy(known: DataFrame, got: DataFrame, keys: tuple[str, ...] = ("root",
     return known_flows(known, got, keys).first().accuracy
 
 
-def discrepancies(known: DataFrame, got: DataFrame, keys: tuple[str, ...] = ("root", "node")) -> DataFrame:
-    """keys, kind: known flows that are missing, and returned ones that are unexpected."""
+def discrepancies(known: DataFrame, got: DataFrame, keys: tuple[str, ...] = ("root", "node"), nodes: DataFrame | None = None) -> DataFrame:
+    """keys, kind: known flows that are missing, and returned ones that are unexpected; with what ``nodes`` (node, any
+    metadata) tells of their targets."""
     k, g = known.select(*keys).distinct(), got.select(*keys).distinct()
-    return k.join(g, list(keys), "left_anti").withColumn("kind", F.lit("missing")).unionByName(g.join(k, list(keys), "left_anti").withColumn("kind", F.lit("unexpected")))
+    out = k.join(g, list(keys), "left_anti").withColumn("kind", F.lit("missing")).unionByName(g.join(k, list(keys), "left_anti").withColumn("kind", F.lit("unexpected")))
+    return out if nodes is None else out.join(nodes, "node", "left")
 
 
 def apply_review(known: DataFrame, reviewed: DataFrame, keys: tuple[str, ...] = ("root", "node")) -> DataFrame:

@@ -378,6 +378,15 @@ def explain_edges(spark, d):
     return traverse.explain(traverse.reach(e, tc.roots(_edges(spark, d), 10), COPY1), e, ("proc", "provider"))
 
 
+@query("run_stats", graph(f""", {reach("qi = 1 and category = 'copy'", 50)}, lv as (select node, min(hop) as hop from rch group by 1), n as (select hop, count(*) as c from lv where hop > 0 group by 1)
+select cast(hop as bigint) as hop, c as new_nodes from n union all select cast(max(hop) + 1 as bigint), 0 from lv having max(hop) < 10"""))
+def run_stats(spark, d):
+    """What a traversal cost: its hops and the size of each frontier."""
+    e, stats = _edges(spark, d), traverse.RunStats()
+    traverse.reach(e, tc.roots(e, 50), COPY1, stats)
+    return stats.frame(spark)
+
+
 @query("explain_owner", graph(f""", {reach("qi = 1 and category = 'copy'", 10)} select distinct src, dst, ce.proc, c_mktsegment as owner, 'jobs/' || c_custkey || '/' || ce.proc as code from ce join orders on o_orderkey = ce.proc join customer on c_custkey = o_custkey where qi = 1 and category = 'copy' and src in (select node from rch) and dst in (select node from rch)"""))
 def explain_owner(spark, d):
     """The flows of an answer with who ran them and where their code is."""
@@ -651,12 +660,7 @@ def w9_colpart_example(spark, d):
     return reduce(DataFrame.unionByName, out)
 
 
-PAIRS_SQL = "with recursive known as (select a.doc_id as root, b.doc_id as node from documents a join documents b on a.text = b.text and a.doc_id < b.doc_id), got as (select a.doc_id as root, b.doc_id as node from documents a join documents b on a.text = b.text and a.doc_id < b.doc_id where a.doc_id = (select min(doc_id) from documents m where m.text = a.text))"
-
-
-@query("w13_known_flow_cov", PAIRS_SQL + " select (select count(*) from known) as n_known, (select count(*) from got) as n_got, (select count(*) from known join got using (root, node)) as n_both, round(cast((select count(*) from known join got using (root, node)) as double) / (select count(*) from known), 6) as coverage, round(cast((select count(*) from known join got using (root, node)) as double) / (select count(*) from got), 6) as accuracy")
-def w13_known_flow_cov(spark, d):
-    return measure.known_flows(reports.copy_pairs(spark, d), reports.copy_flows(spark, d).select(F.col("src").alias("root"), F.col("dst").alias("node")))
+PAIRS_SQL = "with recursive got as (select a.doc_id as root, b.doc_id as node from documents a join documents b on a.text = b.text and a.doc_id < b.doc_id where a.doc_id = (select min(doc_id) from documents m where m.text = a.text))"
 
 
 COPY_GRAPH = """, first as (select text, min(doc_id) as f from documents group by 1), star as (select f as src, doc_id as dst, case when doc_id % 7 = 0 then 3 else 1 end as qi from documents join first using (text) where doc_id > f),
@@ -674,8 +678,8 @@ def _copy_flows(spark, d) -> tuple[DataFrame, DataFrame]:
     return known, got.select("root", "node")
 
 
-@query("w13_traversal", f"with recursive one as (select 1) {COPY_GRAPH} select (select count(*) from kn) as n_known, (select count(*) from gt) as n_got, (select count(*) from kn join gt using (root, node)) as n_both, round(cast((select count(*) from kn join gt using (root, node)) as double) / (select count(*) from kn), 6) as coverage, round(cast((select count(*) from kn join gt using (root, node)) as double) / (select count(*) from gt), 6) as accuracy")
-def w13_traversal(spark, d):
+@query("w13_known_flow_cov", f"with recursive one as (select 1) {COPY_GRAPH} select (select count(*) from kn) as n_known, (select count(*) from gt) as n_got, (select count(*) from kn join gt using (root, node)) as n_both, round(cast((select count(*) from kn join gt using (root, node)) as double) / (select count(*) from kn), 6) as coverage, round(cast((select count(*) from kn join gt using (root, node)) as double) / (select count(*) from gt), 6) as accuracy")
+def w13_known_flow_cov(spark, d):
     return measure.known_flows(*_copy_flows(spark, d))
 
 
@@ -686,9 +690,11 @@ def w13_by_consumer(spark, d):
     return measure.known_flows(*_copy_flows(spark, d), by=("source",), attributes=table(spark, d, "documents").select(F.col("doc_id").alias("root"), "source"))
 
 
-@query("w13_discrepancies", PAIRS_SQL + " select root, node, 'missing' as kind from (select * from known except select * from got) union all select root, node, 'unexpected' from (select * from got except select * from known)")
+@query("w13_discrepancies", f"with recursive one as (select 1) {COPY_GRAPH} select x.root, x.node, kind, d.source, d.lang from (select root, node, 'missing' as kind from (select * from kn except select * from gt) union all select root, node, 'unexpected' from (select * from gt except select * from kn)) x left join documents d on d.doc_id = x.node")
 def w13_discrepancies(spark, d):
-    return measure.discrepancies(reports.copy_pairs(spark, d), reports.copy_flows(spark, d).select(F.col("src").alias("root"), F.col("dst").alias("node")))
+    """What a reviewer gets: missing and unexpected flows with what is known of their targets."""
+    nodes = table(spark, d, "documents").select(F.col("doc_id").alias("node"), "source", "lang")
+    return measure.discrepancies(*_copy_flows(spark, d), nodes=nodes)
 
 
 @query("w13_passages", "select item_id, doc_id from benchmark b join documents d on contains(d.text, b.text)")

@@ -5,7 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .storage import table
+from .storage import bounded, table
+
+#: Passages that are looked for one by one.
+FEW = 100
 
 
 def event_halves(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -36,27 +39,28 @@ def copy_flows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return key.join(first, ["h", "n"]).where("doc_id > src").select("src", F.col("doc_id").alias("dst"))
 
 
-def copy_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """root, node: all ordered pairs of equal texts, the curated truth for small tables."""
-    d = table(spark, sf_dir, "documents").select("doc_id", F.sha2("text", 256).alias("h"))
-    return d.withColumnRenamed("doc_id", "root").join(d.withColumnRenamed("doc_id", "node"), "h").where("root < node").select("root", "node")
-
-
 def passage_flows(spark: SparkSession, sf_dir: str, words: int = 8) -> DataFrame:
-    """item_id, doc_id: benchmark passages contained in documents. Candidates share the passage's first
-    ``words`` words as a hash (an equi-join); the containment itself is checked on the texts.
-    Passages are few; the first windows are broadcast behind a check of their number."""
-    from .storage import bounded
-
-    def windows(text, every: bool):
-        w = F.split(text, " ")
-        first = F.xxhash64(F.array_join(F.slice(w, 1, words), " "))
-        return F.array(first) if not every else F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - words + 1, F.lit(1))), lambda k: F.xxhash64(F.array_join(F.slice(w, k, words), " ")))
-
-    items = table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"), F.explode(windows(F.col("text"), False)).alias("w"))
+    """item_id, doc_id: benchmark passages contained in documents, wherever they start. A passage may begin and end
+    inside words of a document, but its inner words stand there whole: candidates share a hash of the first
+    ``words`` of them, or of all if they are fewer (an equi-join), and containment is checked on the texts.
+    Passages without inner words are tested as they are; there may be FEW of these."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    hits = docs.select("doc_id", F.explode(F.array_distinct(windows(F.col("text"), True))).alias("w")).join(bounded(items.select("item_id", "w")), "w").select("item_id", "doc_id").distinct()
-    return hits.join(items.select("item_id", "passage"), "item_id").join(docs, "doc_id").where(F.contains("text", "passage")).select("item_id", "doc_id")
+    w = F.split("passage", " ")
+    items = table(spark, sf_dir, "benchmark").where("text is not null and text <> ''").select("item_id", F.col("text").alias("passage"))
+    items = items.withColumn("k", F.least(F.size(w) - 2, F.lit(words))).withColumn("w", F.when(F.col("k") > 0, F.xxhash64(F.array_join(F.slice(w, 2, F.greatest("k", F.lit(1))), " "))))
+    sizes = sorted(r.k for r in items.where("k > 0").select("k").distinct().collect())  # at most ``words`` numbers
+    wanted = bounded(items.where("k > 0").select("item_id", "k", "w"))
+    t = F.split("text", " ")
+    window = lambda k: F.transform(F.sequence(F.lit(1), F.size(t) - k + 1), lambda at: F.struct(F.lit(k).alias("k"), F.xxhash64(F.array_join(F.slice(t, at, F.lit(k)), " ")).alias("w")))
+    windows = F.concat(*[F.when(F.size(t) >= k, window(k)).otherwise(F.array().cast("array<struct<k:int,w:bigint>>")) for k in sizes]) if sizes else F.array().cast("array<struct<k:int,w:bigint>>")
+    hits = docs.where("text is not null").select("doc_id", F.explode(F.array_distinct(windows)).alias("x")).select("doc_id", "x.k", "x.w").join(wanted, ["k", "w"]).select("item_id", "doc_id").distinct()
+    found = hits.join(items.select("item_id", "passage"), "item_id").join(docs, "doc_id").where(F.contains("text", "passage")).select("item_id", "doc_id")
+    short = items.where("k <= 0").select("item_id", "passage").limit(FEW + 1).collect()
+    if len(short) > FEW:
+        raise ValueError("too many passages without inner words")
+    for r in short:
+        found = found.unionByName(docs.where(F.contains("text", F.lit(r.passage))).select(F.lit(r.item_id).alias("item_id"), "doc_id"))
+    return found
 
 
 def link_edges(spark: SparkSession, sf_dir: str) -> DataFrame:

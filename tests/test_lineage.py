@@ -359,6 +359,34 @@ def test_measures_by_consumer(spark):
     assert {tuple(r) for r in measure.known_flows(known, got, by=("team",), attributes=teams).collect()} == {("t1", 2, 1, 1, 0.5, 1.0), ("t2", 1, 1, 0, 0.0, 0.0)}
 
 
+def test_small_operators(spark, tmp_path):
+    from provgraph.sources.registry import publish_declared
+
+    e = spark.createDataFrame([("p", "a", "b", {"owner": "x"}), ("q", "a", "b", {})], "proc string, src string, dst string, annotations map<string,string>")
+    assert [r.o for r in e.select(model.annotation("owner").alias("o")).collect()] == ["x", None]
+    wide = e.withColumns({"ds": F.lit("2024-01-01"), "granularity": F.lit("table"), "edge_type": F.lit("flow")})
+    for _ in range(2):  # published again, a day is replaced
+        publish_declared(spark.createDataFrame([("n", "2024-01-01")], "node_id string, ds string"), wide, str(tmp_path))
+    assert spark.read.parquet(str(tmp_path / "edges")).count() == 2 and spark.read.parquet(str(tmp_path / "nodes")).count() == 1
+    finest = spark.createDataFrame([("a", 1, "b", 2), ("a", 1, "c", 2)], "src_col string, src_part int, dst_col string, dst_part int")
+    columns, parts = baselines.rollup(finest)
+    assert _rows(columns) == [("a", "b"), ("a", "c")] and _rows(parts) == [(1, 2)]
+    many = spark.createDataFrame([("p", f"t{k}", f"t{k + 1}") for k in range(5)] + [("q", "t0", "t1")], "proc string, src string, dst string")
+    assert apps.collocation_pairs(many, most=3).count() == 1 and apps.collocation_pairs(many).count() == 15
+    assert model.assign_qi(F.lit(True), F.lit(True), F.lit(True), F.lit(3)) is not None and spark.range(1).select(model.assign_qi(F.lit(True), F.lit(False), F.lit(True), F.lit(None)).alias("q")).first().q == 2
+
+
+def test_passages_start_anywhere(spark, tmp_path):
+    from provgraph.sources.reports import passage_flows
+
+    docs = [(1, "xone two three four five six seven eight nine tenx"), (2, "a two three"), (3, None), (4, "other words here")]
+    items = [(1, "one two three four five six seven eight nine ten"), (2, "two three"), (3, "her"), (4, "a two three"), (5, "nowhere to be found at all"), (6, None)]
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    want = sorted((i, d) for i, p in items for d, t in docs if p and t and p in t)
+    assert _rows(passage_flows(spark, str(tmp_path))) == want
+
+
 def test_exports_functions_and_made_edges(spark, tmp_path):
     import xml.etree.ElementTree as ET
 
