@@ -79,6 +79,28 @@ def collocation_groups(pairs: DataFrame, least: int) -> DataFrame:
     return label
 
 
+def namespaces(pairs: DataFrame, most: int) -> DataFrame:
+    """node, namespace: tables grouped greedily, the heaviest pairs of groups first, at most ``most`` tables together.
+    In a round every group looks for the partner it weighs most with among those it still fits, and two that choose
+    each other become one (under the smaller name); weights between groups are sums over their tables."""
+    links = stored(pairs.select("a", "b", "weight").where("a <> b"), "pairs")
+    member = stored(links.select(F.explode(F.array("a", "b")).alias("node")).distinct().withColumn("namespace", F.col("node")), "namespaces")
+    while True:
+        named = links.join(member.select(F.col("node").alias("a"), F.col("namespace").alias("x")), "a").join(member.select(F.col("node").alias("b"), F.col("namespace").alias("y")), "b").where("x <> y")
+        weight = named.groupBy(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).agg(F.sum("weight").alias("weight"))
+        size = member.groupBy("namespace").agg(F.count(F.lit(1)).alias("size"))
+        fits = weight.join(size.select(F.col("namespace").alias("x"), F.col("size").alias("p")), "x").join(size.select(F.col("namespace").alias("y"), F.col("size").alias("q")), "y").where(F.col("p") + F.col("q") <= most)
+        fits = stored(fits.select("x", "y", "weight"), "fits")
+        ends = fits.select(F.col("x").alias("g"), "x", "y", "weight").unionByName(fits.select(F.col("y").alias("g"), "x", "y", "weight"))
+        # of equal weights the pair of the smaller names wins, for both of its groups alike
+        best = ends.groupBy("g").agg(F.max("weight").alias("weight")).join(ends, ["g", "weight"]).groupBy("g").agg(F.min(F.struct("x", "y")).alias("pair"))
+        merged = best.groupBy("pair").agg(F.count(F.lit(1)).alias("c")).where("c = 2").select(F.col("pair.x").alias("into"), F.col("pair.y").alias("namespace"))
+        merged, n = stored_counted(merged, "merged")
+        if not n:
+            return member
+        member = stored(member.join(bounded(merged), "namespace", "left").select("node", F.coalesce("into", "namespace").alias("namespace")), "namespaces")
+
+
 def propagate_labels(edges: DataFrame, labels: DataFrame, spec: TraversalSpec) -> DataFrame:
     """node, label, root, hop: labels (node, label) pushed along flows, the nearest origin kept."""
     links = adjacency(edges, spec)

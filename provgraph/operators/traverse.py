@@ -184,6 +184,20 @@ def run_bounded(edges: DataFrame, roots: DataFrame, spec: TraversalSpec, max_edg
     return seen.frame()
 
 
+def reach_factored(reads: DataFrame, writes: DataFrame, roots: DataFrame, max_hops: int = 10) -> DataFrame:
+    """node, hop over read and write halves (proc, asset) as they are: from assets to the processors that read them, from
+    these to what they write. A processor costs its reads and writes, never their product, so superconnectors
+    need no bound; the answer is that of the stitched edges."""
+    r, w = stored(reads.select("proc", F.col("asset").alias("node")).distinct(), "reads"), stored(writes.select("proc", "asset").distinct(), "writes")
+
+    def step(frontier: DataFrame, n: int) -> DataFrame:
+        small = F.broadcast(frontier) if n <= BROADCAST_ROWS else frontier
+        through = stored(r.join(small.select("node"), "node", "left_semi").select("proc").distinct(), "through")
+        return w.join(bounded(through), "proc", "left_semi").select(F.col("asset").alias("node"))
+
+    return follow(None, roots.select("node"), max_hops, step=step)
+
+
 _POOL = ThreadPoolExecutor(4)
 
 

@@ -153,6 +153,14 @@ def _supplier_halves(spark, d) -> DataFrame:
     return tc.lines(spark, d).select(F.col("l_suppkey").alias("proc"), F.col("l_partkey").alias("asset"), odd.alias("access")).distinct()
 
 
+@query("reach_factored", "with recursive h as (select distinct l_suppkey as proc, l_partkey as asset, row_number() over (partition by l_orderkey order by l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) % 2 = 1 as r from lineitem), rts as (select asset as node from (select distinct asset from h where r) order by md5(cast(asset as varchar)), asset limit 3), rch(node, hop) as (select node, 0 from rts union select distinct w.asset, hop + 1 from rch join h r on r.asset = node and r.r join h w on w.proc = r.proc and not w.r where hop < 1) select node, cast(min(hop) as bigint) as hop from rch group by 1")
+def reach_factored(spark, d):
+    """One hop over superconnectors of up to 92,000 pairs each (sf0.01), none of which is made."""
+    h = _supplier_halves(spark, d)
+    reads, writes = (h.where(F.col("access") == a) for a in ("read", "write"))
+    return traverse.reach_factored(reads, writes, tc.roots(reads.select(F.col("asset").alias("src")), 3), 1)
+
+
 @query("b5_stitch_all", "with h as (select distinct l_suppkey as proc, l_partkey as asset, row_number() over (partition by l_orderkey order by l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) % 2 = 1 as r from lineitem) select proc, cast(sum(cast(r as int)) * sum(cast(not r as int)) as bigint) as edges from h group by 1")
 def b5_stitch_all(spark, d):
     return baselines.stitch_all(_supplier_halves(spark, d), "proc")
@@ -855,6 +863,12 @@ def u4_namespaces(spark, d):
     return apps.collocation_groups(apps.collocation_pairs(tc.table_edges(spark, d)), 8)
 
 
+@query("u4_greedy_namespaces")
+def u4_greedy_namespaces(spark, d):
+    """Namespaces of at most 20 tables."""
+    return apps.namespaces(apps.collocation_pairs(tc.table_edges(spark, d)), 20)
+
+
 @query("u5_label_propagation", PAIRS_SQL + ", lab as (select doc_id as node, 'toxic' as label from labels where toxic = 1) select node, label, arg_min(root, struct_pack(h := hop, r := root)) as root, cast(min(hop) as bigint) as hop from (select node, label, node as root, 0 as hop from lab union all select got.node, label, lab.node, 1 from lab join got on got.root = lab.node) group by 1, 2")
 def u5_label_propagation(spark, d):
     labels = table(spark, d, "labels").where("toxic = 1").select(F.col("doc_id").alias("node"), F.lit("toxic").alias("label"))

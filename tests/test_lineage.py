@@ -359,6 +359,37 @@ def test_measures_by_consumer(spark):
     assert {tuple(r) for r in measure.known_flows(known, got, by=("team",), attributes=teams).collect()} == {("t1", 2, 1, 1, 0.5, 1.0), ("t2", 1, 1, 0, 0.0, 0.0)}
 
 
+def test_factored_halves_reach_what_stitched_edges_do(spark):
+    r = random.Random(8)
+    halves = spark.createDataFrame([(r.randint(0, 5), 1, f"a{r.randint(0, 12)}", r.choice(["read", "write"])) for _ in range(30)], "proc int, ds int, asset string, access string").distinct()
+    reads, writes = halves.where("access = 'read'"), halves.where("access = 'write'")
+    for hops in (1, 3):
+        want = _rows(traverse.reach(build.stitch(halves, keys=("proc",)), _ids(spark, "a1", "a2"), TraversalSpec(max_hops=hops)))
+        assert _rows(traverse.reach_factored(reads, writes, _ids(spark, "a1", "a2"), hops)) == want
+
+
+def test_namespaces_are_greedy_and_bounded(spark):
+    r = random.Random(4)
+    weights = {(f"t{a:02}", f"t{b:02}"): r.randint(1, 6) for a in range(12) for b in range(a + 1, 12) if r.random() < 0.4}
+    got = {x.node: x.namespace for x in apps.namespaces(spark.createDataFrame([(a, b, w) for (a, b), w in weights.items()], "a string, b string, weight int"), 4).collect()}
+    group = {n: n for pair in weights for n in pair}
+    while True:  # the same rule, one group at a time
+        sizes, between = {}, {}
+        for g in group.values():
+            sizes[g] = sizes.get(g, 0) + 1
+        for (a, b), w in weights.items():
+            x, y = sorted((group[a], group[b]))
+            if x != y:
+                between[x, y] = between.get((x, y), 0) + w
+        fits = {p: w for p, w in between.items() if sizes[p[0]] + sizes[p[1]] <= 4}
+        best = {g: min((-w, p) for p, w in fits.items() if g in p)[1] for g in sizes if any(g in p for p in fits)}
+        merge = {p for p in fits if all(best.get(g) == p for g in p)}
+        if not merge:
+            break
+        group = {n: next((x for x, y in merge if g == y), g) for n, g in group.items()}
+    assert got == group and max(list(got.values()).count(g) for g in got.values()) <= 4
+
+
 def test_small_operators(spark, tmp_path):
     from provgraph.sources.registry import publish_declared
 
