@@ -31,18 +31,35 @@ def shared_dir(spark: SparkSession) -> str:
         context_dir = spark.sparkContext._jsc.sc().getCheckpointDir()
         if context_dir.isDefined():
             return context_dir.get().rstrip("/")
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that the cluster shares")
         local = os.path.join(tempfile.gettempdir(), "checkpoints", f"llm-{os.getpid()}")
         configured = f"file://{local}"
     return configured.rstrip("/")
 
 
+_SCRATCH: dict[tuple[str, str], str] = {}
+
+
+def scratch(spark: SparkSession) -> str:
+    """This application's part of the shared folder; it goes when the application ends."""
+    key = spark.sparkContext.applicationId, shared_dir(spark)
+    if key not in _SCRATCH:
+        _SCRATCH[key] = f"{key[1]}/llm-{key[0]}"
+        path = spark._jvm.org.apache.hadoop.fs.Path(_SCRATCH[key])
+        files = path.getFileSystem(spark._jsc.hadoopConfiguration())
+        files.mkdirs(path)
+        files.deleteOnExit(path)
+    return _SCRATCH[key]
+
+
 def stored(df: DataFrame, label: str, thin: int = 1) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts the lineage, so a lost
     executor costs a reread and never a recomputation of everything before. A table that is
     small against what it was shuffled from is written by one ``thin``-th of the tasks, for
     each file is a cost of its own."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/llm/{label}-{uuid.uuid4().hex}"
+    path = f"{scratch(spark)}/{label}-{uuid.uuid4().hex}"
     (df if thin == 1 else df.coalesce(max(1, partitions(df) // thin))).write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

@@ -343,8 +343,8 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
     placed = met.select("sign", "doc").join(label, "doc", "left").select("sign", "doc", F.coalesce("component", "doc").alias("component"))
     open_rows = placed.join(firsts.select("doc"), "doc", "left_semi")
     for _ in range(2):  # what the first round drops leaves fewer signatures to the second
-        open_signs = open_rows.groupBy("sign").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign")
-        open_rows = stored(open_rows.join(open_signs, "sign", "left_semi"), "open", thin=4)
+        open_signs = stored(open_rows.groupBy("sign").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign"), "open-signs", thin=16)
+        open_rows = stored(open_rows.join(F.broadcast(open_signs) if small(open_signs, BROADCAST_IDS) else open_signs, "sign", "left_semi"), "open", thin=4)
         open_rows = enough(open_rows, least)
     open_rows = stored(open_rows, "open", thin=16)
     asked = open_rows.select(F.col("doc").alias("doc_id"), "component").distinct()

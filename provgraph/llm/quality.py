@@ -22,6 +22,7 @@ from functools import cached_property
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import slices
 
@@ -30,6 +31,7 @@ SYMBOLS, BLANKS = "#*$%&|<>", " \t\n\x0b\x0c\r"
 WINDOW = 8
 #: Rows of the sample that orders the cascade; the bound holds at every input size.
 SAMPLE_ROWS = 400
+SAMPLE_LONGEST = 50_000
 
 _ALPHABETIC = re.compile(r"[^\W\d_]")
 
@@ -151,7 +153,7 @@ def ordered(texts: list[str | None], rules: tuple[Rule, ...] = RULES) -> tuple[R
 
 
 def sample_texts(docs: DataFrame, rows: int = SAMPLE_ROWS) -> list[str | None]:
-    return [r.text for r in docs.select("text").sample(0.2, seed=7).limit(rows).collect()]
+    return [r.text for r in docs.select("text").where(F.coalesce(F.length("text"), F.lit(0)) < SAMPLE_LONGEST).sample(0.2, seed=7).limit(rows).collect()]
 
 
 def first_rejection(text: Text, rules: tuple[Rule, ...]) -> str | None:

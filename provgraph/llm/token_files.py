@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_texts, partitions, shared_dir, stored
+from .common import map_texts, partitions, scratch, stored
 from .encoding import encoder
 
 #: For each control byte the four lengths.
@@ -157,8 +157,8 @@ def read(spark, path: str, each: Callable[[pa.RecordBatch], pa.RecordBatch] | No
 
 
 def write_and_read(docs: DataFrame, vocabulary: str, end_id: int = 0, path: str | None = None, **reading) -> DataFrame:
-    """Encode, write a file set (in the shared folder unless ``path`` is given) and ``read`` it back."""
-    path = path or f"{shared_dir(docs.sparkSession)}/llm/token-files-{uuid.uuid4().hex}"
+    """Encode, write a file set (in the shared folder, until the application ends, unless ``path`` is given) and ``read`` it back."""
+    path = path or f"{scratch(docs.sparkSession)}/token-files-{uuid.uuid4().hex}"
     write(stored(encode(docs, vocabulary, end_id), "encoded"), path)
     return read(docs.sparkSession, path, **reading)
 
