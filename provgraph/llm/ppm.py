@@ -16,7 +16,7 @@ by shuffled joins, level by level, with the same result. An *adaptive* code star
 learns each text as it reads.
 
 Edge cases: a null text is the empty one; the empty text costs its end symbol; without
-training texts every symbol is uniform; repeated rows score alike and are counted as often
+training texts every symbol is uniform; a very long text is turned over in windows; repeated rows score alike and are counted as often
 as they occur; an empty table gives no rows; extra columns are ignored.
 """
 
@@ -25,7 +25,7 @@ from __future__ import annotations
 import math
 import zlib
 from collections import Counter, defaultdict
-from collections.abc import Iterable
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -61,6 +61,25 @@ def grams(texts: Iterable[str | None], order: int = ORDER) -> np.ndarray:
     return packed[keep]
 
 
+#: Bytes of a text above which it is turned over in windows.
+LONG = 1 << 19
+
+
+def windows(text: str, order: int = ORDER, size: int = LONG) -> Iterator[np.ndarray]:
+    """The grams of one long text, as ``grams`` gives them, in parts; each part begins with the last symbols of the
+    one before, so none is lost."""
+    data = text.encode("utf-8", "surrogatepass")
+    for at in range(0, len(data) + 1, size):
+        before = np.frombuffer(data[max(0, at - order) : at], np.uint8).astype(np.uint64) + 1
+        here = np.frombuffer(data[at : at + size], np.uint8).astype(np.uint64) + 1
+        end = np.zeros(1 if at + size > len(data) else 0, np.uint64)
+        symbols = np.concatenate([np.zeros(order - len(before), np.uint64), before, here, end])
+        packed = symbols[: len(symbols) - order].copy()
+        for k in range(1, order + 1):
+            packed = packed << np.uint64(BITS) | symbols[k : len(symbols) - order + k]
+        yield packed
+
+
 def summed(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     order = np.argsort(keys, kind="stable")
     keys, counts = keys[order], counts[order]
@@ -167,6 +186,8 @@ class Model:
         return out
 
     def scores(self, texts: list[str | None]) -> list[float]:
+        if any(t and len(t) > LONG for t in texts):
+            return [math.fsum(float(self.log10(w).sum()) for w in windows(t, self.order)) if t and len(t) > LONG else self.scores([t])[0] for t in texts]
         sizes = [len((t or "").encode("utf-8", "surrogatepass")) + 1 for t in texts]
         return np.add.reduceat(self.log10(grams(texts, self.order)), np.cumsum([0, *sizes[:-1]])).tolist() if texts else []
 
@@ -217,19 +238,27 @@ def train_grams(docs: DataFrame, order: int = ORDER) -> DataFrame:
         keys, counts, size = np.zeros(0, np.uint64), np.zeros(0, np.int64), 0
         held: list[str | None] = []
 
-        def fold():
-            nonlocal keys, counts, size
-            fresh, n = np.unique(grams(held, order), return_counts=True)
+        def add(packed: np.ndarray) -> None:
+            nonlocal keys, counts
+            fresh, n = np.unique(packed, return_counts=True)
             keys, counts = summed(np.concatenate([keys, fresh]), np.concatenate([counts, n]))
+
+        def fold():
+            nonlocal size
+            add(grams(held, order))
             held.clear()
             size = 0
 
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 if not held_out(doc_id):
+                    if text and len(text) > LONG:
+                        for part in windows(text, order):
+                            add(part)
+                        continue
                     held.append(text)
                     size += len(text or "")
-                    if size > SLICE_BYTES // 8:
+                    if size > SLICE_BYTES // 2:
                         fold()
             if len(keys) > 4_000_000:
                 yield pa.RecordBatch.from_arrays([pa.array(keys.astype(np.int64)), pa.array(counts)], names=["gram", "n"])
@@ -321,21 +350,12 @@ def _log_of(x: Column) -> Column:
 
 
 def train(docs: DataFrame, order: int = ORDER, max_grams: int = MAX_GRAMS) -> Model:
-    """A model to send out, for texts scored elsewhere; ``score`` leaves nothing out. A level of more than ``max_grams`` grams loses those of its smallest
-    counts; a longer level loses at least as much, so suffixes stay."""
+    """A whole model to send out, for texts scored elsewhere. One of more than ``max_grams`` grams cannot be sent and
+    raises; ``score`` has no such limit."""
     counted = stored(train_grams(docs, order), "grams", thin=8)
-
-    if small(counted, max_grams):
-        return Model.of(*_arrays(counted, "n", np.int64), order)
-    levels, least = [], 0
-    for k in range(order + 1):
-        grams_k = counted if k == order else stored(counted.groupBy(F.col("gram").bitwiseAND(F.lit((1 << BITS * (k + 1)) - 1)).alias("gram")).agg(F.sum("n").alias("n")), "grams")
-        if not small(grams_k, max_grams):
-            # counts above which at most max_grams grams remain: quantiles to 1 in 100,000
-            share = 1 - max_grams / grams_k.count()
-            least = max(least, int(grams_k.select(F.percentile_approx("n", min(share + 2e-5, 1.0), 100_000)).first()[0]))
-        levels.append(_arrays(grams_k.where(F.col("n") > least), "n", np.int64))
-    return Model(levels)
+    if not small(counted, max_grams):
+        raise ValueError(f"more than {max_grams} grams")
+    return Model.of(*_arrays(counted, "n", np.int64), order)
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
@@ -415,11 +435,14 @@ def whole_scores(trie: Model | Ready, texts: list[str | None]) -> tuple[list[flo
         return trie.scores(texts), [None] * len(texts), [None] * len(texts)
     values, asked, counts = [], [], []
     for text in texts:
-        packed = grams([text], trie.order)
-        logs = trie.log10(packed)
-        open_ = np.isnan(logs)
-        keys, n = np.unique(packed[open_], return_counts=True)
-        values.append(float(logs[~open_].sum()))
+        value, keys, n = 0.0, np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        for packed in windows(text, trie.order) if text and len(text) > LONG else [grams([text], trie.order)]:
+            logs = trie.log10(packed)
+            open_ = np.isnan(logs)
+            value += float(logs[~open_].sum())
+            fresh, m = np.unique(packed[open_], return_counts=True)
+            keys, n = summed(np.concatenate([keys, fresh]), np.concatenate([n, m]))
+        values.append(value)
         asked.append(keys.astype(np.int64).tolist())
         counts.append(n.tolist())
     return values, asked, counts
