@@ -1,8 +1,8 @@
 """URL filters by host suffix and path prefix, in DataFrame functions only.
 
 Each distinct (host, path) is expanded into the expressions that a rule could have: every
-suffix of the host at a label, with every prefix of the path of a length that some rule
-uses. Expressions meet rules by an equi-join on the first bytes of their SHA-256; the whole
+suffix of the host of as many labels as some rule has, with every prefix of the path of a
+length that some rule uses. Expressions meet rules by an equi-join on the first bytes of their SHA-256; the whole
 digest is compared next, and the longest rule wins (block before allow where two equal
 rules disagree).
 
@@ -52,10 +52,12 @@ def rule_table(spark, rules=RULES) -> DataFrame:
     return spark.createDataFrame(rows, "verdict string, rule string, rule_host string, rule_path string")
 
 
-def expressions(keys: DataFrame, lengths: list[int]) -> DataFrame:
-    """host, path and, in ``expression``, each host suffix joined with each path prefix."""
-    labels = F.split("host", r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda k: F.array_join(F.slice(labels, k, F.size(labels) - k + 1), "."))
+def expressions(keys: DataFrame, labels: list[int], lengths: list[int]) -> DataFrame:
+    """host, path and, in ``expression``, each host suffix of so many ``labels`` joined with each path
+    prefix of one of the ``lengths``: as many as rules differ in, however long the host is."""
+    n_labels = F.length("host") - F.length(F.replace(F.col("host"), F.lit("."), F.lit(""))) + 1
+    keys = keys.withColumn("n_labels", n_labels)
+    suffixes = F.array_compact(F.array(*[F.when(F.col("n_labels") >= n, F.substring_index("host", ".", -n)) for n in labels]))
     prefixes = F.transform(F.filter(F.array(*[F.lit(n) for n in lengths]), lambda n: n <= F.length("path")), lambda n: F.substr("path", F.lit(1), n))
     with_suffix = keys.where("host <> ''").withColumn("suffix", F.explode(suffixes))
     return with_suffix.withColumn("prefix", F.explode(prefixes)).select("host", "path", F.concat("suffix", "prefix").alias("expression"))
@@ -64,11 +66,13 @@ def expressions(keys: DataFrame, lengths: list[int]) -> DataFrame:
 def judge(pages: DataFrame, rules: DataFrame | None = None, default: str = "allow") -> DataFrame:
     """page_id, host, path, rule (null if none fits) and verdict."""
     rules = rule_table(pages.sparkSession) if rules is None else rules
+    # as many rows as there are different lengths of a path or numbers of labels in rules
     lengths = sorted(r[0] for r in rules.select(F.length("rule_path")).distinct().collect())
+    labels = sorted(r[0] for r in rules.select(F.size(F.split("rule_host", r"\."))).distinct().collect())
     rows = parsed(pages)
     keyed = rules.select("verdict", "rule", F.sha2(F.concat("rule_host", "rule_path"), 256).alias("rule_digest"))
     keyed = broadcast_if_small(keyed.withColumn("short", F.substr("rule_digest", F.lit(1), F.lit(SHORT))), BROADCAST_RULES)
-    asked = expressions(rows.select("host", "path").distinct(), lengths or [1]).withColumn("digest", F.sha2("expression", 256))
+    asked = expressions(rows.select("host", "path").distinct(), labels or [1], lengths or [1]).withColumn("digest", F.sha2("expression", 256))
     fits = asked.withColumn("short", F.substr("digest", F.lit(1), F.lit(SHORT))).join(keyed, "short").where("digest = rule_digest")
     order = F.struct(F.length("rule").alias("n"), (F.col("verdict") == "block").alias("b"))
     best = fits.groupBy("host", "path").agg(F.max_by(F.struct("rule", "verdict"), order).alias("best"))
