@@ -23,13 +23,14 @@ from __future__ import annotations
 import heapq
 import math
 import zlib
+from array import array
 from collections import defaultdict
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import slices
+from .common import Recent, slices
 
 MARK = "▁"
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
@@ -83,6 +84,7 @@ class Pieces:
         for i, b in self.bytes_of.items():
             self.byte_ids[b] = i
         self.unknown = library.unk_id()
+        self.fallback = Recent(lambda c: [int(self.byte_ids[x]) for x in c.encode("utf-8", "surrogatepass")], 50_000)
         normal = [i for i in range(n) if not (library.is_byte(i) or library.is_control(i) or library.is_unknown(i) or library.is_unused(i))]
         scores = np.array([library.get_score(i) for i in normal])
         hashes = np.array([self._hash(self.names[i]) for i in normal], np.uint64)
@@ -190,12 +192,13 @@ class Pieces:
             out[columns[c]] = self._packed(words[columns[c]], bounds[c], ids[c])
 
     def _packed(self, word: str, bounds, ids) -> bytes:
-        if not (ids == self.unknown).any():
-            return ids.astype("<u4").tobytes()
-        out = []
-        for a, b, i in zip(bounds[:-1], bounds[1:], ids, strict=True):
-            out += [int(self.byte_ids[x]) for x in word[a:b].encode("utf-8", "surrogatepass")] if i == self.unknown else [int(i)]
-        return np.array(out, "<u4").tobytes()
+        out, bounds = [], list(map(int, bounds))
+        for a, b, i in zip(bounds, bounds[1:], ids.tolist(), strict=False):
+            if i == self.unknown:
+                out += self.fallback[word[a:b]]
+            else:
+                out.append(i)
+        return array("I", out).tobytes()
 
     def _merge_long(self, word: str) -> bytes:
         score = self.score_of
@@ -334,14 +337,13 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
     return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
 
 
-COMPARED = "doc_id long, n_pieces long, ids_crc32 long, n_bytes long, same boolean, viterbi_pieces long, viterbi_crc32 long, viterbi_score double, viterbi_same boolean, differs boolean"
+COMPARED = "doc_id long, n_pieces long, ids_crc32 long, n_bytes long, same boolean, viterbi_pieces long, viterbi_crc32 long, viterbi_score double, differs boolean"
 
 
 def encoded_and_decoded(docs: DataFrame, path: str) -> DataFrame:
     """COMPARED. Of the library's ids: n_pieces, ids_crc32, n_bytes (byte pieces), same (decoding gives the text
-    back); of the Viterbi ids: how many, their checksum, score, and whether they decode to the text;
-    ``differs``: the two encodings are not equal."""
-    kinds = [pa.int64()] * 3 + [pa.bool_()] + [pa.int64()] * 2 + [pa.float64(), pa.bool_(), pa.bool_()]
+    back); of the Viterbi ids: how many, their checksum and score; ``differs``: the two encodings are not equal."""
+    kinds = [pa.int64()] * 3 + [pa.bool_()] + [pa.int64()] * 2 + [pa.float64(), pa.bool_()]
     names = [f.split()[0] for f in COMPARED.split(", ")]
 
     def run(batches):
@@ -353,7 +355,7 @@ def encoded_and_decoded(docs: DataFrame, path: str) -> DataFrame:
                 texts = [t or "" for t in part.column(1).to_pylist()]
                 for text, (ids, best, score) in zip(texts, m.encode_both(texts), strict=True):
                     back = text.replace(MARK, " ")
-                    rows.append((len(ids) // 4, zlib.crc32(ids), int(low[np.frombuffer(ids, "<u4")].sum()), m.decode(ids) == back, len(best) // 4, zlib.crc32(best), score, m.decode(best) == back, ids != best))
+                    rows.append((len(ids) // 4, zlib.crc32(ids), int(low[np.frombuffer(ids, "<u4")].sum()), m.decode(ids) == back, len(best) // 4, zlib.crc32(best), score, ids != best))
                 yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True))], names=names)
 
     return docs.select("doc_id", "text").mapInArrow(run, COMPARED)
