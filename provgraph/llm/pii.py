@@ -351,8 +351,10 @@ def train(sample: Iterable[str | None] = ()) -> SemiMarkov:
 
 def sample_texts(docs: DataFrame, rows: int = SAMPLE_ROWS, longest: int = SAMPLE_LONGEST) -> list[str | None]:
     """Training texts, the same in every run: of those with digits, the ones whose ids have the smallest hashes."""
-    some = docs.select("doc_id", "text").where((F.length("text") < longest) & F.col("text").rlike("[0-9]"))
-    return [r.text for r in some.orderBy(F.xxhash64("doc_id"), F.xxhash64("text")).limit(rows).select("text").collect()]
+    some = docs.select("text", F.xxhash64("doc_id").alias("a"), F.xxhash64("text").alias("b")).where((F.length("text") < longest) & F.col("text").rlike("[0-9]"))
+    picked = docs.sparkSession.createDataFrame([tuple(r) for r in some.select("a", "b").distinct().orderBy("a", "b").limit(rows).collect()], "a long, b long")
+    found = some.join(F.broadcast(picked), ["a", "b"]).groupBy("a", "b").agg(F.min("text").alias("text"))
+    return [r.text for r in found.orderBy("a", "b").collect()]
 
 
 def find_spans(text: str | None, model: SemiMarkov) -> tuple[list[Span], list[Span]]:
