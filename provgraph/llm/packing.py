@@ -20,7 +20,8 @@ Planning:
    short into the sequence with the least room that still takes them.
 
 Edge cases: null and empty texts are one end id; an empty table packs to no rows; repeated
-rows are packed once each; extra columns of the input are ignored.
+rows are packed once each, and of equal (doc_id, piece) any order will do; a null doc_id stays null; a very long text
+is turned over alone; extra columns of the input are ignored.
 """
 
 from __future__ import annotations
@@ -36,6 +37,8 @@ from pyspark.sql import functions as F
 from .common import map_texts, stored
 from .encoding import encoder, release
 
+#: Pieces of one length that are ranked together.
+BUCKET_ROWS = 500_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -245,14 +248,16 @@ def plan(counts: dict[int, int], capacity: int = 2048, small_part: int = 8, grou
     return bins.rows(), bins.made
 
 
-def pack(pieces: DataFrame, capacity: int = 2048, *, rank_buckets: int = 64, small_parts: tuple[int, ...] = (2, 3, 4, 8), groups: int = 64, order: tuple[str, ...] = ("doc_id", "piece")) -> DataFrame:
+def pack(pieces: DataFrame, capacity: int = 2048, *, bucket_rows: int = BUCKET_ROWS, small_parts: tuple[int, ...] = (2, 3, 4, 8), groups: int = 64, order: tuple[str, ...] = ("doc_id", "piece")) -> DataFrame:
     """``pieces`` (with a column ``length`` from 1 to ``capacity``) and where each one lies.
 
-    ``pieces`` should be a stored table: it is read twice. A length that most pieces share is
-    ranked in ``rank_buckets`` parts, so no task gets all of them."""
+    ``pieces`` should be a stored table: it is read three times. A length is ranked in buckets of about
+    ``bucket_rows`` pieces, so no task gets all pieces of a length that most of them share, however many there are."""
     spark = pieces.sparkSession
-    dealt = pieces.withColumn("_bucket", F.pmod(F.xxhash64(*order), F.lit(rank_buckets)).cast("int"))
-    found = dealt.groupBy("length", "_bucket").count().collect()  # at most capacity * rank_buckets rows
+    many = [(r.length, -(-r["count"] // bucket_rows)) for r in pieces.groupBy("length").count().collect()]  # at most capacity rows
+    buckets = F.broadcast(spark.createDataFrame(many, "length long, _buckets long"))
+    dealt = pieces.join(buckets, "length").withColumn("_bucket", F.pmod(F.xxhash64(*order), F.col("_buckets")).cast("int")).select(*pieces.columns, "_bucket")
+    found = dealt.groupBy("length", "_bucket").count().collect()  # at most capacity + pieces / bucket_rows rows
     counts: dict[int, int] = defaultdict(int)
     first: dict[tuple[int, int], int] = {}
     for length, bucket, n in sorted(map(tuple, found)):

@@ -11,6 +11,7 @@ from collections import Counter, defaultdict
 import numpy as np
 from provgraph import _tokenizer_assets as P
 import pytest
+from pyspark.sql import functions as F
 
 from provgraph.llm import fingerprints, html, jaccard, packing, pieces, pii, ppm, quality, token_files, urls
 from provgraph.llm.components import components
@@ -82,7 +83,8 @@ def test_packing(docs, nothing):
     by = defaultdict(list)
     for r in rows:
         by[r.sequence_id].append((r.offset, r.length))
-    assert all(sum(n for _, n in v) <= 64 for v in by.values())
+    for held in by.values():  # gapless from 0
+        assert [o for o, _ in sorted(held)] == [sum(n for _, n in sorted(held)[:k]) for k in range(len(held))] and sum(n for _, n in held) <= 64
     assert packing.best_fit_packing(nothing, P.path("word_bpe_49k.json")).count() == 0
 
 
@@ -91,6 +93,18 @@ def test_components_do_not_end_half_way(spark):
         components(spark.createDataFrame([(k, k + 1) for k in range(9)], "u long, v long"), most_rounds=1)
 
 
+def test_pieces_of_one_length_fill_many_buckets(spark):
+    rows = [(k % 50 if k % 7 else None, 0, 100 if k % 3 else 30 + k % 5) for k in range(600)]
+    pieces = spark.createDataFrame(rows, "doc_id long, piece int, length long")
+    out = packing.pack(pieces, 256, bucket_rows=16).collect()
+    assert Counter((x.doc_id, x.length) for x in out) == Counter((i, n) for i, _, n in rows)
+    by = defaultdict(list)
+    for x in out:
+        by[x.sequence_id].append((x.offset, x.length))
+    for held in by.values():
+        assert [o for o, _ in sorted(held)] == [sum(n for _, n in sorted(held)[:k]) for k in range(len(held))] and sum(n for _, n in held) <= 256
+
+
 def test_repeat_words_against_brute_force():
     r = random.Random(1)
     for _ in range(60):
@@ -172,11 +186,27 @@ def test_scores(docs, nothing, frequent):
     assert ppm.score(nothing).count() == 0
 
 
-def test_pruned_trie_stays_a_model(spark):
-    docs = spark.createDataFrame([(i, "the cat sat on the mat " * (i % 3 + 1) + str(i)) for i in range(1, 30)], "doc_id long, text string")
-    model = ppm.train(docs, max_grams=60)
-    keys = model.levels[4]["seen"].keys
-    assert len(keys) <= 60 and all(math.isfinite(x) for x in model.scores(["the cat", "zebra", ""]))
+def test_windows_have_every_gram_once():
+    r = random.Random(1)
+    for n in (0, 1, 5, 63, 64, 65, 128, 300):
+        text = "".join(r.choice("abé") for _ in range(n))
+        for size in (7, 64):
+            assert np.concatenate(list(ppm.windows(text, 4, size))).tolist() == ppm.grams([text], 4).tolist()
+
+
+def test_long_texts_are_scored_in_windows(spark, monkeypatch):
+    texts = [(1, "the cat sat " * 40), (2, "on the mat " * 90), (3, None), (None, "x" * 700), (11, "the mat " * 70)]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    train = [t or "" for i, t in texts if not ppm.held_out(i)]
+    model = ppm.train(docs)
+    whole = model.scores([t for _, t in texts])
+    monkeypatch.setattr(ppm, "LONG", 100)
+    assert model.scores([t for _, t in texts]) == pytest.approx(whole)
+    assert whole[0] == pytest.approx(_ppm_brute(train, texts[0][1], 4))
+    ready = ppm.Ready(np.zeros(0, np.uint64), np.zeros(0), 4)
+    assert ppm.whole_scores(ready, [texts[1][1]])[2] == [np.unique(ppm.grams([texts[1][1]]), return_counts=True)[1].tolist()]
+    with pytest.raises(ValueError):
+        ppm.train(docs, max_grams=10)
 
 
 @pytest.mark.parametrize("sent", [0, 1, 40])
@@ -245,12 +275,41 @@ def test_main_text(spark):
 def test_classes_do_not_name_the_article(spark):
     article = "<article><div class='article-header'><h1>Head {0}</h1></div><section id='search'><p>Found {0}</p></section><div class='notice'>Same notice</div><div class='ad'>Buy {0}</div></article>"
     for before, after in (("<body class='has-sidebar'>", ""), ("<div class='content with-sidebar'>", "<div class='sidebar'>x</div></div>"), ("<main class='no-header'>", "</main><footer>f</footer>"), ("<form>", "</form>")):
-        assert html.main_text(before + article.format(1) + after, frozenset()) == "Head 1\nFound 1\nSame notice"
+        assert html.main_text(before + article.format(1) + after) == "Head 1\nFound 1\nSame notice"
     assert html.main_text("<div class='content with-sidebar'><p>A long text</p><div class='sidebar'>x</div></div>") == "A long text"
     pages = spark.createDataFrame([(i, f"http://h.example/{i}", "<nav>n</nav>" + article.format(i)) for i in range(40)], "page_id long, url string, html string")
     assert {r.page_id: r.text for r in html.extract(pages).collect()} == {i: f"Head {i}\nFound {i}" for i in range(40)}
 
 
+def test_importance_is_that_of_the_counted_entropies(spark):
+    r = random.Random(6)
+    rows = [(h, 7, 0, r.choice("aabc"), r.choice("xy")) for h in ("u", "v") for _ in range(40)]
+    seen = spark.createDataFrame(rows, "host string, branch long, prior int, content string, style string")
+    for row in html.importance(seen, "host", "branch").collect():
+        want = 0.0
+        for at, weight in ((3, 0.9), (4, 0.1)):
+            counts = Counter(x[at] for x in rows if x[0] == row.host).values()
+            want += weight * math.exp(-sum(c / 40 * math.log(c / 40) for c in counts)) / 40
+        assert row.importance == pytest.approx(want) and row.pages == 40
+
+
+def test_tree_decides_and_names_are_a_prior(spark):
+    ads, r = [f"offer number {k} of ours" for k in range(4)], random.Random(2)
+    page = lambda h, i: f"<div class='zone'>{r.choice(ads)}</div><div class='search'>Found {i} things of {h}</div><div class='promo'>{r.choice(ads)} at {h}</div><p>Story {i} on its own</p>"
+    rows = [(k, f"http://{h}/{k}", page(h, k)) for k, h in enumerate(["big.example"] * 60 + [f"small{k}.example" for k in range(30)])]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    out = {x.page_id: x.text for x in html.extract(pages.withColumn("tree", F.lit(1))).collect()}
+    assert all(out[k] == f"Found {k} things of {rows[k][1].split('/')[2]}\nStory {k} on its own" for k in out)
+    assert html.removed_branches(pages).count() == 31
+    assert html.main_text(rows[0][2]).startswith("offer")  # without a tree names alone decide
+
+
+def test_odd_markup():
+    assert html.main_text('<article><p>one <span class="advert">Buy <span>x</span></span>two<p title="5" 6">three<p title=\'a">four</article>') == "one two\nthree\nfour"
+    assert html.main_text("<p " + "a" * 50_000 + ">x" + "<" * 1000) == "x" + "<" * 1000
+    assert len(html.main_text("<div>" * 3000 + "deep" + "<p>word</p>" * 20_000)) == 4 + 5 * 20_000
+
+
 def test_style_tree_removes_what_a_site_repeats(spark):
     rows = [(i, f"http://h.example/{i}", f"<body><div class='x1'>Always the same line</div><div class='x2'>Story {i} of its own</div></body>") for i in range(60)]
     rows += [(100, None, None), (101, "no scheme", "<div class='x1'>Always the same line</div>"), (1, "http://h.example/1", rows[1][2])]
@@ -277,22 +336,32 @@ def test_pieces_are_the_library_s(docs, nothing):
 def test_viterbi_finds_the_best_cut():
     own = pieces.model(P.path("piece_bpe_32k.model"))
     score = {own.names[i]: s for i, s in zip(own.ids, own.scores, strict=True)}
-    for word in ("▁the", "▁unbelievable", "▁x日y", "▁" * 5 + "q"):
+    for word in ("▁the", "▁unbelievable", "▁x日y", "▁" * 5 + "q", "▁internationalization", "▁" + "abcé日" * 30):
         best = [0.0] + [-math.inf] * len(word)
         for j in range(1, len(word) + 1):
             for i in range(max(0, j - own.longest), j):
                 s = score.get(word[i:j], own.uncovered if i == j - 1 else None)
                 if s is not None:
                     best[j] = max(best[j], best[i] + s)
-        out = {}
-        own._viterbi([word], len(word), out)
-        got, at = 0.0, 0
-        names = [own.names[i] for i in np.frombuffer(out[word], "<u4")]
-        for n in names:
-            got += score.get(n, 0)
-        if all(n in score for n in names):
-            assert got == pytest.approx(best[-1])
-        assert at == 0
+        (_, ids, total) = own.search([word])[word]
+        assert total == pytest.approx(best[-1])
+        names, got, k = [int(i) for i in np.frombuffer(ids, "<u4")], 0.0, 0
+        while k < len(names):  # a run of bytes stands for one character that no piece covers
+            if names[k] in own.bytes_of:
+                lead = own.bytes_of[names[k]]
+                k, got = k + (1 if lead < 0x80 else 2 if lead < 0xE0 else 3), got + own.uncovered
+            else:
+                k, got = k + 1, got + score[own.names[names[k]]]
+        assert got == pytest.approx(best[-1]) and own.decode(ids) == word.replace("▁", " ")[1:]
+
+
+def test_pieces_of_very_long_and_odd_rows(spark):
+    path = P.path("piece_bpe_32k.model")
+    long = "word " * 40_000 + "x" * 3000
+    docs = spark.createDataFrame([(None, long, 1), (None, None, 2), (3, "日" * 500, 3), (3, "日" * 500, 3)], "doc_id long, text string, ids int")
+    rows = pieces.encoded_and_decoded(docs, path).collect()
+    assert len(rows) == 4 and all(r.same for r in rows)
+    assert sorted((r.n_pieces, r.viterbi_pieces) for r in rows)[0] == (0, 0)
 
 
 def _links(texts, n, percent):
@@ -343,12 +412,41 @@ def test_signatures_lose_no_pair():
             a = np.unique(np.array([r.getrandbits(64) for _ in range(size)], np.uint64))
             keep = max(1, int(size * (1 - r.random() * 0.25)))
             b = np.unique(np.concatenate([a[:keep], np.array([r.getrandbits(64) for _ in range(r.randint(0, size // 8))], np.uint64)]))
-            if jaccard.similar(a, b, percent):
+            if jaccard.similar(a, b, percent) and not np.array_equal(a, b):  # equal sets are linked without signatures
                 (sa, la), (sb, lb) = bands.signatures(a), bands.signatures(b)
                 common = set(sa.tolist()) & set(sb.tolist())
                 assert any(x is not None and y is not None and sum(s & 1 == k for s in common) >= max(x, y, 1) for k, (x, y) in enumerate(zip(la, lb, strict=True)))
 
 
+def test_subsets_that_two_sets_agree_on_are_counted():
+    r = random.Random(9)
+    for parts, second in ((1, 3), (2, 3), (5, 3), (1, 2), (4, 2)):
+        for apart in range(2 * parts):
+            worst = 99
+            for _ in range(400):  # differences fall into any second-level parts
+                spoilt = [set() for _ in range(parts)]
+                for _ in range(apart):
+                    spoilt[r.randrange(parts)].add(r.randrange(second))
+                worst = min(worst, sum({0: second, 1: 1}.get(len(s), 0) for s in spoilt))
+            assert 1 <= jaccard.Bands.shared(parts, apart, second) <= worst
+
+
+def test_rows_of_a_slice_meet_within_it():
+    rows = jaccard._dealt(np.array([5, 5, 5, 8], np.int64), np.array([3, 1, 2, 3], np.int64)).to_pylist()
+    assert sorted((x["sign"], x["doc"]) for x in rows if x["pivot"] is None) == [(5, 1), (8, 3)]
+    assert sorted((x["sign"], x["doc"], x["pivot"]) for x in rows if x["pivot"] is not None) == [(5, 1, 1), (5, 2, 1), (5, 3, 1)]
+
+
+def test_join_of_long_null_and_repeated_rows(spark):
+    long = " ".join(f"w{k % 977}x{k % 31}" for k in range(60_000))
+    rows = [(1, long), (2, long + " end"), (3, None), (None, long), (None, "a b c"), (4, "A  b c"), (4, "a b c"), (5, "a b"), (6, "a b")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(6)
+    got = Counter((x.doc_id, x.n_shingles > 0, x.component_id) for x in jaccard.link_components(docs, 3, 90).collect())
+    assert got == Counter([(1, True, 1), (2, True, 1), (3, False, 3), (None, True, None), (None, True, None), (4, True, 4), (4, True, 4), (5, True, 5), (6, True, 5)])
+    kept = Counter(x.doc_id for x in jaccard.representatives(docs, 3, 90).collect())
+    assert kept == Counter([1, 3, None, None, 4, 4, 5])
+
+
 def test_join_of_nothing(nothing):
     assert jaccard.link_components(nothing).count() == 0
 
@@ -390,6 +488,81 @@ def test_keys_of_any_length():
             assert pii.masked(text, spans) in (text.replace(key, "<secret>"), text.replace(key, "<card>"))
 
 
+def test_decoding_is_the_best_of_all_segmentations():
+    model, r = pii.train(), random.Random(3)
+    for text, _ in pii.made_lines(120, 41):
+        for start, stop in pii.regions(text):
+            lattice = pii.Lattice(text, start, stop)
+            if not 0 < len(lattice.segments) <= 14:
+                continue
+            scores = model._scores([model._ids(f) for f in lattice.features])
+            ways = [()]
+            for k, (i, j) in enumerate(lattice.segments):
+                ways += [(*way, k) for way in ways if all(lattice.segments[m][1] <= i or lattice.segments[m][0] >= j for m in way)]
+            got = model.decode(text, start, stop)
+            places = {(lattice.bounds[i], lattice.bounds[j]): k for k, (i, j) in enumerate(lattice.segments)}
+            value = sum(scores[places[a, b], pii.KINDS.index(kind)] for a, b, kind in got)
+            assert value == pytest.approx(max(sum(scores[k].max() for k in way) for way in ways))
+            # the likelihood of every segment and kind, by summing over all segmentations and kinds
+            weight = {way: math.prod(np.exp(scores[k]).sum() for k in way) for way in ways}
+            likely = model.expected(lattice, scores, model._ending(lattice))
+            k, kind = r.randrange(len(lattice.segments)), r.randrange(len(pii.KINDS))
+            want = sum(w for way, w in weight.items() if k in way) / sum(weight.values()) * np.exp(scores[k, kind]) / np.exp(scores[k]).sum()
+            assert likely[k, kind] == pytest.approx(want)
+
+
+def test_base_spans_are_those_of_the_patterns():
+    r = random.Random(12)
+    for _ in range(4000):
+        text = "".join(r.choices(["a", "B", "7", "12", "300", ".", ".", "@", "@", "-", "_", "+", " ", "(", "é", "1.2.3.4", "x@y.z"], k=r.randint(1, 25)))
+        want = [(*m.span(), "email") for m in pii.EMAIL.finditer(text)] + [(*m.span(), "ip") for m in pii.IP.finditer(text) if all(int(p) <= 255 for p in m[0].split("."))]
+        assert [s for s in pii.base_spans(text) if s[2] in ("email", "ip")] == sorted(want, key=pii._order), text
+
+
+def test_long_runs_take_linear_time():
+    import time
+
+    model = pii.train()
+    for text in ("7" * 400_000 + " @", "a" * 400_000 + " @ .", "1." * 8_000, "a@" * 20_000, "+1 " * 8_000):
+        began = time.time()
+        pii.find_spans(text, model)
+        assert time.time() - began < 30
+
+
+def test_a_sample_does_not_hide_what_its_patterns_cannot_see(spark):
+    lines = [f'lorem {k} token = "{hashlib.sha1(str(k).encode()).hexdigest()}" dolor' for k in range(60)] + [f"call +1 (269) 555-{k:04} now" for k in range(60)]
+    docs = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
+    sample = pii.sample_texts(docs.repartition(7), 50)
+    assert len(sample) == 50 and sample == pii.sample_texts(docs.repartition(3), 50)
+    model = pii.train(sample)
+    assert all("secret" in {k for _, _, k in pii.find_spans(t, model)[1]} for t in lines[:60])
+    assert pii.find_spans("no 7536784127813051 card", model)[1] == []
+
+
+def test_measures_against_brute_force(spark):
+    r = random.Random(21)
+    texts = ["".join(r.choices(["ab", "é", "日", "#", "$%", " ", "\n", "\t", "\x1c", "word ", "a b c d e f g h ", "\nline one\n"], k=r.randint(0, 60))) for _ in range(150)] + [None, "", "x " * 30_000]
+    docs = spark.createDataFrame([(None if k % 40 == 9 else k, t, True) for k, t in enumerate(texts)], "doc_id long, text string, kept boolean")
+    rows = quality.measure(docs).collect()
+    want = Counter()
+    for k, t in enumerate(texts):
+        t = t or ""
+        words = [w for w in __import__("re").split(r"[\x20\x09-\x0D]+", t) if w]
+        seen, dups = set(), 0
+        for line in t.split("\n"):
+            if line.strip(" \t\n\x0b\x0c\r"):
+                dups += line in seen
+                seen.add(line)
+        grams, marked = Counter(tuple(words[i : i + 8]) for i in range(len(words) - 7)), set()
+        for i in range(len(words) - 7):
+            if grams[tuple(words[i : i + 8])] > 1:
+                marked |= set(range(i, i + 8))
+        failed = len(words) < 20 or 100 * len(marked) > 30 * len(words)
+        want[None if k % 40 == 9 else k, len(words), sum(map(len, words)), sum(c in "#*$%&|<>" for c in t), dups, len(marked), failed] += 1
+    assert Counter((x.doc_id, x.n_words, x.word_chars, x.n_symbols, x.n_dup_lines, x.n_repeat_words, x.base_failed) for x in rows) == want
+    assert not any(x.kept and x.base_failed for x in rows)
+
+
 def test_pii(docs, nothing):
     model = pii.train()
     rows = {r.doc_id: r for r in pii.find(docs, model).collect()}
@@ -426,6 +599,31 @@ def test_token_files(docs, nothing):
     assert token_files.write_and_read(nothing, path).count() == 0
 
 
+def test_pipeline_of_odd_rows(spark, tmp_path):
+    import corpus_pipeline
+
+    r = random.Random(5)
+    text = lambda: " ".join("".join(r.choices("abcdefghij", k=r.randint(3, 8))) for _ in range(60))
+    clean = [text() for _ in range(12)]
+    rows = [(k, t, "extra") for k, t in enumerate(clean)] + [(None, clean[0], "x"), (None, None, None), (100, clean[1], None), (100, clean[1], None), (101, "", ""), (102, " ".join(text() for _ in range(300)), "long")]
+    schema = "doc_id long, text string, sequence_id string"
+    spark.createDataFrame(rows, schema).repartition(4).write.parquet(str(tmp_path / "documents.parquet"))
+    out = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    # brute force: rules on each text, the smallest id of each component, the library's ids cut into pieces
+    kept = [(i, t) for i, t, _ in rows if quality.first_rejection(quality.Text(t), quality.RULES) is None]
+    links = _links([(i, t) for i, t in kept if i is not None], 5, 80)
+    stay = [(i, t) for i, t in kept if i is None or links[i][1] == i]
+    lib, want = TextEncoder(P.path("word_bpe_49k.json")).library, Counter()
+    for i, t in stay:
+        n = len(lib.encode(t, add_special_tokens=False).ids) + 1
+        for k in range(0, n, 2048):
+            want[i, k // 2048, k, min(2048, n - k)] += 1
+    assert Counter((x.doc_id, x.piece, x.start, x.length) for x in out) == want and (100, 0) not in {(x.doc_id, x.piece) for x in out}
+    empty = tmp_path / "empty"
+    spark.createDataFrame([], schema).write.parquet(str(empty / "documents.parquet"))
+    assert corpus_pipeline.run(spark, str(empty)).count() == 0
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline
 
