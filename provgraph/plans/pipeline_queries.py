@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import annotation, orphans, validate_nodes
-from ..operators import build, enrich, index, traverse
+from ..operators import build, enrich, index, traverse, views
 from ..operators.traverse import TraversalSpec
 from ..sources import registry, reports
 from ..sources import trade_chain as tc
@@ -166,3 +166,10 @@ def stitched_halves_kept(spark, d):
     """Of half edges alone: the flows they make and the halves that stay."""
     none = tc.table_edges(spark, d).select("src", "dst", "qi").limit(0)
     return build.unite(none, tc.halves(spark, d)).groupBy("derivation").agg(_n())
+
+
+@query("view_rollup_tasks", graph("select src_tbl as src, dst_tbl as dst, 'customer:' || o_custkey as proc, min(qi) as qi, count(*) as n_members from ce join orders on o_orderkey = ce.proc group by 1, 2, 3"))
+def view_rollup_tasks(spark, d):
+    """Columns and queries summarised to tables and tasks: a customer's orders are the instances of its task."""
+    tasks = table(spark, d, "orders").select(F.col("o_orderkey").alias("child"), F.concat(F.lit("customer:"), "o_custkey").alias("parent"))
+    return views.summarize(tc.column_edges(spark, d).select("src", "dst", "proc", "qi"), tc.containment(spark, d), tasks)
