@@ -213,6 +213,25 @@ def test_streamed_stitch_equals_batch(spark, tmp_path):
     assert want.count() > 0 and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
 
 
+def test_stateful_stitch_tells_what_stayed_alone(spark, tmp_path):
+    from provgraph.streaming.stateful import stitch_stateful
+
+    rows = [("p", "a", "read", "2024-01-01"), ("p", "b", "write", "2024-01-01"), ("p", "a", "read", "2024-01-01"), ("q", "c", "read", "2024-01-01"), ("r", "z", "write", "2024-02-01"), ("s", "y", "read", "2024-03-01")]
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        for k, row in enumerate(rows):
+            spark.createDataFrame([row], "proc string, asset string, access string, ts string").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+            halves = spark.readStream.schema("proc string, asset string, access string, ts timestamp").parquet(str(tmp_path / "in"))
+            q = stitch_stateful(halves).writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+            q.awaitTermination(120)
+    finally:
+        spark.conf.set(provider, before)
+    got = spark.read.parquet(str(tmp_path / "out"))
+    assert {tuple(r) for r in got.collect()} >= {("p", "a", "b"), ("q", "c", None)} and got.where("src is not null and dst is not null").count() == 1
+
+
 def test_live_index_ingestion_and_late_events(spark, tmp_path):
     from provgraph.streaming import stream
 
