@@ -10,8 +10,9 @@ block has its documents' ids and lengths, its control bytes and its data bytes)
 ``ranks`` (the id of each rank). Blocks are written by Spark's own writer, so a lost
 executor's attempt leaves nothing behind.
 
-Edge cases: null and empty texts hold only the end id; documents of equal doc_id keep
-their rows, ordered by text length; an empty table makes an empty file set.
+Edge cases: null and empty texts hold only the end id; documents of equal or null doc_id keep
+their rows, null first, ordered by text length, then by their ids; a very long text is encoded alone and
+fills a block of its own; an empty table makes an empty file set; extra columns are ignored.
 """
 
 from __future__ import annotations
