@@ -123,6 +123,17 @@ class Cuts:
         return out.astype(np.int32)
 
 
+def _packed(text: pa.StringScalar) -> bytes:
+    """A text for the shuffle, which moves and stores all of them once: compressed, after its size."""
+    data = text.as_buffer()
+    return data.size.to_bytes(8, "little") + pa.compress(data, codec="zstd", asbytes=True)
+
+
+def _unpacked(packed: bytes) -> str:
+    size = int.from_bytes(packed[:8], "little")
+    return pa.decompress(packed[8:], decompressed_size=size, codec="zstd", asbytes=True).decode("utf-8", "surrogatepass") if size else ""
+
+
 def _compared(key: int, text: str, after: str | None) -> tuple:
     """A row of COMPARED; without a next document the text is its own."""
     after = text if after is None else after
@@ -141,7 +152,7 @@ def compare_with_next(docs: DataFrame, rows_per_block: int = 2_000) -> DataFrame
 
     Rows go to blocks of neighbouring ids, each kept in order; the first document of a block
     is also sent to the block before it, so a block never waits for another. Texts are
-    shuffled once and turned over in slices."""
+    shuffled once, compressed, and turned over one by one."""
     spark = docs.sparkSession
     keyed = docs.select(F.coalesce("doc_id", F.lit(_BEFORE_ALL)).alias("key"), F.xxhash64("text").alias("tie"), F.coalesce("text", F.lit("")).alias("text"))
     blocks = max(1, min(MOST_BLOCKS, docs.count() // rows_per_block))
@@ -151,7 +162,12 @@ def compare_with_next(docs: DataFrame, rows_per_block: int = 2_000) -> DataFrame
     def numbered(batches):
         for b in batches:
             at = cuts.of(b.column(0).to_numpy(), b.column(1).to_numpy())
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(at)], names=[*b.schema.names, "block"])
+            texts = [pa.array(map(_packed, b.column(2)), pa.binary())] if b.num_columns > 2 else []
+            yield pa.RecordBatch.from_arrays([*b.columns[:2], *texts, pa.array(at)], names=[*b.schema.names, "block"])
+
+    def packed(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([*b.columns[:2], pa.array(map(_packed, b.column(2)), pa.binary()), b.column(3)], names=b.schema.names)
 
     order = F.struct("key", "tie")
     starts = keyed.select("key", "tie").mapInArrow(numbered, "key long, tie long, block int").groupBy("block").agg(F.min(order).alias("first"))
@@ -159,8 +175,8 @@ def compare_with_next(docs: DataFrame, rows_per_block: int = 2_000) -> DataFrame
     if not firsts:
         return spark.createDataFrame([], COMPARED).drop("exact", "exact_edited_fingerprint")
     sent = spark.createDataFrame([(firsts[k][1], firsts[k][2], firsts[k - 1][0]) for k in range(len(firsts))], "key long, tie long, block int")
-    dealt = keyed.mapInArrow(numbered, "key long, tie long, text string, block int").withColumn("extra", F.lit(0))
-    extra = keyed.join(F.broadcast(sent), ["key", "tie"]).select("key", "tie", "text", "block", F.lit(1).alias("extra"))
+    dealt = keyed.mapInArrow(numbered, "key long, tie long, text binary, block int").withColumn("extra", F.lit(0))
+    extra = keyed.join(F.broadcast(sent), ["key", "tie"]).select("key", "tie", "text", "block").mapInArrow(packed, "key long, tie long, text binary, block int").withColumn("extra", F.lit(1))
     n = min(max(partitions(docs), len(firsts) // 4), len(firsts))
     ordered = dealt.unionByName(extra).repartition(n, "block").sortWithinPartitions("block", "extra", "key", "tie", "text").select("key", "text", "block", "extra")
 
@@ -169,7 +185,8 @@ def compare_with_next(docs: DataFrame, rows_per_block: int = 2_000) -> DataFrame
         waiting, out = None, []  # waiting: block, key, text of the row whose next one is not there yet
         for batch in batches:
             for part in slices(batch):
-                for key, text, block, extra in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                for key, data, block, extra in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                    text = _unpacked(data)
                     if waiting is not None:
                         out.append(_compared(*waiting[1:], text if waiting[0] == block else None))
                     # an extra row only ends its block; of several equal ones the first does
