@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .storage import bounded, table
+from .storage import bounded, stored, table
 
-#: Passages that are looked for one by one.
-FEW = 100
+#: Places of the table in which hashes of passages are looked up first, a power of two.
+FILLED = 1 << 20
+_ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def event_halves(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -39,28 +43,56 @@ def copy_flows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return key.join(first, ["h", "n"]).where("doc_id > src").select("src", F.col("doc_id").alias("dst"))
 
 
+def _starts(texts: DataFrame, sizes: list[int], filled: np.ndarray | None = None) -> DataFrame:
+    """k, w and the id of ``texts`` (id, text): hashes of all runs of ``k`` words, for every one of ``sizes``; with
+    ``filled`` only those whose place there is set. Without it, the one that begins at the second word."""
+
+    def run(batches):
+        for batch in batches:
+            out, places = [], []
+            for at, text in enumerate(batch.column(1)):
+                words = text.as_py().encode("utf-8", "surrogatepass").split(b" ")
+                if filled is None:
+                    words = words[1:-1][: max(sizes)]
+                h = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
+                w = np.zeros(len(h), np.uint64)
+                for k in range(1, min(len(h), max(sizes)) + 1):
+                    w = w[: len(h) - k + 1] * _ODD + h[k - 1 :]
+                    w ^= w >> np.uint64(29)
+                    if filled is None and k < len(h) or k not in sizes:
+                        continue
+                    met = w if filled is None else np.unique(w[filled[w & np.uint64(len(filled) - 1)]])
+                    out.append((np.full(len(met), k, np.int32), met.view(np.int64)))
+                    places.append(np.full(len(met), at, np.int64))
+            if places:
+                ids = batch.column(0).take(pa.array(np.concatenate(places)))
+                yield pa.RecordBatch.from_arrays([ids, *(pa.array(np.concatenate(c)) for c in zip(*out, strict=True))], names=["id", "k", "w"])
+
+    return texts.mapInArrow(run, "id long, k int, w long")
+
+
 def passage_flows(spark: SparkSession, sf_dir: str, words: int = 8) -> DataFrame:
     """item_id, doc_id: benchmark passages contained in documents, wherever they start. A passage may begin and end
     inside words of a document, but its inner words stand there whole: candidates share a hash of the first
     ``words`` of them, or of all if they are fewer (an equi-join), and containment is checked on the texts.
-    Passages without inner words are tested as they are; there may be FEW of these."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    w = F.split("passage", " ")
-    items = table(spark, sf_dir, "benchmark").where("text is not null and text <> ''").select("item_id", F.col("text").alias("passage"))
-    items = items.withColumn("k", F.least(F.size(w) - 2, F.lit(words))).withColumn("w", F.when(F.col("k") > 0, F.xxhash64(F.array_join(F.slice(w, 2, F.greatest("k", F.lit(1))), " "))))
-    sizes = sorted(r.k for r in items.where("k > 0").select("k").distinct().collect())  # at most ``words`` numbers
-    wanted = bounded(items.where("k > 0").select("item_id", "k", "w"))
-    t = F.split("text", " ")
-    window = lambda k: F.transform(F.sequence(F.lit(1), F.size(t) - k + 1), lambda at: F.struct(F.lit(k).alias("k"), F.xxhash64(F.array_join(F.slice(t, at, F.lit(k)), " ")).alias("w")))
-    windows = F.concat(*[F.when(F.size(t) >= k, window(k)).otherwise(F.array().cast("array<struct<k:int,w:bigint>>")) for k in sizes]) if sizes else F.array().cast("array<struct<k:int,w:bigint>>")
-    hits = docs.where("text is not null").select("doc_id", F.explode(F.array_distinct(windows)).alias("x")).select("doc_id", "x.k", "x.w").join(wanted, ["k", "w"]).select("item_id", "doc_id").distinct()
-    found = hits.join(items.select("item_id", "passage"), "item_id").join(docs, "doc_id").where(F.contains("text", "passage")).select("item_id", "doc_id")
-    short = items.where("k <= 0").select("item_id", "passage").limit(FEW + 1).collect()
-    if len(short) > FEW:
-        raise ValueError("too many passages without inner words")
-    for r in short:
-        found = found.unionByName(docs.where(F.contains("text", F.lit(r.passage))).select(F.lit(r.item_id).alias("item_id"), "doc_id"))
-    return found
+    A table of FILLED places tells beforehand which hashes no passage has. Passages without inner words, the empty
+    one too, are tested on every text."""
+    docs = table(spark, sf_dir, "documents").where("text is not null").select("doc_id", "text")
+    items = table(spark, sf_dir, "benchmark").where("text is not null").select("item_id", F.col("text").alias("passage"))
+    inner = F.size(F.split("passage", " ")) > 2
+    passages = items.where(inner).select("passage").distinct().withColumn("id", F.xxhash64("passage"))
+    wanted = stored(_starts(passages.select("id", F.col("passage").alias("text")), list(range(1, words + 1))).distinct(), "passages")
+    sizes = sorted(r.k for r in wanted.select("k").distinct().collect())  # at most ``words`` numbers
+    found = docs.join(bounded(items.where(~inner)), F.contains("text", "passage")).select("item_id", "doc_id")
+    if not sizes:
+        return found
+    filled = np.zeros(FILLED, bool)
+    filled[[r.at for r in wanted.select(F.col("w").bitwiseAND(FILLED - 1).alias("at")).distinct().toLocalIterator()]] = True
+    hits = _starts(docs.select(F.col("doc_id").alias("id"), "text"), sizes, filled).join(bounded(wanted.withColumnRenamed("id", "passage_id")), ["k", "w"])
+    hits = stored(hits.select(F.col("id").alias("hit"), "passage_id").distinct(), "passage-hits")
+    pairs = docs.join(bounded(hits), F.col("doc_id").eqNullSafe(F.col("hit")))
+    named = items.where(inner).withColumn("passage_id", F.xxhash64("passage"))
+    return found.unionByName(pairs.join(bounded(named), "passage_id").where(F.contains("text", "passage")).select("item_id", "doc_id"))
 
 
 def link_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
