@@ -44,8 +44,9 @@ from .common import Recent, partitions, settle, slices, small, stored
 from .components import components
 
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
-#: The most document ids that are broadcast to choose texts; more are joined by shuffling.
-BROADCAST_IDS = 1_000_000
+#: The most document ids that are broadcast to choose texts, and the most rows of other tables; more are joined by
+#: shuffling. What an executor holds of broadcasts must not follow the input.
+BROADCAST_IDS, BROADCAST_ROWS = 1_000_000, 100_000
 #: Members of a pivot compared in one task, and documents of a block.
 PER_PIVOT, PER_BLOCK = 250, 256
 #: Features that the documents of a block have on average at most.
@@ -194,6 +195,7 @@ def _passed(docs: DataFrame, n: int, percent: int, signs: bool) -> DataFrame:
     kinds = (pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int32()))
 
     def run(batches):
+        settle("signatures" if signs else "sizes")
         bands, met = Bands(percent), Recent(lambda key: True, 200_000)
         for batch in batches:
             for part in slices(batch):
@@ -258,12 +260,25 @@ def enough(rows: DataFrame, least: DataFrame) -> DataFrame:
     bit = F.col("sign").bitwiseAND(F.lit(1)).cast("int").alias("bit")
     counted = rows.groupBy("doc", bit).count().join(least, "doc").where(F.col("count") >= F.element_at("least", F.col("bit") + 1)).select("doc", "bit")
     able = stored(counted, "able", thin=16)
-    return rows.withColumn("bit", bit).join(F.broadcast(able) if small(able, BROADCAST_IDS) else able, ["doc", "bit"], "left_semi").drop("bit")
+    return rows.withColumn("bit", bit).join(F.broadcast(able) if small(able, BROADCAST_ROWS) else able, ["doc", "bit"], "left_semi").drop("bit")
 
 
-def chosen(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """Rows of ``docs`` whose doc_id is in ``ids`` (distinct, column doc_id), with its other columns."""
-    return docs.select("doc_id", "text").join(F.broadcast(ids) if small(ids, BROADCAST_IDS) else ids, "doc_id")
+def chosen(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
+    """doc_id and features of the rows of ``docs`` whose doc_id is in ``ids`` (distinct, column doc_id), with its other
+    columns. Only the ids choose texts; the other columns meet the sets, which are smaller, and by shuffling
+    where they are many."""
+    ids = stored(ids, "chosen", thin=16)
+    keys = ids.select("doc_id")
+    texts = docs.select("doc_id", "text").join(F.broadcast(keys) if small(keys, BROADCAST_IDS) else keys, "doc_id", "left_semi")
+
+    def sets(batches):
+        for batch in batches:
+            for part in slices(batch):
+                features = [shingles(t, n).view(np.int64) for t in part.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(features, pa.list_(pa.int64()))], names=["doc_id", "features"])
+
+    held = texts.mapInArrow(sets, "doc_id long, features array<long>")
+    return held.join(F.broadcast(ids) if small(ids, BROADCAST_ROWS) else ids, "doc_id")
 
 
 def pivot_links(docs: DataFrame, edges: DataFrame, n: int, percent: int) -> DataFrame:
@@ -272,21 +287,7 @@ def pivot_links(docs: DataFrame, edges: DataFrame, n: int, percent: int) -> Data
     members = edges.join(groups, "pivot").select(F.col("doc").alias("doc_id"), "pivot", F.pmod(F.xxhash64("doc"), F.col("parts")).cast("int").alias("part"), F.lit(1).alias("member"))
     heads = groups.select(F.col("pivot").alias("doc_id"), "pivot", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("member"))
     asked = members.unionByName(heads).groupBy("doc_id").agg(F.collect_list(F.struct("pivot", "part", "member")).alias("asks"))
-    texts = chosen(docs, asked)
-
-    def sets(batches):
-        names = ["doc_id", "pivot", "part", "member", "features"]
-        for batch in batches:
-            for part in slices(batch):
-                rows = []
-                for doc_id, text, asks in zip(*(c.to_pylist() for c in part.columns), strict=True):
-                    features = shingles(text, n).view(np.int64)
-                    rows += [(doc_id, a["pivot"], a["part"], a["member"], features) for a in asks]
-                columns = zip(*rows, strict=True) if rows else ([],) * 5
-                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=names)
-
-    rows = texts.mapInArrow(sets, "doc_id long, pivot long, part int, member int, features array<long>")
+    rows = chosen(docs, asked, n).select("doc_id", F.explode("asks").alias("ask"), "features").select("doc_id", "ask.pivot", "ask.part", "ask.member", "features")
     dealt = rows.repartition(partitions(docs), "pivot", "part").sortWithinPartitions("pivot", "part", "member")
 
     def compare(batches):
@@ -344,18 +345,11 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
     open_rows = placed.join(firsts.select("doc"), "doc", "left_semi")
     for _ in range(2):  # what the first round drops leaves fewer signatures to the second
         open_signs = stored(open_rows.groupBy("sign").agg(F.min("component").alias("a"), F.max("component").alias("b")).where("a < b").select("sign"), "open-signs", thin=16)
-        open_rows = stored(open_rows.join(F.broadcast(open_signs) if small(open_signs, BROADCAST_IDS) else open_signs, "sign", "left_semi"), "open", thin=4)
+        open_rows = stored(open_rows.join(F.broadcast(open_signs) if small(open_signs, BROADCAST_ROWS) else open_signs, "sign", "left_semi"), "open", thin=4)
         open_rows = enough(open_rows, least)
     open_rows = stored(open_rows, "open", thin=16)
     asked = open_rows.select(F.col("doc").alias("doc_id"), "component").distinct()
-
-    def sets(batches):
-        for batch in batches:
-            for part in slices(batch):
-                features = [shingles(t, n).view(np.int64) for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(features, pa.list_(pa.int64()))], names=["doc", "component", "features"])
-
-    held = stored(chosen(docs, asked).mapInArrow(sets, "doc long, component long, features array<long>"), "open-sets")
+    held = stored(chosen(docs, asked, n).select(F.col("doc_id").alias("doc"), "component", "features"), "open-sets")
     own = held.select("doc", F.explode("features").alias("f")).groupBy("f").agg(F.count(F.lit(1)).alias("c"), F.min("doc").alias("doc")).where("c = 1").groupBy("doc").agg(F.count(F.lit(1)).alias("own"))
     able = held.join(own, "doc", "left").where(F.coalesce("own", F.lit(0)) * 100 <= (100 - percent) * F.size("features"))
     able = able.select("doc", "component", "features")
@@ -371,14 +365,14 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
 
     def compare(key, rows):
         settle("blocks")
-        import pandas as pd
-
-        _, low, high = key
-        rows = rows.sort_values("doc", kind="stable")
-        parts = [rows[rows.block == b] for b in ((low,) if low == high else (low, high))]
-        sets_of = [[np.asarray(f, np.int64).view(np.uint64) for f in p.features] for p in parts]
+        low, high = key[1].as_py(), key[2].as_py()
+        rows = rows.sort_by("doc")
+        block, component = (rows[c].to_numpy() for c in ("block", "component"))
+        held = pa.concat_arrays(rows["features"].chunks)
+        flat, ends = held.values.to_numpy().view(np.uint64), held.offsets.to_numpy()
+        parts = [np.flatnonzero(block == b) for b in ((low,) if low == high else (low, high))]
+        sets_of = [[flat[ends[k] : ends[k + 1]] for k in p] for p in parts]
         pairs = block_links(sets_of[0], sets_of[1] if len(sets_of) > 1 else None, percent) if all(sets_of) else []
-        left, right = parts[0], parts[-1]
         parent: dict[int, int] = {}
 
         def root(x: int) -> int:
@@ -388,15 +382,16 @@ def residual_links(docs: DataFrame, met: DataFrame, least: DataFrame, firsts: Da
             return x
 
         out = []
-        ca, cb = left.component.to_numpy(), right.component.to_numpy()
+        ca, cb = component[parts[0]], component[parts[-1]]
         for i, j in pairs:
             a, b = root(int(ca[i])), root(int(cb[j]))
             if a != b:  # a forest is enough
                 parent[max(a, b)] = min(a, b)
                 out.append((int(ca[i]), int(cb[j])))
-        return pd.DataFrame(out, columns=["u", "v"], dtype="int64")
+        u, v = zip(*out, strict=True) if out else ((), ())
+        return pa.table([pa.array(u, pa.int64()), pa.array(v, pa.int64())], names=["u", "v"])
 
-    return tasks.groupBy("cluster", "low", "high").applyInPandas(compare, "u long, v long")
+    return tasks.groupBy("cluster", "low", "high").applyInArrow(compare, "u long, v long")
 
 
 def link_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
@@ -405,12 +400,12 @@ def link_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame
     least = table.where("least is not null and doc_id is not null").select(F.col("doc_id").alias("doc"), "least")
     met = stored(enough(stored(shared(signatures(docs, n, percent)), "met", thin=4), least), "met", thin=8)
     heads = met.select(F.col("doc").alias("pivot")).distinct()
-    pivots = met.where("doc <> pivot").join(F.broadcast(heads) if small(heads, BROADCAST_IDS) else heads, "pivot", "left_semi").groupBy("doc", "pivot").count()
+    pivots = met.where("doc <> pivot").join(F.broadcast(heads) if small(heads, BROADCAST_ROWS) else heads, "pivot", "left_semi").groupBy("doc", "pivot").count()
     edges = pivots.groupBy("doc").agg(F.max_by("pivot", F.struct("count", -F.col("pivot"))).alias("pivot"))
     verified = pivot_links(docs, stored(edges, "edges", thin=16), n, percent)
     sets = table.where("n_shingles > 0 and doc_id is not null").select("doc_id", "same_set")
     several = stored(sets.groupBy("same_set").agg(F.min("doc_id").alias("doc"), F.count(F.lit(1)).alias("c")).where("c > 1").select("same_set", "doc"), "copies", thin=16)
-    several = F.broadcast(several) if small(several, BROADCAST_IDS) else several
+    several = F.broadcast(several) if small(several, BROADCAST_ROWS) else several
     copies = sets.join(several, "same_set").select(F.col("doc_id").alias("u"), F.col("doc").alias("v"))
     # of equal sets, one that has met others
     firsts = stored(met.select(F.col("doc").alias("doc_id")).distinct().join(sets, "doc_id").groupBy("same_set").agg(F.min("doc_id").alias("doc")), "firsts", thin=16)
